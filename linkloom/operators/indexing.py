@@ -1 +1,130 @@
+"""Score codes, and indexes filled with them and sorted by them."""
 
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from linkloom.catalog import query
+from linkloom.functions import oracle as O
+from linkloom.functions import text as T
+from linkloom.operators import histogram as H
+from linkloom.operators.graph import scores
+from linkloom.operators.parsing import LINKW, link_words
+from linkloom.sources.graphs import graph
+from linkloom.sources.tables import table
+
+
+def code_of():
+    return F.expr("score div 1000000")
+
+
+
+def doc_codes(spark: SparkSession, sf: str) -> DataFrame:
+    """(id, code) of documents: whole millions of the score."""
+    return scores(spark, sf, "doc").select("id", code_of().alias("code"))
+
+
+def page_codes(spark: SparkSession, sf: str) -> DataFrame:
+    return scores(spark, sf, "slug").select("id", code_of().alias("code"))
+
+
+def postings(spark: SparkSession, sf: str) -> DataFrame:
+    """(term, id, n, first, code): text index with the code of each document filled in by one join on the document."""
+    t = T.tokens(table(spark, sf, "documents")).groupBy("id", "term").agg(F.count(F.lit(1)).alias("n"), F.min("pos").alias("first"))
+    return t.join(doc_codes(spark, sf), "id").select("term", "id", "n", "first", "code")
+
+
+DC = f"{O.vote('doc')}, dc as (select id, score // 1000000 code from s_doc)"
+POST = f"{DC}, {O.TOK}, post as (select term, id, n, first, code from (select term, id, count(*) n, min(pos) first from tok group by term, id) join dc using (id))"
+PC = f"{O.vote('slug')}, pc as (select id, score // 1000000 code from s_slug)"
+
+
+@query("quantise_scores")
+def quantise(spark: SparkSession, sf: str) -> DataFrame:
+    """(id, score, code): 16-bit codes by the adaptive histogram of the scores."""
+    s = scores(spark, sf, "part")
+    return s.select("id", "score", H.code(F.col("score"), *H.quantiser(H.fit(s, "score", buckets=64))).alias("code"))
+
+
+_Q = O.vote("part", rounds=5)
+
+
+@query("quantise_linear", f"with {_Q} select id, (score - (select min(score) from s_part)) * 65535 // ((select max(score) from s_part) - (select min(score) from s_part)) code from s_part")
+def quantise_linear(spark: SparkSession, sf: str) -> DataFrame:
+    s = _part(spark, sf)
+    ends = s.agg(F.min("score").alias("lo"), F.max("score").alias("hi"))
+    return s.crossJoin(F.broadcast(ends)).select("id", F.expr("(score - lo) * 65535 div (hi - lo)").alias("code"))
+
+
+def _part(spark: SparkSession, sf: str) -> DataFrame:
+    from linkloom.operators.vote import VoteSpec
+
+    return scores(spark, sf, "part", VoteSpec(rounds=5))
+
+
+@query("quantise_log", f"with {_Q} select id, length(bin(score)) * 1024 + (score - (1::bigint << (length(bin(score)) - 1)::int)) * 1024 // (1::bigint << (length(bin(score)) - 1)::int) code from s_part where score > 0")
+def quantise_log(spark: SparkSession, sf: str) -> DataFrame:
+    """1024 codes to each doubling."""
+    s = _part(spark, sf).where("score > 0").withColumn("b", F.length(F.bin("score")))
+    return s.select("id", F.expr("b * 1024L + (score - shiftleft(1L, b - 1)) * 1024 div shiftleft(1L, b - 1)").alias("code"))
+
+
+@query("quantise_equi_depth", f"with {_Q} select id, (rank() over (order by score) - 1) * 65535 // ((select count(*) from s_part) - 1) code from s_part")
+def quantise_depth(spark: SparkSession, sf: str) -> DataFrame:
+    """By rank; equal scores share a code.  Ranks come from counts of distinct scores, so one task sorts only those."""
+    s = _part(spark, sf)
+    n = s.groupBy("score").agg(F.count(F.lit(1)).alias("n"))
+    below = F.sum("n").over(Window.orderBy("score").rowsBetween(Window.unboundedPreceding, -1))
+    total = n.agg(F.sum("n").alias("total"))
+    r = n.select("score", F.coalesce(below, F.lit(0)).alias("below")).crossJoin(F.broadcast(total))
+    return s.join(r, "score").select("id", F.expr("below * 65535 div (total - 1)").alias("code"))
+
+
+@query("quantiser_quality")
+def quantiser_quality(spark: SparkSession, sf: str) -> DataFrame:
+    """Distinct codes, pages that share a code, and inversions of order, of each quantiser."""
+    s, out = _part(spark, sf), None
+    coded = {"adaptive": s.select("id", H.code(F.col("score"), *H.quantiser(H.fit(s, "score", buckets=64))).cast("long").alias("code")), "linear": quantise_linear(spark, sf), "log": quantise_log(spark, sf), "equi_depth": quantise_depth(spark, sf)}
+    for name, c in coded.items():
+        j = c.join(s, "id").withColumn("before", F.max("code").over(Window.orderBy("score").rowsBetween(Window.unboundedPreceding, -1)))
+        one = j.agg(F.lit(name).alias("quantiser"), F.countDistinct("code").alias("codes"), (F.countDistinct("score") - F.countDistinct("code")).alias("merged"), F.count_if(F.col("before") > F.col("code")).alias("inversions"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("fill_scores_text", f"with {POST} select term, id, n, first, code from post")
+def fill_text(spark: SparkSession, sf: str) -> DataFrame:
+    return postings(spark, sf)
+
+
+@query("fill_scores_link", f"with {PC}, lw as (select src, regexp_extract(url, '^(https?://[^/?#]+)', 1) || href target, unnest({O.WORDS.format('anchor')}) term from links) select term, target, count(*) n, sum(code)::bigint weight from lw join pc on id = src group by term, target")
+def fill_link(spark: SparkSession, sf: str) -> DataFrame:
+    """Link-text index: the codes of the linking pages add up to the weight of word and target."""
+    w = link_words(table(spark, sf, "pages")).join(page_codes(spark, sf), F.col("src") == F.col("id"))
+    return w.groupBy("term", "target").agg(F.count(F.lit(1)).alias("n"), F.sum("code").alias("weight"))
+
+
+@query("fill_scores_links", f"with {PC} select src, dst, a.code code_s, b.code code_d from e_slug join pc a on a.id = src join pc b on b.id = dst")
+def fill_links(spark: SparkSession, sf: str) -> DataFrame:
+    c, e = page_codes(spark, sf), graph(spark, sf, "slug")[1]
+    return e.join(c.select(F.col("id").alias("src"), F.col("code").alias("code_s")), "src").join(c.select(F.col("id").alias("dst"), F.col("code").alias("code_d")), "dst")
+
+
+@query("sort_indexes", f"with {POST} select term, id, code, row_number() over (partition by term order by code desc, id) r from post")
+def sort_indexes(spark: SparkSession, sf: str) -> DataFrame:
+    """Each list by code falling, then id.  (A stored index is laid out so; here the place is a column.)"""
+    return postings(spark, sf).select("term", "id", "code", F.row_number().over(Window.partitionBy("term").orderBy(F.desc("code"), "id")).alias("r"))
+
+
+@query("merge_word_indexes", f"with {POST}, g as (select id, pos, term || ' ' || lead(term) over (partition by id order by pos) term from tok), gp as (select term from g where term is not null group by term having count(distinct id) >= 20) select 'word' kind, term, count(*) df, sum(code)::bigint weight from post group by term union all select 'phrase', term, count(*), sum(code)::bigint from (select distinct term, id from g join gp using (term)) join dc using (id) group by term")
+def merge_indexes(spark: SparkSession, sf: str) -> DataFrame:
+    """Lists of words and of two-word phrases (in 20 documents at least) in one index."""
+    w = table(spark, sf, "documents").select(F.col("doc_id").alias("id"), T.words(F.col("text")).alias("w"))
+    two = F.transform(F.sequence(F.lit(1), F.size("w") - 1), lambda i: F.array_join(F.slice("w", i, 2), " "))
+    g = w.where("size(w) > 1").select("id", F.explode(F.array_distinct(two)).alias("term")).join(doc_codes(spark, sf), "id")
+    p = g.groupBy(F.lit("phrase").alias("kind"), "term").agg(F.count(F.lit(1)).alias("df"), F.sum("code").alias("weight")).where("df >= 20")
+    return postings(spark, sf).groupBy(F.lit("word").alias("kind"), "term").agg(F.count(F.lit(1)).alias("df"), F.sum("code").alias("weight")).unionByName(p)
+
+
+__all__ = ["postings", "doc_codes", "page_codes", "POST", "DC", "PC", "LINKW"]

@@ -1 +1,152 @@
+"""Statistics before and after scoring: merged basics, adaptive histograms, power laws, word counts, the data-set report."""
 
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from linkloom.catalog import query
+from linkloom.functions import oracle as O
+from linkloom.functions import text as T
+from linkloom.operators import histogram as H
+from linkloom.operators.graph import scores
+from linkloom.sources.graphs import graph
+from linkloom.sources.tables import table
+
+
+def cents(col: str):
+    return F.round(F.col(col) * 100).cast("long")
+
+
+def columns(spark: SparkSession, sf: str) -> dict[str, DataFrame]:
+    """The skewed whole-number columns that histograms are tried on, each as (v)."""
+    terms = T.tokens(table(spark, sf, "documents")).select("id", "term").distinct().groupBy("term").agg(F.count(F.lit(1)).alias("v"))
+    return {
+        "totalprice": table(spark, sf, "orders").select(cents("o_totalprice").alias("v")),
+        "event_value": table(spark, sf, "events").select(cents("value").alias("v")).where("v is not null"),
+        "score": scores(spark, sf, "part").select(F.expr("score div 1000000").alias("v")),
+        "word_df": terms.select("v"),
+        "indegree": graph(spark, sf, "part")[1].groupBy("dst").agg(F.count(F.lit(1)).alias("v")).select("v"),
+    }
+
+
+_CENTS = "select 'totalprice' col, round(o_totalprice * 100)::bigint v from orders union all select 'event_value', round(value * 100)::bigint from events where value is not null"
+
+
+@query("stats_partition_merge", f"select col, count(*) n, min(v) lo, max(v) hi, sum(v)::bigint total from ({_CENTS}) group by col")
+def basic(spark: SparkSession, sf: str) -> DataFrame:
+    out = None
+    for name in ("totalprice", "event_value"):
+        one = columns(spark, sf)[name].agg(F.lit(name).alias("col"), F.count(F.lit(1)).alias("n"), F.min("v").alias("lo"), F.max("v").alias("hi"), F.sum("v").alias("total"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("histogram_powers_of_two", f"select col, length(bin(v)) bits, count(*) n, sum(v)::bigint total from ({_CENTS}) where v > 0 group by col, bits")
+def powers(spark: SparkSession, sf: str) -> DataFrame:
+    """One pass with fixed geometric buckets: where the adaptive histogram starts from."""
+    out = None
+    for name in ("totalprice", "event_value"):
+        one = columns(spark, sf)[name].where("v > 0").groupBy(F.lit(name).alias("col"), F.length(F.bin("v")).alias("bits")).agg(F.count(F.lit(1)).alias("n"), F.sum("v").alias("total"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("histogram_adaptive")
+def adaptive(spark: SparkSession, sf: str) -> DataFrame:
+    rows = []
+    for name, df in columns(spark, sf).items():
+        h = H.fit(df, "v")
+        rows += [(name, lo, hi, n, s) for lo, hi, n, s in zip(h.edges, h.edges[1:], h.counts, h.sums)]
+    return spark.createDataFrame(rows, "col string, lo long, hi long, n long, total long")
+
+
+def errors(df: DataFrame, h: H.Histogram, probes: int = 24) -> float:
+    """Largest error of count_ge over values at even ranks, as a share of all rows; exact counts come from one pass."""
+    total = sum(h.counts)
+    xs = sorted({int(h.value_at(total * (i + 0.5) / probes)) for i in range(probes)})
+    exact = df.agg(*[F.sum((F.col("v") >= x).cast("long")).alias(f"c{i}") for i, x in enumerate(xs)]).first()
+    return max(abs(h.count_ge(x) - e) for x, e in zip(xs, exact)) / max(total, 1)
+
+
+@query("histogram_count_ge")
+def count_ge(spark: SparkSession, sf: str) -> DataFrame:
+    """Estimated against exact numbers at or above a value."""
+    rows = []
+    for name, df in columns(spark, sf).items():
+        df = df.persist()
+        h = H.fit(df, "v")
+        total = sum(h.counts)
+        for share in (0.01, 0.1, 0.2, 0.5, 0.9):
+            x = int(h.value_at(total * share))
+            rows.append((name, x, float(h.count_ge(x)), df.where(F.col("v") >= x).count(), total))
+        df.unpersist()
+    return spark.createDataFrame(rows, "col string, x long, estimate double, exact long, total long")
+
+
+@query("histogram_passes")
+def passes(spark: SparkSession, sf: str) -> DataFrame:
+    """Error after one to five passes."""
+    rows = []
+    for name, df in columns(spark, sf).items():
+        df = df.persist()
+        rows += [(name, p, errors(df, H.fit(df, "v", passes=p))) for p in range(1, 6)]
+        df.unpersist()
+    return spark.createDataFrame(rows, "col string, passes int, error double")
+
+
+@query("histogram_baselines")
+def baselines(spark: SparkSession, sf: str) -> DataFrame:
+    """Quantiles by the adaptive histogram, equal widths, a one-pass percentile sketch and KLL, beside the exact ones."""
+    rows = []
+    qs = [0.1, 0.5, 0.9, 0.99]
+    for name, df in columns(spark, sf).items():
+        df = df.persist()
+        h = H.fit(df, "v")
+        n, lo, hi = sum(h.counts), h.edges[0], h.edges[-1]
+        wide = {r[0]: r[1] for r in df.groupBy(F.expr(f"width_bucket(v, {lo}, {hi}, 32)").alias("b")).count().collect()}
+        exact, sketch, kll = df.agg(
+            F.expr(f"percentile(v, array({', '.join(map(str, qs))}))"), F.percentile_approx("v", qs, 1000), F.expr(f"kll_sketch_get_quantile_bigint(kll_sketch_agg_bigint(v), array({', '.join(map(str, qs))}))")
+        ).first()
+        for q, e, s, k in zip(qs, exact, sketch, kll):
+            cum, at = 0, hi
+            for b in range(1, 33):
+                cum += wide.get(b, 0)
+                if cum >= q * n:
+                    at = lo + (hi - lo) * b / 32
+                    break
+            rows.append((name, q, float(e), float(h.value_at(n * (1 - q))), float(at), float(s), float(k)))
+        df.unpersist()
+    return spark.createDataFrame(rows, "col string, q double, exact double, adaptive double, equal_width double, percentile_sketch double, kll double")
+
+
+@query("powerlaw_fit")
+def powerlaw(spark: SparkSession, sf: str) -> DataFrame:
+    rows = [(name, *H.power_law(H.fit(df.where("v > 0"), "v"))) for name, df in columns(spark, sf).items()]
+    return spark.createDataFrame(rows, "col string, slope double, intercept double")
+
+
+@query("word_statistics", f"with {O.TOK}, s as (select term, count(distinct id) df, count(*) occ from tok group by term) select term, df, occ, df < 5 rare, df > 100 frequent from s")
+def word_statistics(spark: SparkSession, sf: str) -> DataFrame:
+    """df and occurrences of each word in one shuffle: counted by document before words are exchanged."""
+    t = T.tokens(table(spark, sf, "documents")).groupBy("term", "id").agg(F.count(F.lit(1)).alias("n"))
+    s = t.groupBy("term").agg(F.count(F.lit(1)).alias("df"), F.sum("n").alias("occ"))
+    return s.select("term", "df", "occ", (F.col("df") < 5).alias("rare"), (F.col("df") > 100).alias("frequent"))
+
+
+@query("dataset_report", f"with {O.LINKS}, {O.TOK}, t as (select regexp_extract(url, '^(https?://[^/?#]+)', 1) || href target from links) "
+    f"select 'documents' item, count(*)::bigint n from pages union all select 'urls_seen', count(*) from (select target from t union select url from pages) union all select 'links', count(*) from links "
+    f"union all select 'sites', count(distinct {O.CHOST}) from pages union all select 'hosts', count(distinct {O.HOST}) from pages union all select 'words', count(distinct term) from tok "
+    f"union all select 'page_chars', sum(length(html)) from pages union all select 'text_words', count(*) from tok")
+def dataset_report(spark: SparkSession, sf: str) -> DataFrame:
+    pages, docs = table(spark, sf, "pages"), table(spark, sf, "documents")
+    h = T.host(F.col("url"))
+    links = T.links(pages)
+    toks = T.tokens(docs)
+    seen = links.select(T.resolved(F.col("url"), F.col("href")).alias("url")).union(pages.select("url")).distinct()
+    head = pages.agg(F.count(F.lit(1)), F.countDistinct(T.canonical_host(h)), F.countDistinct(h), F.sum(F.length("html"))).toDF("documents", "sites", "hosts", "page_chars")
+    rest = {"urls_seen": seen, "links": links, "words": toks.select("term").distinct(), "text_words": toks}
+    out = head.unpivot([], head.columns, "item", "n")
+    for name, df in rest.items():
+        out = out.union(df.agg(F.lit(name).alias("item"), F.count(F.lit(1)).alias("n")))
+    return out
