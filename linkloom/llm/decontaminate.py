@@ -9,8 +9,8 @@ apart, so that a short one does not shorten the jumps of all.
 The tables of at most ``GROUP`` strings are broadcast together; a larger benchmark is searched group after group, so
 what is broadcast is bounded while the work stays one reading of the documents a group.
 
-Defined results: null or empty texts and items match nothing; equal items each get their own row; a repeated document
-row is reported once for each row by ``flags`` and once by ``matches``.
+Defined results: null or empty texts and items match nothing; equal items each get their own row; rows
+that share an id and hits are reported once by ``matches``, and each judged alone by ``remove``.
 """
 
 from __future__ import annotations
@@ -130,12 +130,11 @@ def matches(docs: DataFrame, items: DataFrame, words: int = WORDS, group: int =
                 cols = np.array(out, np.int64).reshape(-1, 3)
                 yield pa.RecordBatch.from_arrays([pa.array(cols[:, j]) for j in range(3)], names=["doc_id", "item_id", "windows"])
 
-        some = narrow(docs, id_col, text_col).where("id is not null and text is not null").mapInArrow(run, "doc_id long, item_id long, windows long")
+        some = narrow(docs, id_col, text_col).where("id is not null and text is not null").mapInArrow(run, "doc_id long, item_id long, windows long").distinct()
         found = some if found is None else found.unionByName(some)
     if found is None:
         return spark.createDataFrame([], "doc_id long, item_id long, windows long")
-    once = found.distinct()  # repeated rows; few rows, as only hits come here
-    return once.groupBy("doc_id", "item_id").agg(F.sum("windows").alias("windows"))
+    return found.groupBy("doc_id", "item_id").agg(F.sum("windows").alias("windows"))
 
 
 def remove(docs: DataFrame, items: DataFrame, words: int = WORDS, group: int = GROUP, text_col: str = "text") -> DataFrame:

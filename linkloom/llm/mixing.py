@@ -133,6 +133,7 @@ def plan(
     edge = ranges.withColumn("upto", upto).join(F.broadcast(leaves), KEYS).where("upto > rest")
     edge = edge.groupBy(*KEYS).agg(F.min_by(F.struct("r", (F.col("upto") - F.col("t")).alias("before")), "r").alias("e"))
     leaves = leaves.join(edge, KEYS, "left").select(*KEYS, "budget", "supply", "epochs", "rest", F.col("e.r").alias("edge"), F.col("e.before").alias("before"))
+    leaves = leaves.select(*KEYS, *[F.col(c).alias(f"_leaf_{c}") for c in ("budget", "supply", "epochs", "rest", "edge", "before")])
     return marked, leaves
 
 
@@ -144,11 +145,11 @@ def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", seed
     place = F.xxhash64(F.lit(seed), F.col(f"`{id_col}`"))
     rows = marked.withColumn("_mix_hash", place).join(F.broadcast(leaves), KEYS)
     r = F.shiftrightunsigned("_mix_hash", 64 - PREFIX_BITS)
-    sure = rows.where(F.col("edge").isNull() | (r != F.col("edge"))).withColumn("_mix_more", (F.col("edge").isNull() & (F.col("rest") > 0) | (r < F.col("edge"))).cast("long"))
+    sure = rows.where(F.col("_leaf_edge").isNull() | (r != F.col("_leaf_edge"))).withColumn("_mix_more", (F.col("_leaf_edge").isNull() & (F.col("_leaf_rest") > 0) | (r < F.col("_leaf_edge"))).cast("long"))
     upto = F.sum("_mix_tokens").over(Window.partitionBy(*KEYS).orderBy("_mix_hash", F.col(f"`{id_col}`"), "_mix_tokens").rowsBetween(Window.unboundedPreceding, 0))
-    last = rows.where(r == F.col("edge")).withColumn("_mix_more", (F.col("before") + upto <= F.col("rest")).cast("long"))
+    last = rows.where(r == F.col("_leaf_edge")).withColumn("_mix_more", (F.col("_leaf_before") + upto <= F.col("_leaf_rest")).cast("long"))
     all_rows = sure.unionByName(last)
-    return all_rows.withColumn("_mix_copies", F.col("epochs") + F.coalesce("_mix_more", F.lit(0))).drop("_mix_hash", "_mix_more", "budget", "supply", "epochs", "rest", "edge", "before")
+    return all_rows.withColumn("_mix_copies", F.col("_leaf_epochs") + F.coalesce("_mix_more", F.lit(0))).drop("_mix_hash", "_mix_more", *[f"_leaf_{c}" for c in ("budget", "supply", "epochs", "rest", "edge", "before")])
 
 
 def mixed(docs: DataFrame, **how) -> DataFrame:
