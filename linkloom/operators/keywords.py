@@ -1 +1,208 @@
+"""Keywords of pages, sites and categories, chosen among the words and phrases for which a page would rank high."""
 
+from __future__ import annotations
+
+from dataclasses import dataclass
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from linkloom.catalog import query
+from linkloom.functions import oracle as O
+from linkloom.functions import text as T
+from linkloom.operators import histogram as H
+from linkloom.operators.indexing import PC, POST, code_of, doc_codes, page_codes, postings
+from linkloom.operators.parsing import link_words
+from linkloom.operators.phrases import dictionary, grams, occ_sql
+from linkloom.sources.tables import cut, kept, table
+
+
+@dataclass(frozen=True)
+class KeywordSpec:
+    """lo, hi: documents a word may be in; boundary: least score of any candidate; caps by page quality; gap: bits below the best; subsume: drop a word of a phrase of one magnitude."""
+
+    lo: int = 5
+    hi: int = 100
+    boundary: int = 100
+    cap: tuple[int, int] = (30, 45)
+    quality_step: int = 10
+    gap: int = 4
+    subsume: bool = True
+
+
+KSCORE = "n * code * 1000 div df"
+
+
+def mid_terms(post: DataFrame, spec: KeywordSpec = KeywordSpec()) -> DataFrame:
+    """(term, df) of words neither too frequent nor too rare."""
+    return post.groupBy("term").agg(F.count(F.lit(1)).alias("df")).where(F.col("df").between(spec.lo, spec.hi))
+
+
+def candidates(post: DataFrame, spec: KeywordSpec = KeywordSpec()) -> DataFrame:
+    """(id, term, kscore, code): a word is attached to the documents where it scores at the common boundary or above."""
+    c = post.join(mid_terms(post, spec), "term").select("id", "term", F.expr(KSCORE).alias("kscore"), "code")
+    return c.where(F.col("kscore") >= spec.boundary)
+
+
+def choose(cands: DataFrame, spec: KeywordSpec = KeywordSpec()) -> DataFrame:
+    """(id, term, kscore, r): the keywords of each page."""
+    bits = F.length(F.bin("kscore"))
+    c = cands.withColumn("bits", bits)
+    if spec.subsume:
+        inside = c.where(F.instr("term", " ") > 0).select("id", "bits", F.explode(F.split("term", " ")).alias("term")).distinct()
+        c = c.join(inside, ["id", "term", "bits"], "left_anti")
+    w = Window.partitionBy("id")
+    c = c.withColumns({"best": F.max("bits").over(w), "r": F.row_number().over(w.orderBy(F.desc("kscore"), "term"))})
+    limit = F.lit(spec.cap[0]) + F.least(F.lit(spec.cap[1] - spec.cap[0]), F.expr(f"code div {spec.quality_step}"))
+    return c.where((F.col("r") <= limit) & (F.col("bits") >= F.col("best") - spec.gap)).select("id", "term", "kscore", "r")
+
+
+def with_phrases(spark: SparkSession, sf: str) -> DataFrame:
+    """Postings of words and of dictionary phrases: (term, id, n, first, code)."""
+    docs = table(spark, sf, "documents")
+    w = docs.select(F.col("doc_id").alias("id"), T.words(F.col("text")).alias("w"))
+    g = F.concat(*[grams(F.col("w"), n) for n in (2, 3, 4)])
+    p = w.select("id", F.posexplode(g).alias("first", "term")).join(dictionary(spark, sf).select(F.col("phrase").alias("term")), "term")
+    p = p.groupBy("term", "id").agg(F.count(F.lit(1)).alias("n")).join(doc_codes(spark, sf), "id")
+    return postings(spark, sf).select("term", "id", "n", "code").unionByName(p.select("term", "id", "n", "code"))
+
+
+def keyword_table(spark: SparkSession, sf: str) -> DataFrame:
+    return kept(spark, sf, "keywords", lambda: choose(candidates(with_phrases(spark, sf))))
+
+
+def cand_sql(spec: KeywordSpec = KeywordSpec(), post: str = "post") -> str:
+    return f"mid as (select term, count(*) df from {post} group by term having count(*) between {spec.lo} and {spec.hi}), cand as (select id, term, n * code * 1000 // df kscore, code from {post} join mid using (term) where n * code * 1000 // df >= {spec.boundary})"
+
+
+def choose_sql(spec: KeywordSpec = KeywordSpec(), name: str = "kw") -> str:
+    sub = "where (id, term, bits) not in (select id, unnest(string_split(term, ' ')), bits from cb where contains(term, ' '))" if spec.subsume else ""
+    return f"""cb as (select *, length(bin(kscore)) bits from cand), cs as (select * from cb {sub}),
+cr as (select *, max(bits) over (partition by id) best, row_number() over (partition by id order by kscore desc, term) r from cs),
+{name} as (select id, term, kscore, r from cr where r <= {spec.cap[0]} + least({spec.cap[1] - spec.cap[0]}, code // {spec.quality_step}) and bits >= best - {spec.gap})"""
+
+
+#: Words and phrases: occurrence counts of both with the document's code.
+WPOST = ", wp as (select term, id, count(*) n from (select id, term from tok union all select id, phrase from occ) group by term, id), wpost as (select term, id, n, code from wp join dc using (id))"
+
+
+def kw_sql(tail: str, spec: KeywordSpec = KeywordSpec()) -> str:
+    return occ_sql(f"{WPOST}, {cand_sql(spec, 'wpost')}, {choose_sql(spec)} {tail}")
+
+
+@query("keyword_mid_terms", f"with {POST} select term, count(*) df from post group by term having count(*) between 5 and 100")
+def q_mid(spark: SparkSession, sf: str) -> DataFrame:
+    return mid_terms(postings(spark, sf))
+
+
+@query("keyword_candidates", f"with {POST}, {cand_sql()} select id, term, kscore from cand")
+def q_cand(spark: SparkSession, sf: str) -> DataFrame:
+    return candidates(postings(spark, sf)).select("id", "term", "kscore")
+
+
+@query("keyword_boundary_tuning")
+def q_tune(spark: SparkSession, sf: str) -> DataFrame:
+    """Boundaries read off a histogram for a wanted number of candidates a document, and the numbers they give."""
+    c = cut(candidates(postings(spark, sf), KeywordSpec(boundary=0)).select(F.col("kscore").alias("v")))
+    h, docs, rows = H.fit(c, "v", buckets=64), table(spark, sf, "documents").count(), []
+    for want in (10, 30, 60):
+        b = int(h.value_at(want * docs))
+        rows.append((want, b, c.where(F.col("v") >= b).count() / max(docs, 1)))
+    return spark.createDataFrame(rows, "wanted int, boundary long, got double")
+
+
+@query("keyword_choose", kw_sql("select id, term, kscore, r from kw"))
+def q_choose(spark: SparkSession, sf: str) -> DataFrame:
+    return keyword_table(spark, sf)
+
+
+for _n, _s in {"keyword_cap_only": KeywordSpec(gap=60, subsume=False), "keyword_gap_only": KeywordSpec(cap=(100000, 100000), subsume=False, gap=2), "keyword_subsume_only": KeywordSpec(cap=(100000, 100000), gap=60)}.items():
+    query(_n, kw_sql("select id, count(*) n, sum(kscore)::bigint total from kw group by id", _s))(
+        lambda spark, sf, s=_s: choose(candidates(with_phrases(spark, sf), s), s).groupBy("id").agg(F.count(F.lit(1)).alias("n"), F.sum("kscore").alias("total"))
+    )
+
+
+def evidence(text: DataFrame, link: DataFrame, mode: str = "both") -> DataFrame:
+    """(target, term, score): what a page's own text and the links to it say, joined in full."""
+    t = text.select("target", "term", (F.col("n") * 4).alias("t"))
+    k = link.select("target", "term", (F.col("weight") * 2).alias("k"))
+    if mode == "text":
+        return t.select("target", "term", F.col("t").alias("score"))
+    if mode == "link":
+        return k.select("target", "term", F.col("k").alias("score"))
+    return t.join(k, ["target", "term"], "full").select("target", "term", (F.coalesce("t", F.lit(0)) + F.coalesce("k", F.lit(0))).alias("score"))
+
+
+def _evidence_parts(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
+    pages = table(spark, sf, "pages")
+    text = pages.select(F.col("url").alias("target"), F.explode(T.words(T.visible(F.col("html")))).alias("term")).groupBy("target", "term").agg(F.count(F.lit(1)).alias("n"))
+    link = link_words(pages).join(page_codes(spark, sf), F.col("src") == F.col("id")).groupBy("target", "term").agg(F.sum("code").alias("weight"))
+    return text, link
+
+
+EVID = f"""{PC}, lw as (select src, regexp_extract(url, '^(https?://[^/?#]+)', 1) || href target, unnest({O.WORDS.format('anchor')}) term from links),
+lk as (select target, term, sum(code)::bigint * 2 k from lw join pc on id = src group by target, term),
+tx as (select target, term, count(*) * 4 t from (select url target, unnest({O.WORDS.format(O.visible())}) term from pages) group by target, term)"""
+
+
+@query("keyword_evidence_both", f"with {EVID} select target, term, coalesce(t, 0) + coalesce(k, 0) score from tx full join lk using (target, term)")
+def q_evidence(spark: SparkSession, sf: str) -> DataFrame:
+    return evidence(*_evidence_parts(spark, sf))
+
+
+@query("keyword_evidence_text", f"with {EVID} select target, term, t score from tx")
+def q_evidence_text(spark: SparkSession, sf: str) -> DataFrame:
+    return evidence(*_evidence_parts(spark, sf), "text")
+
+
+@query("keyword_evidence_link", f"with {EVID} select target, term, k score from lk")
+def q_evidence_link(spark: SparkSession, sf: str) -> DataFrame:
+    return evidence(*_evidence_parts(spark, sf), "link")
+
+
+@query("keywords_unfetched", f"with {EVID} select target, term, k score from lk where target not in (select url from pages)")
+def q_unfetched(spark: SparkSession, sf: str) -> DataFrame:
+    """Pages nobody fetched, known by the words of links to them."""
+    return evidence(*_evidence_parts(spark, sf), "link").join(table(spark, sf, "pages").select(F.col("url").alias("target")), "target", "left_anti")
+
+
+def aggregate(kw: DataFrame, member: DataFrame, key: str, keep: int = 10) -> DataFrame:
+    """(key, term, kscore, r): best keywords of groups of pages."""
+    g = kw.join(member, "id").groupBy(key, "term").agg(F.sum("kscore").alias("kscore"))
+    return g.withColumn("r", F.row_number().over(Window.partitionBy(key).orderBy(F.desc("kscore"), "term"))).where(F.col("r") <= keep)
+
+
+def _agg_sql(col: str) -> str:
+    return kw_sql(f", g as (select {col}, term, sum(kscore)::bigint kscore from kw join documents on doc_id = id group by {col}, term) select {col}, term, kscore, row_number() over (partition by {col} order by kscore desc, term) r from g qualify r <= 10")
+
+
+for _c, _k in (("source", "keywords_site"), ("lang", "keywords_category")):
+    query(_k, _agg_sql(_c))(lambda spark, sf, c=_c: aggregate(keyword_table(spark, sf), table(spark, sf, "documents").select(F.col("doc_id").alias("id"), c), c))
+
+
+@query("keyword_tf_baseline", f"with {O.TOK}, t as (select id, term, count(*) n from tok group by id, term) select id, term, n, row_number() over (partition by id order by n desc, term) r from t qualify r <= 10")
+def q_tf(spark: SparkSession, sf: str) -> DataFrame:
+    t = T.tokens(table(spark, sf, "documents")).groupBy("id", "term").agg(F.count(F.lit(1)).alias("n"))
+    return t.withColumn("r", F.row_number().over(Window.partitionBy("id").orderBy(F.desc("n"), "term"))).where("r <= 10")
+
+
+@query("keyword_tfidf_baseline", f"with {O.TOK}, t as (select id, term, count(*) n from tok group by id, term), d as (select term, count(*) df from t group by term), s as (select id, term, n * length(bin((select count(*) from documents) // df)) s from t join d using (term)) select id, term, s, row_number() over (partition by id order by s desc, term) r from s qualify r <= 10")
+def q_tfidf(spark: SparkSession, sf: str) -> DataFrame:
+    """Count times the whole-number log of inverse document frequency."""
+    docs = table(spark, sf, "documents")
+    t = T.tokens(docs).groupBy("id", "term").agg(F.count(F.lit(1)).alias("n"))
+    d = t.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
+    all_ = docs.agg(F.count(F.lit(1)).alias("docs"))
+    s = t.join(d, "term").crossJoin(F.broadcast(all_)).select("id", "term", F.expr("n * length(bin(docs div df))").alias("s"))
+    return s.withColumn("r", F.row_number().over(Window.partitionBy("id").orderBy(F.desc("s"), "term"))).where("r <= 10")
+
+
+@query("page_info_view", kw_sql("select doc_id id, lang, source, n_chars, code, coalesce(string_agg(term, ',' order by r), '') keywords from documents join dc on dc.id = doc_id left join kw on kw.id = doc_id group by all"))
+def q_info(spark: SparkSession, sf: str) -> DataFrame:
+    """The record that is served for a document, with its keywords in order."""
+    k = keyword_table(spark, sf).groupBy("id").agg(F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("r", "term"))), lambda x: x["term"]), ",").alias("k"))
+    d = table(spark, sf, "documents").select(F.col("doc_id").alias("id"), "lang", "source", "n_chars").join(doc_codes(spark, sf), "id")
+    return d.join(k, "id", "left").select("id", "lang", "source", "n_chars", "code", F.coalesce("k", F.lit("")).alias("keywords"))
+
+
+__all__ = ["keyword_table", "kw_sql", "code_of"]
