@@ -1 +1,340 @@
+"""Answering queries: leaves, connectives, ranking, early termination, clusters, snippets, views."""
 
+from __future__ import annotations
+
+from functools import partial
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from linkloom.catalog import query
+from linkloom.functions import oracle as O
+from linkloom.functions import text as T
+from linkloom.operators import querylang as Q
+from linkloom.operators.directory import FACET, facet_members
+from linkloom.operators.graph import CODED, coded_edges, scores
+from linkloom.operators.indexing import DC, POST, doc_codes, postings
+from linkloom.operators.keywords import EVID, _evidence_parts, evidence, keyword_table, kw_sql
+from linkloom.operators.parsing import LINKW, link_words, prominence
+from linkloom.operators.phrases import apply, dictionary, occ_sql
+from linkloom.operators.similar import COMBINE, _LINKED, _text_sql, q_linked, similar_textual
+from linkloom.sources.graphs import graph
+from linkloom.sources.tables import cut, kept, table
+
+A, B, C = "licensed", "under", "version"
+
+
+def hits(spark: SparkSession, sf: str) -> DataFrame:
+    """(id, pos, sent, term, e): positions run through the document, sentences are numbered."""
+
+    def make() -> DataFrame:
+        d = table(spark, sf, "documents").select(F.col("doc_id").alias("id"), F.transform(F.split("text", "[.?!\\n]+"), lambda s: T.words(s)).alias("s"))
+        flat = F.flatten(F.transform("s", lambda w, i: F.transform(w, lambda t: F.struct(i.alias("sent"), t.alias("term")))))
+        return d.select("id", F.posexplode(flat).alias("p", "t")).select("id", (F.col("p") + 1).alias("pos"), "t.sent", "t.term", F.lit(1).cast("long").alias("e"))
+
+    return kept(spark, sf, "hits", make)
+
+
+#: The twin: global positions with sentence numbers.
+HITS = f"""hits as (select id, row_number() over (partition by id order by sent, pos) pos, sent, term from stok)"""
+BASE = f"{O.STOK}, {HITS}, a as (select * from hits where term = '{A}'), b as (select * from hits where term = '{B}'), c as (select * from hits where term = '{C}'), site as (select doc_id id, source site from documents)"
+
+
+def leaf(spark: SparkSession, sf: str, kind: str, arg: str) -> DataFrame:
+    """Hits of a word, a phrase or a word beginning; the other kinds of leaves have no positions and stand below."""
+    h = hits(spark, sf)
+    if kind == "word":
+        return h.where(F.col("term") == arg).drop("term")
+    if kind == "prefix":
+        return h.where(F.col("term").startswith(arg)).drop("term")
+    if kind == "phrase":
+        ws = arg.split()
+        out = h.where(F.col("term") == ws[0]).drop("term")
+        for i, w in enumerate(ws[1:], 1):
+            out = out.join(h.where(F.col("term") == w).select("id", (F.col("pos") - i).alias("pos")), ["id", "pos"], "left_semi")
+        return out
+    if kind == "site":
+        d = table(spark, sf, "documents").where(F.col("source") == arg)
+        return d.select(F.col("doc_id").alias("id"), F.lit(0).alias("pos"), F.lit(0).alias("sent"), F.lit(0).cast("long").alias("e"))
+    raise ValueError(f"no positional leaf {kind}")
+
+
+def sites(spark: SparkSession, sf: str) -> DataFrame:
+    return table(spark, sf, "documents").select(F.col("doc_id").alias("id"), F.col("source").alias("site"))
+
+
+def run(spark: SparkSession, sf: str, text: str) -> DataFrame:
+    """(id, evidence) of a query text."""
+    h = Q.plan(Q.parse(text), partial(leaf, spark, sf), sites(spark, sf))
+    return h.groupBy("id").agg(F.sum("e").alias("evidence"))
+
+
+_IN = "where id in (select id from {0})"
+CONN = {
+    "and": ("a AND b", f"select id, count(*) evidence from (select * from a {_IN.format('b')} union all select * from b {_IN.format('a')}) group by id"),
+    "or": ("a OR b", "select id, count(*) evidence from (select * from a union all select * from b) group by id"),
+    "andnot": ("b ANDNOT a", "select id, count(*) evidence from b where id not in (select id from a) group by id"),
+    "near": ("a NEAR/6 c", "select id, sum(2)::bigint evidence from a join c using (id) where abs(c.pos - a.pos) between 1 and 6 group by id"),
+    "then": ("b THEN c", "select id, count(*) evidence from b join (select id, max(pos) last from c group by id) using (id) where pos < last group by id"),
+    "adj": ("a ADJ b", "select id, sum(2)::bigint evidence from a join b using (id) where b.pos - a.pos = 1 group by id"),
+    "within": ("b WITHIN/7 c", "select id, sum(2)::bigint evidence from b join c using (id) where c.pos - b.pos between 1 and 7 group by id"),
+    "sentence": ("b SENTENCE c", "select id, sum(2)::bigint evidence from b join c using (id) where b.sent = c.sent and b.pos <> c.pos group by id"),
+    "xor": ("b XOR c", "select id, count(*) evidence from (select * from b where id not in (select id from c) union all select * from c where id not in (select id from b)) group by id"),
+    "atleast": ("ATLEAST/2(a, b, c)", "select id, count(*) evidence from (select id, 1 o from a union all select id, 2 from b union all select id, 3 from c) group by id having count(distinct o) >= 2"),
+    "samesite": ("a SAMESITE c", "select id, count(*) evidence from (select a.id, site from a join site using (id) union all select c.id, site from c join site using (id)) where site in (select site from a join site using (id)) and site in (select site from c join site using (id)) group by id"),
+    "boost": ("a BOOST c", f"select id, count(*) evidence from (select id from a union all select id from c {_IN.format('a')}) group by id"),
+    "demote": ("b DEMOTE c", f"select id, sum(x)::bigint evidence from (select id, 1 x from b union all select id, -1 from c {_IN.format('b')}) group by id"),
+}
+for _n, (_q, _s) in CONN.items():
+    for _x, _w in (("a", A), ("b", B), ("c", C)):
+        _q = " ".join(_w if t == _x else t for t in _q.replace("(", "( ").replace(")", " )").replace(",", " ,").split())
+    query(f"conn_{_n}", f"with {BASE} {_s}")(lambda spark, sf, q=_q: run(spark, sf, q))
+
+NESTED = f'(({A} NEAR/6 {C}) OR "released under") ANDNOT ({B} ADJ cc) BOOST site:src3'
+
+
+@query("query_nested", f"with {BASE}, n1 as (select id, 2 e from a join c using (id) where abs(c.pos - a.pos) between 1 and 6), r as (select x.id, 1 e from hits x join hits y on x.id = y.id and y.pos = x.pos + 1 where x.term = 'released' and y.term = 'under'), no as (select x.id from hits x join hits y on x.id = y.id and y.pos = x.pos + 1 where x.term = '{B}' and y.term = 'cc') select id, sum(e)::bigint evidence from (select * from n1 union all select * from r) where id not in (select id from no) group by id")
+def nested(spark: SparkSession, sf: str) -> DataFrame:
+    return run(spark, sf, NESTED)
+
+
+# -- leaves -----------------------------------------------------------------------------------------------------------------------------
+
+SITE0 = "(select min(%s) from pages)" % O.CHOST
+
+
+def _simple(name: str, sql: str, make) -> None:
+    query(f"leaf_{name}", sql)(make)
+
+
+_pages = lambda spark, sf: table(spark, sf, "pages").select(F.col("page_id").alias("id"), "url", T.host(F.col("url")).alias("host"))
+_simple("word_anywhere", f"with {EVID} select target, coalesce(t, 0) + coalesce(k, 0) score from tx full join lk using (target, term) where term = 'the'", lambda s, d: evidence(*_evidence_parts(s, d)).where("term = 'the'").select("target", "score"))
+_simple("word_text", f"with {POST} select id, n, code from post where term = '{A}'", lambda s, d: postings(s, d).where(F.col("term") == A).select("id", "n", "code"))
+_simple("word_link", f"with {LINKW} select target, count(*) n from lw where term = 'the' group by target", lambda s, d: link_words(table(s, d, "pages")).where("term = 'the'").groupBy("target").agg(F.count(F.lit(1)).alias("n")))
+_TOP_PHRASE = "(select phrase from ph order by support desc, phrase limit 1)"
+_simple("phrase", occ_sql(f"select id, count(*) n from occ where phrase = {_TOP_PHRASE} group by id"), lambda s, d: apply(table(s, d, "documents"), dictionary(s, d).orderBy(F.desc("support"), "phrase").limit(1)).groupBy("id").agg(F.count(F.lit(1)).alias("n")))
+_TITLE = O.WORDS.format("regexp_extract(html, '<title>([^<]*)', 1)")
+_simple("prominent", f"select page_id, true hit from pages where list_contains({_TITLE}, 'the')", lambda s, d: table(s, d, "pages").where(F.array_contains(T.words(F.regexp_extract("html", "<title>([^<]*)", 1)), "the")).select("page_id", F.lit(True).alias("hit")))
+_simple("prefix", f"with {O.TOK} select term, count(distinct id) df from tok where starts_with(term, 'licen') group by term", lambda s, d: hits(s, d).where("startswith(term, 'licen')").groupBy("term").agg(F.countDistinct("id").alias("df")))
+_simple("exact_url", "select page_id id, url from pages where url = (select min(url) from pages)", lambda s, d: (lambda p: p.join(F.broadcast(p.agg(F.min("url").alias("url"))), "url").select("id", "url"))(_pages(s, d)))
+_simple("url_part", "select page_id id, url from pages where contains(url, '/en/')", lambda s, d: _pages(s, d).where("contains(url, '/en/')").select("id", "url"))
+_simple("host", f"select page_id id from pages where {O.HOST} = (select min({O.HOST}) from pages)", lambda s, d: (lambda p: p.join(F.broadcast(p.agg(F.min("host").alias("host"))), "host").select("id"))(_pages(s, d)))
+_simple("site", f"select page_id id from pages where {O.CHOST} = {SITE0}", lambda s, d: (lambda p: p.join(F.broadcast(p.agg(F.min("site").alias("site"))), "site").select("id"))(_pages(s, d).withColumn("site", T.canonical_host(F.col("host")))))
+_simple("domain_suffix", f"select page_id id from pages where {O.HOST} like '%.org'", lambda s, d: _pages(s, d).where("host like '%.org'").select("id"))
+_HUB = "hub as (select dst from e_slug group by dst order by count(*) desc, dst limit 1)"
+
+
+def _hub(s: SparkSession, d: str) -> DataFrame:
+    return F.broadcast(graph(s, d, "slug")[1].groupBy("dst").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "dst").limit(1).select(F.col("dst").alias("hub")))
+
+
+_simple("linking_to", f"with {CODED}, {_HUB} select src, code_s from ce join hub using (dst)", lambda s, d: coded_edges(s, d).join(_hub(s, d), F.col("dst") == F.col("hub")).select("src", "code_s"))
+_simple("linked_from", f"with {CODED}, {_HUB} select ce.dst, code_d from ce join hub on ce.src = hub.dst", lambda s, d: coded_edges(s, d).join(_hub(s, d), F.col("src") == F.col("hub")).select("dst", "code_d"))
+_simple("foreign_to_site", f"with {CODED}, top as (select site from n_slug group by site order by count(*) desc, site limit 1) select distinct src, code_s from ce join top on site_d = site where site_s <> site_d", lambda s, d: coded_edges(s, d).join(F.broadcast(graph(s, d, "slug")[0].groupBy("site").count().orderBy(F.desc("count"), "site").limit(1)), F.col("site_d") == F.col("site")).where("site_s <> site_d").select("src", "code_s").distinct())
+_simple("similar_to", _text_sql("select dst, sim from res where src = (select min(src) from res)"), lambda s, d: (lambda t: t.join(F.broadcast(t.agg(F.min("src").alias("src"))), "src").select("dst", "sim"))(similar_textual(s, d)))
+_simple("having_keyword", kw_sql(", w as (select term from kw group by term order by count(*) desc, term limit 1) select id, kscore from kw join w using (term)"), lambda s, d: (lambda k: k.join(F.broadcast(k.groupBy("term").count().orderBy(F.desc("count"), "term").limit(1)), "term").select("id", "kscore"))(keyword_table(s, d)))
+_simple("listed_in", f"with {FACET} select id from fm where cat = (select min(cat) from fm)", lambda s, d: (lambda m: m.join(F.broadcast(m.agg(F.min("cat").alias("cat"))), "cat").select("id"))(facet_members(s, d)))
+_simple("score_at_least", f"with {DC} select id, code from dc where code >= 60", lambda s, d: doc_codes(s, d).where("code >= 60"))
+
+
+def suggest(words: DataFrame, wrong: str, most: int = 2) -> DataFrame:
+    """(term, n, d): known words within ``most`` edits, nearest first, then most frequent.  Length cuts candidates before distances are taken."""
+    c = words.where(F.length("term").between(len(wrong) - most, len(wrong) + most)).withColumn("d", F.levenshtein("term", F.lit(wrong)))
+    return c.where(F.col("d") <= most).orderBy("d", F.desc("n"), "term")
+
+
+_SPELL = f"with {O.TOK}, w as (select term, count(*) n from tok group by term) select term, n, levenshtein(term, 'lisenced') d from w where levenshtein(term, 'lisenced') <= 2"
+
+
+def _words(s: SparkSession, d: str) -> DataFrame:
+    return hits(s, d).groupBy("term").agg(F.count(F.lit(1)).alias("n"))
+
+
+query("query_spelling", _SPELL)(lambda s, d: suggest(_words(s, d), "lisenced"))
+_simple("corrected_word", f"with {O.TOK}, w as (select term, count(*) n from tok group by term), best as (select term from w where levenshtein(term, 'lisenced') <= 2 order by levenshtein(term, 'lisenced'), n desc, term limit 1) select distinct id from tok join best using (term)", lambda s, d: hits(s, d).join(F.broadcast(suggest(_words(s, d), "lisenced").limit(1).select("term")), "term").select("id").distinct())
+
+
+# -- ranking ----------------------------------------------------------------------------------------------------------------------------
+
+RANK = "n * 4 + code"
+
+
+@query("query_one_word", f"with {POST} select id, {RANK} rank from post where term = '{A}' order by rank desc, id limit 10")
+def one_word(spark: SparkSession, sf: str, k: int = 10) -> DataFrame:
+    return postings(spark, sf).where(F.col("term") == A).select("id", F.expr(RANK).alias("rank")).orderBy(F.desc("rank"), "id").limit(k)
+
+
+@query("query_multi_word", f"with {POST} select id, x.n * 4 + y.n * 4 + x.code rank from post x join post y using (id) where x.term = '{A}' and y.term = '{C}' order by rank desc, id limit 10")
+def multi_word(spark: SparkSession, sf: str) -> DataFrame:
+    p = postings(spark, sf)
+    j = p.where(F.col("term") == A).join(p.where(F.col("term") == C).select("id", F.col("n").alias("m")), "id")
+    return j.select("id", F.expr("n * 4 + m * 4 + code").alias("rank")).orderBy(F.desc("rank"), "id").limit(10)
+
+
+@query("query_union", f"with {POST} select id, sum(n * 4)::bigint + max(code) rank from post where term in ('{A}', '{C}') group by id order by rank desc, id limit 10")
+def union_(spark: SparkSession, sf: str) -> DataFrame:
+    p = postings(spark, sf).where(F.col("term").isin(A, C))
+    return p.groupBy("id").agg((F.sum(F.col("n") * 4) + F.max("code")).alias("rank")).orderBy(F.desc("rank"), "id").limit(10)
+
+
+def banded(lists: list[DataFrame], k: int, bands: int = 8) -> tuple[DataFrame, int, int]:
+    """First k ids by code that are in all score-sorted lists (id, code, band), bands read, and postings read.
+
+    Bands go from the best codes down; every document of an earlier band beats all of later ones, so reading stops as soon as k are found.  Only
+    counts reach the driver.
+    """
+    got, read = None, 0
+    for b in range(bands):
+        part = [x.where(F.col("band") == b) for x in lists]
+        read += sum(x.count() for x in part)
+        both = part[0].select("id", "code")
+        for x in part[1:]:
+            both = both.join(x.select("id"), "id", "left_semi")
+        got = cut(both if got is None else got.unionByName(both))
+        if got.count() >= k:
+            return got.orderBy(F.desc("code"), "id").limit(k), b + 1, read
+    return got.orderBy(F.desc("code"), "id").limit(k), bands, read
+
+
+def band_edges(codes: DataFrame, bands: int = 8) -> list[int]:
+    """Codes at which bands begin, each holding about as many documents."""
+    q = codes.agg(F.percentile_approx("code", [1 - (i + 1) / bands for i in range(bands - 1)], 10000)).first()[0] or []
+    return sorted(set(q), reverse=True)
+
+
+def with_bands(post: DataFrame, edges: list[int]) -> DataFrame:
+    band = F.lit(len(edges))
+    for i in reversed(range(len(edges))):
+        band = F.when(F.col("code") >= edges[i], F.lit(i)).otherwise(band)
+    return post.withColumn("band", band)
+
+
+@query("query_early_termination", f"with {POST} select id, x.code from post x join post y using (id) where x.term = 'the' and y.term = 'of' order by x.code desc, id limit 10")
+def early(spark: SparkSession, sf: str) -> DataFrame:
+    edges = band_edges(doc_codes(spark, sf))
+    p = with_bands(postings(spark, sf).where(F.col("term").isin("the", "of")), edges).persist()
+    out, _, _ = banded([p.where("term = 'the'"), p.where("term = 'of'")], 10, len(edges) + 1)
+    return out
+
+
+@query("query_early_termination_cost")
+def early_cost(spark: SparkSession, sf: str) -> DataFrame:
+    """Bands and postings read for the first k, beside the whole lists."""
+    edges = band_edges(doc_codes(spark, sf))
+    p = with_bands(postings(spark, sf).where(F.col("term").isin("the", "of")), edges).persist()
+    total, rows = p.count(), []
+    for k in (1, 10, 50):
+        _, bands, read = banded([p.where("term = 'the'"), p.where("term = 'of'")], k, len(edges) + 1)
+        rows.append((k, bands, read, total))
+    return spark.createDataFrame(rows, "k int, bands int, read long, total long")
+
+
+def intersect(long_: DataFrame, short: DataFrame, mode: str = "seq") -> tuple[DataFrame, int]:
+    """Ids in both lists, and the postings or probes it takes: merged in order, or the short one looked up in the long one."""
+    if mode == "seq":
+        return long_.select("id").join(short.select("id").hint("merge"), "id"), long_.count() + short.count()
+    n, m = short.count(), long_.count()
+    return long_.select("id").join(F.broadcast(short.select("id")), "id", "left_semi"), n * max(1, m.bit_length())
+
+
+@query("query_zigzag")
+def zigzag(spark: SparkSession, sf: str) -> DataFrame:
+    p = postings(spark, sf)
+    long_ = p.where("term = 'the'").persist()
+    rare = p.groupBy("term").count().where("count between 4 and 6").orderBy("term").limit(1).select("term")
+    short, rows = p.join(F.broadcast(rare), "term", "left_semi").persist(), []
+    for mode in ("seq", "zigzag"):
+        df, cost = intersect(long_, short, mode)
+        rows.append((mode, df.count(), cost))
+    return spark.createDataFrame(rows, "mode string, found long, cost long")
+
+
+@query("query_cluster_by_site", f"with {POST}, r as (select id, {RANK} rank, source site from post join documents on doc_id = id where term = '{B}') select site, id, rank, row_number() over w r, count(*) over (partition by site) n from r window w as (partition by site order by rank desc, id) qualify row_number() over w <= 2")
+def by_site(spark: SparkSession, sf: str) -> DataFrame:
+    """The two best of each site and how many there are."""
+    r = postings(spark, sf).where(F.col("term") == B).join(sites(spark, sf), "id").select("id", "site", F.expr(RANK).alias("rank"))
+    w = Window.partitionBy("site")
+    return r.withColumns({"r": F.row_number().over(w.orderBy(F.desc("rank"), "id")), "n": F.count(F.lit(1)).over(w)}).where("r <= 2")
+
+
+@query("query_snippets", f"with d as (select doc_id id, {O.WORDS.format('text')} w from documents), p as (select id, w, list_position(w, '{A}') p from d where list_contains(w, '{A}')) select id, array_to_string(w[greatest(p - 4, 1) : p - 1], ' ') || ' [' || w[p] || '] ' || array_to_string(w[p + 1 : p + 4], ' ') snippet from p")
+def snippets(spark: SparkSession, sf: str) -> DataFrame:
+    """Words around the first match, the match marked."""
+    d = table(spark, sf, "documents").select(F.col("doc_id").alias("id"), T.words(F.col("text")).alias("w")).withColumn("p", F.array_position("w", F.lit(A)).cast("int")).where("p > 0")
+    lo = F.greatest(F.col("p") - 4, F.lit(1))
+    return d.select("id", F.concat(F.array_join(F.slice("w", lo, F.col("p") - lo), " "), F.lit(" ["), F.element_at("w", F.col("p")), F.lit("] "), F.array_join(F.slice("w", F.col("p") + 1, F.lit(4)), " ")).alias("snippet"))
+
+
+@query("query_url_info", f"with {POST}, top as (select id, {RANK} rank from post where term = '{A}' order by rank desc, id limit 10) select id, rank, lang, source, n_chars from top join documents on doc_id = id")
+def url_info(spark: SparkSession, sf: str) -> DataFrame:
+    """Records of the k best, fetched together: k ids are broadcast."""
+    d = table(spark, sf, "documents").select(F.col("doc_id").alias("id"), "lang", "source", "n_chars")
+    return d.join(F.broadcast(one_word(spark, sf)), "id").select("id", "rank", "lang", "source", "n_chars")
+
+
+@query("query_phrase_accelerated", f"with {BASE} select a.id, count(*) evidence from a join b on a.id = b.id and b.pos = a.pos + 1 group by a.id")
+def phrase_accelerated(spark: SparkSession, sf: str) -> DataFrame:
+    """Adjacent words that make a phrase of the dictionary are answered from its own list."""
+    known = frozenset(r[0] for r in dictionary(spark, sf).where(F.col("phrase").isin(f"{A} {B}")).select("phrase").collect())
+    tree = Q.with_phrases(Q.parse(f"{A} ADJ {B}"), known)
+    if isinstance(tree, Q.Leaf):
+        return apply(table(spark, sf, "documents"), dictionary(spark, sf).where(F.col("phrase") == tree.arg)).groupBy("id").agg(F.count(F.lit(1)).alias("evidence"))
+    h = Q.plan(tree, partial(leaf, spark, sf))
+    return h.groupBy("id").agg(F.count(F.lit(1)).alias("evidence"))
+
+
+@query("query_named_clusters", kw_sql(f", r as (select distinct id from tok where term = '{B}'), k as (select term, count(*) n, sum(kscore)::bigint w from kw join r using (id) group by term) select id, arg_max(term, (n, w, term)) cluster from kw join r using (id) join k using (term) group by id"))
+def named(spark: SparkSession, sf: str) -> DataFrame:
+    """Each result under the keyword that most of the results share."""
+    r = hits(spark, sf).where(F.col("term") == B).select("id").distinct()
+    k = keyword_table(spark, sf).join(r, "id").select("id", "term", "kscore")
+    g = k.groupBy("term").agg(F.count(F.lit(1)).alias("n"), F.sum("kscore").alias("w"))
+    return k.join(g, "term").groupBy("id").agg(F.max(F.struct("n", "w", "term")).alias("m")).select("id", F.col("m.term").alias("cluster"))
+
+
+@query("view_page_keywords", kw_sql("select id, term, kscore from kw where r <= 10 and id = (select min(id) from kw)"))
+def view_keywords(spark: SparkSession, sf: str) -> DataFrame:
+    k = keyword_table(spark, sf)
+    return k.join(F.broadcast(k.agg(F.min("id").alias("id"))), "id").where("r <= 10").select("id", "term", "kscore")
+
+
+@query("view_linked_like", f"with {_LINKED}, {COMBINE} select src, dst, sim from res where src = (select min(src) from res)")
+def view_linked(spark: SparkSession, sf: str) -> DataFrame:
+    s = q_linked(spark, sf)
+    return s.join(F.broadcast(s.agg(F.min("src").alias("src"))), "src").select("src", "dst", "sim")
+
+
+@query("view_textually_like", _text_sql("select src, dst, sim from res where src = (select max(src) from res)"))
+def view_textual(spark: SparkSession, sf: str) -> DataFrame:
+    s = similar_textual(spark, sf)
+    return s.join(F.broadcast(s.agg(F.max("src").alias("src"))), "src").select("src", "dst", "sim")
+
+
+@query("keyword_to_pages", kw_sql("select term, count(*) pages, sum(kscore)::bigint weight from kw group by term"))
+def keyword_of(spark: SparkSession, sf: str) -> DataFrame:
+    return keyword_table(spark, sf).groupBy("term").agg(F.count(F.lit(1)).alias("pages"), F.sum("kscore").alias("weight"))
+
+
+@query("query_cached")
+def cached(spark: SparkSession, sf: str) -> DataFrame:
+    """Seconds of a one-word query on an index read anew, and on one kept in memory."""
+    import time
+
+    from linkloom.sources.tables import new_folder
+
+    path = new_folder(spark, "index")
+    postings(spark, sf).write.parquet(path)
+    rows = []
+    for policy in ("none", "persist"):
+        p = spark.read.parquet(path)
+        if policy == "persist":
+            p = p.persist()
+            p.count()
+        t = time.time()
+        n = p.where(F.col("term") == A).orderBy(F.desc("code"), "id").limit(10).count()
+        rows.append((policy, n, time.time() - t))
+        p.unpersist()
+    return spark.createDataFrame(rows, "policy string, results long, seconds double")
+
+
+__all__ = ["run", "hits", "prominence", "scores"]

@@ -1 +1,220 @@
+"""Similar pages and sites by three criteria, with two knobs: what evidence is looked at, and what is stored."""
 
+from __future__ import annotations
+
+from dataclasses import dataclass
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from linkloom.catalog import query
+from linkloom.functions import oracle as O
+from linkloom.functions import text as T
+from linkloom.operators.graph import scores
+from linkloom.operators.indexing import PC, page_codes
+from linkloom.operators.keywords import keyword_table, kw_sql
+from linkloom.sources.graphs import graph, trade_edges
+from linkloom.sources.tables import cut, kept, table
+
+
+@dataclass(frozen=True)
+class SimilarSpec:
+    """per_term: pages of a keyword that are looked at; gap: places apart in a link list; linkers: pages linking to a target that are looked at; least: least evidence; keep: stored for a page."""
+
+    per_term: int = 20
+    gap: int = 2
+    linkers: int = 30
+    least: int = 1
+    keep: int = 10
+
+
+SPEC = SimilarSpec()
+
+
+def combine(evidence: DataFrame, keep: int = 10) -> DataFrame:
+    """(src, dst, sim, r): evidence of a pair added up, the best of each page kept."""
+    s = evidence.groupBy("src", "dst").agg(F.sum("e").alias("sim"))
+    return s.withColumn("r", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("sim"), "dst"))).where(F.col("r") <= keep)
+
+
+COMBINE = "sm as (select src, dst, sum(e)::bigint sim from ev group by src, dst), res as (select src, dst, sim, row_number() over (partition by src order by sim desc, dst) r from sm qualify r <= 10)"
+
+
+def link_lists(spark: SparkSession, sf: str) -> DataFrame:
+    """(page, ord, dst) of the resolved link lists of pages."""
+    pages = table(spark, sf, "pages")
+    n = pages.agg(F.count(F.lit(1)).alias("n"))
+    at = T.hash32(F.concat("href", F.lit("|"), (F.col("src") % 31).cast("string")))
+    return T.links(pages).crossJoin(F.broadcast(n)).select(F.col("src").alias("page"), "ord", (at % F.col("n")).alias("dst"))
+
+
+def linked(lists: DataFrame, codes: DataFrame, spec: SimilarSpec = SPEC) -> DataFrame:
+    """(src, dst, e): well-scored pages link to both, at most ``gap`` places apart; the closer the more."""
+    s = lists.join(codes.where(F.col("code") >= spec.least), F.col("page") == F.col("id")).select("page", "ord", "dst", "code")
+    outs = s.groupBy("page", "code").agg(F.collect_list(F.struct("ord", "dst")).alias("o"))  # out-lists of single pages
+    a = outs.select("code", "o", F.explode("o").alias("a"))
+    b = a.select("code", "a", F.explode("o").alias("b")).where((F.abs(F.col("a.ord") - F.col("b.ord")) <= spec.gap) & (F.col("a.dst") != F.col("b.dst")))
+    return b.select(F.col("a.dst").alias("src"), F.col("b.dst").alias("dst"), F.expr("code div abs(a.ord - b.ord)").alias("e"))
+
+
+_LINKED = f"{PC}, ll as (select src page, ord, {O.h32("href || '|' || (src % 31)")} % n dst from links, cnt), lc as (select page, ord, dst, code from ll join pc on id = page where code >= 1), ev as (select a.dst src, b.dst dst, a.code // abs(a.ord - b.ord) e from lc a join lc b on a.page = b.page and abs(a.ord - b.ord) between 1 and 2 and a.dst <> b.dst)"
+
+
+@query("similar_linked", f"with {_LINKED}, {COMBINE} select src, dst, sim, r from res")
+def q_linked(spark: SparkSession, sf: str) -> DataFrame:
+    return kept(spark, sf, "similar_linked", lambda: combine(linked(link_lists(spark, sf), page_codes(spark, sf))))
+
+
+def textual(kw: DataFrame, spec: SimilarSpec = SPEC) -> DataFrame:
+    """(src, dst, e): pages that share a high-scored keyword.  At most per_term pages of a keyword are looked at, so work is linear in pages."""
+    top = kw.withColumn("k", F.row_number().over(Window.partitionBy("term").orderBy(F.desc("kscore"), "id"))).where(F.col("k") <= spec.per_term)
+    a, b = top.select("term", F.col("id").alias("src"), F.col("kscore").alias("x")), top.select("term", F.col("id").alias("dst"), F.col("kscore").alias("y"))
+    e = a.join(b, "term").where("src <> dst").select("src", "dst", F.least("x", "y").alias("e"))
+    return e.where(F.col("e") >= spec.least)
+
+
+def _text_sql(tail: str, cap: int = 20, cat: str = "id") -> str:
+    return kw_sql(f", top as (select id, term, kscore from kw qualify row_number() over (partition by term order by kscore desc, id) <= {cap}), ev as (select a.id src, b.id dst, least(a.kscore, b.kscore) e from top a join top b using (term) where a.id <> b.id and least(a.kscore, b.kscore) >= 1), {COMBINE} {tail}")
+
+
+def similar_textual(spark: SparkSession, sf: str) -> DataFrame:
+    return kept(spark, sf, "similar_textual", lambda: combine(textual(keyword_table(spark, sf))))
+
+
+@query("similar_textual", _text_sql("select src, dst, sim, r from res"))
+def q_textual(spark: SparkSession, sf: str) -> DataFrame:
+    return similar_textual(spark, sf)
+
+
+for _cap in (5, 10, 1_000_000):
+    query(f"similar_textual_cap_{_cap if _cap < 10**6 else 'none'}", _text_sql("select src, count(*) n, sum(sim)::bigint total from res group by src", _cap))(
+        lambda spark, sf, c=_cap: combine(textual(keyword_table(spark, sf), SimilarSpec(per_term=c))).groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.sum("sim").alias("total"))
+    )
+
+
+def colink(edges: DataFrame, spec: SimilarSpec = SPEC) -> DataFrame:
+    """(src, dst, e): pages that link to the same targets; of a target at most ``linkers`` are looked at (smallest ids)."""
+    top = edges.withColumn("k", F.row_number().over(Window.partitionBy("dst").orderBy("src"))).where(F.col("k") <= spec.linkers)
+    a, b = top.select(F.col("dst").alias("t"), "src"), top.select(F.col("dst").alias("t"), F.col("src").alias("dst"))
+    return a.join(b, "t").where("src <> dst").select("src", "dst", F.lit(1).cast("long").alias("e"))
+
+
+_CO = "top as (select src, dst from {e} qualify row_number() over (partition by dst order by src) <= 30), ev as (select a.src, b.src dst, 1 e from top a join top b on a.dst = b.dst and a.src <> b.src)"
+
+
+@query("similar_colink", f"with {O.SLUG}, {_CO.format(e='e_slug')}, {COMBINE} select src, dst, sim, r from res")
+def q_colink(spark: SparkSession, sf: str) -> DataFrame:
+    return combine(colink(graph(spark, sf, "slug")[1]))
+
+
+@query("similar_colink_trade", f"with {O.TRADE}, {_CO.format(e='e_trade')}, {COMBINE} select src, dst, sim, r from res")
+def q_colink_trade(spark: SparkSession, sf: str) -> DataFrame:
+    return combine(colink(trade_edges(spark, sf)))
+
+
+def _sites(pairs: DataFrame, site: DataFrame) -> DataFrame:
+    a, b = site.select(F.col("id").alias("src"), F.col("site").alias("sa")), site.select(F.col("id").alias("dst"), F.col("site").alias("sb"))
+    return pairs.join(a, "src").join(b, "dst").where("sa <> sb").select(F.col("sa").alias("src"), F.col("sb").alias("dst"), F.col("sim").alias("e"))
+
+
+_SITE = ", se as (select a.site s, b.site d, sim from res join {n} a on a.id = src join {n} b on b.id = dst where a.site <> b.site), sg as (select s src, d dst, sum(sim)::bigint sim from se group by s, d) select src, dst, sim, row_number() over (partition by src order by sim desc, dst) r from sg qualify r <= 10"
+
+
+@query("similar_sites_textual", _text_sql(_SITE.format(n="n_doc")))
+def sites_textual(spark: SparkSession, sf: str) -> DataFrame:
+    return combine(_sites(similar_textual(spark, sf), graph(spark, sf, "doc")[0]))
+
+
+@query("similar_sites_linked", f"with {_LINKED}, {COMBINE} {_SITE.format(n='n_slug')}")
+def sites_linked(spark: SparkSession, sf: str) -> DataFrame:
+    return combine(_sites(q_linked(spark, sf), graph(spark, sf, "slug")[0]))
+
+
+@query("similar_for_set", _text_sql(", s as (select dst, sum(sim)::bigint sim from res where src < 10 and dst >= 10 group by dst) select dst, sim from s order by sim desc, dst limit 20"))
+def for_set(spark: SparkSession, sf: str) -> DataFrame:
+    """Pages similar to a set of pages."""
+    s = similar_textual(spark, sf).where("src < 10 and dst >= 10").groupBy("dst").agg(F.sum("sim").alias("sim"))
+    return s.orderBy(F.desc("sim"), "dst").limit(20)
+
+
+# -- baselines and measures -------------------------------------------------------------------------------------------------------------
+
+
+@query("similar_jaccard_baseline", kw_sql(", c as (select id, count(*) n from kw group by id), b as (select a.id src, b.id dst, count(*) c from kw a join kw b using (term) where a.id < b.id group by a.id, b.id) select src, dst, c * 1000 // (x.n + y.n - c) jaccard from b join c x on x.id = src join c y on y.id = dst where c * 1000 // (x.n + y.n - c) >= 300"))
+def jaccard(spark: SparkSession, sf: str) -> DataFrame:
+    """All pairs by shared keywords, nothing capped."""
+    kw = keyword_table(spark, sf)
+    n = kw.groupBy("id").agg(F.count(F.lit(1)).alias("n"))
+    b = kw.select("term", F.col("id").alias("src")).join(kw.select("term", F.col("id").alias("dst")), "term").where("src < dst").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("c"))
+    j = b.join(n.select(F.col("id").alias("src"), F.col("n").alias("x")), "src").join(n.select(F.col("id").alias("dst"), F.col("n").alias("y")), "dst")
+    return j.select("src", "dst", F.expr("c * 1000 div (x + y - c)").alias("jaccard")).where("jaccard >= 300")
+
+
+@query("similar_minhash_baseline")
+def minhash_baseline(spark: SparkSession, sf: str) -> DataFrame:
+    """Pairs within Jaccard distance 0.5 by the library's locality-sensitive hashing over keyword sets."""
+    from pyspark.ml.feature import CountVectorizer, MinHashLSH
+
+    kw = keyword_table(spark, sf).select("id", "term")
+    shared = kw.groupBy("term").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    sets = kw.join(shared, "term", "left_semi").groupBy("id").agg(F.collect_set("term").alias("terms"))
+    some = CountVectorizer(inputCol="terms", outputCol="v", binary=True).fit(sets).transform(sets).select("id", "v")
+    m = MinHashLSH(inputCol="v", outputCol="h", numHashTables=8, seed=1).fit(some)
+    j = m.approxSimilarityJoin(some, some, 0.5, "d").where("datasetA.id < datasetB.id")
+    return j.select(F.col("datasetA.id").alias("src"), F.col("datasetB.id").alias("dst"), F.col("d"))
+
+
+@query("embedding_knn", "with n as (select vec_id, embedding e, sqrt(list_dot_product(embedding::double[], embedding::double[])) l from embeddings), s as (select a.vec_id src, b.vec_id dst, round(list_dot_product(a.e::double[], b.e::double[]) / (a.l * b.l), 6) sim from n a join n b on a.vec_id <> b.vec_id) select src, dst, sim, row_number() over (partition by src order by sim desc, dst) r from s qualify r <= 5")
+def knn(spark: SparkSession, sf: str) -> DataFrame:
+    """Exact nearest vectors by cosine: the brute-force shape that lists of similar pages are held against."""
+    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p * q), F.lit(0.0), lambda s, t: s + t)
+    v = table(spark, sf, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
+    v = v.withColumn("l", F.sqrt(dot(F.col("e"), F.col("e"))))
+    a, b = v.toDF("src", "ea", "la"), v.toDF("dst", "eb", "lb")
+    s = a.crossJoin(b).where("src <> dst").select("src", "dst", F.round(dot(F.col("ea"), F.col("eb")) / (F.col("la") * F.col("lb")), 6).alias("sim"))
+    return s.withColumn("r", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("sim"), "dst"))).where("r <= 5")
+
+
+@query("similar_recall", kw_sql(", cp as (select min(doc_id) over (partition by md5(text)) src, doc_id dst from documents), pr as (select src, dst from cp where src <> dst), top as (select id, term, kscore from kw qualify row_number() over (partition by term order by kscore desc, id) <= 20), ev as (select a.id src, b.id dst, least(a.kscore, b.kscore) e from top a join top b using (term) where a.id <> b.id), " + COMBINE + ", ok as (select src, dst from pr where src in (select id from kw) and dst in (select id from kw)) select count(*) copies, count(*) filter (where (src, dst) in (select src, dst from res)) listed from ok"))
+def recall(spark: SparkSession, sf: str) -> DataFrame:
+    """Of exact copies that have keywords, how many stand in the list of the first."""
+    d = table(spark, sf, "documents").select(F.col("doc_id").alias("dst"), F.md5("text").alias("h")).withColumn("src", F.min("dst").over(Window.partitionBy("h"))).where("src <> dst").select("src", "dst")
+    have = keyword_table(spark, sf).select("id").distinct()
+    ok = d.join(have.withColumnRenamed("id", "src"), "src", "left_semi").join(have.withColumnRenamed("id", "dst"), "dst", "left_semi")
+    hit = similar_textual(spark, sf).select("src", "dst", F.lit(1).alias("hit"))
+    return ok.join(hit, ["src", "dst"], "left").agg(F.count(F.lit(1)).alias("copies"), F.count("hit").alias("listed"))
+
+
+@query("similar_evidence_linear", kw_sql(", t as (select term, count(*) n from kw group by term) select (select count(*) from documents) docs, sum(least(n, 20) * (least(n, 20) - 1))::bigint capped, sum(n * (n - 1))::bigint uncapped from t"))
+def evidence_linear(spark: SparkSession, sf: str) -> DataFrame:
+    """Evidence rows looked at with and without the cap, beside the number of documents."""
+    t = keyword_table(spark, sf).groupBy("term").agg(F.count(F.lit(1)).alias("n"))
+    a = t.agg(F.sum(F.expr("least(n, 20) * (least(n, 20) - 1)")).alias("capped"), F.sum(F.expr("n * (n - 1)")).alias("uncapped"))
+    return table(spark, sf, "documents").agg(F.count(F.lit(1)).alias("docs")).crossJoin(a)
+
+
+def min_label(pairs: DataFrame, limit: int = 60) -> DataFrame:
+    """(id, cluster): smallest id reachable over undirected pairs (a, b), by spreading labels that halve their paths each round."""
+    both = cut(pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
+    lab, before = cut(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("id"), F.least("a", "m").alias("c"))), None
+    for _ in range(limit):
+        near = both.join(lab, F.col("b") == F.col("id")).groupBy("a").agg(F.min("c").alias("m"))
+        step = lab.join(near, F.col("id") == F.col("a")).select("id", F.least("c", "m").alias("c"))
+        jump = step.select(F.col("id").alias("j"), F.col("c").alias("jc"))
+        lab = cut(step.join(jump, F.col("c") == F.col("j"), "left").select("id", F.coalesce(F.least("c", "jc"), "c").alias("c")))
+        now = lab.agg(F.sum("c")).first()[0]
+        if now == before:
+            break
+        before = now
+    return lab.select("id", F.col("c").alias("cluster"))
+
+
+@query("similar_clusters")
+def clusters(spark: SparkSession, sf: str) -> DataFrame:
+    """Components of pairs that are among each other's three most similar."""
+    t = similar_textual(spark, sf).where("r <= 3")
+    m = t.join(t.select(F.col("src").alias("dst"), F.col("dst").alias("src")), ["src", "dst"]).where("src < dst").select(F.col("src").alias("a"), F.col("dst").alias("b"))
+    return min_label(m)
+
+
+__all__ = ["similar_textual", "q_linked", "scores"]
