@@ -24,12 +24,14 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from linkloom.llm import textkern as K
-from linkloom.llm.common import cut, narrow, table
+from linkloom.llm.common import broadcast_up_to, cut, narrow, table
 
 RADIUS = 14
 WIDTHS = (26, 26, 26, 25, 25)
 BITS = sum(WIDTHS)
 SMALL_BUCKET = 48
+#: Ids of documents that go are broadcast up to this number; beyond it the documents are shuffled by id.
+BROADCAST_IDS = 4_000_000
 
 
 def signatures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 1) -> DataFrame:
@@ -67,41 +69,75 @@ def signatures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return narrow(docs, id_col, text_col).where("id is not null and text is not null").mapInArrow(run, "id long, hi long, lo long")
 
 
-def _chunks(hi: str = "hi", lo: str = "lo") -> list:
-    """The chunks of a signature as columns; bit 0 is the highest of ``hi``."""
-    out, at = [], 0
-    for w in WIDTHS:
-        end = at + w
-        if end <= 64:
-            v = F.shiftrightunsigned(F.col(hi), 64 - end)
-        elif at >= 64:
-            v = F.shiftrightunsigned(F.col(lo), 128 - end)
-        else:
-            v = F.shiftleft(F.col(hi), end - 64).bitwiseOR(F.shiftrightunsigned(F.col(lo), 128 - end))
-        out.append(v.bitwiseAND(F.lit((1 << w) - 1)))
-        at = end
-    return out
+SIG = np.dtype([("node", "<i8"), ("hi", "<u8"), ("lo", "<u8")])
+#: Rows that are compared together in memory: about so many, besides those that share one key.
+ROWS_TOGETHER = 500_000
 
 
 def _reach(radius: int) -> int:
     """Bits that are flipped on either side: half of the errors that a chunk may have."""
-    return (radius // len(WIDTHS) + 1) // 2
+    reach = (radius // len(WIDTHS) + 1) // 2
+    if reach > 2:
+        raise ValueError("more than 24 bits of radius would need more chunks")
+    return reach
+
+
+def _flips(bits: int, most: int) -> np.ndarray:
+    """All patterns of at most ``most`` of so many bits."""
+    out = [0]
+    if most >= 1:
+        out += [1 << i for i in range(bits)]
+    if most >= 2:
+        out += [(1 << i) | (1 << j) for i in range(bits) for j in range(i)]
+    return np.array(out, np.uint32)
+
 
+def chunk(hi: np.ndarray, lo: np.ndarray, c: int) -> np.ndarray:
+    """Chunk c of signatures.  Bit 0 of a signature is the highest of ``hi``."""
+    end, w = sum(WIDTHS[: c + 1]), WIDTHS[c]
+    if end <= 64:
+        v = hi >> np.uint64(64 - end)
+    elif end - w >= 64:
+        v = lo >> np.uint64(128 - end)
+    else:
+        v = (hi << np.uint64(end - 64)) | (lo >> np.uint64(128 - end))
+    return (v & np.uint64((1 << w) - 1)).astype(np.uint32)
 
-def filed(nodes: DataFrame, radius: int = RADIUS) -> DataFrame:
-    """(key, node, hi, lo): each signature under all values within reach of its chunks."""
+
+def keys_of(hi: np.ndarray, lo: np.ndarray, radius: int = RADIUS) -> np.ndarray:
+    """signatures x files: the key of every file that a signature is in."""
     reach = _reach(radius)
-    if reach > 2:
-        raise ValueError("more than 24 bits of radius would need more chunks")
-    rows = []
-    for c, w in enumerate(WIDTHS):
-        flips = [0] + [1 << i for i in range(w)] * (reach >= 1)
-        if reach == 2:
-            flips += [(1 << i) | (1 << j) for i in range(w) for j in range(i)]
-        rows += [(c, (c << 32) | f) for f in flips]
-    flips = nodes.sparkSession.createDataFrame(rows, "c int, flip long")
-    each = nodes.select("node", "hi", "lo", F.posexplode(F.array(*_chunks())).alias("c", "v"))
-    return each.join(F.broadcast(flips), "c").select(F.col("v").bitwiseXOR(F.col("flip")).alias("key"), "node", "hi", "lo")
+    return np.concatenate([(chunk(hi, lo, c)[:, None] ^ _flips(w, reach)[None, :]) | np.uint32(c << 29) for c, w in enumerate(WIDTHS)], axis=1)
+
+
+def prefix_bits(n_nodes: int, radius: int = RADIUS) -> int:
+    """Bits of a chunk that name a part, so that a part's files hold about ROWS_TOGETHER rows."""
+    rows = n_nodes * sum(len(_flips(w, _reach(radius))) for w in WIDTHS)
+    return min(min(WIDTHS) - 2, max(0, (rows // (ROWS_TOGETHER * len(WIDTHS))).bit_length()))
+
+
+def filed(nodes: DataFrame, bits: int, radius: int = RADIUS) -> DataFrame:
+    """(part, rows): packed (node, hi, lo), sent to every part that has one of its files.
+
+    A part is all files of one chunk whose keys begin with the same ``bits`` bits.  A flip of a later bit stays in the part, so
+    a signature goes to 1 + bits parts of a chunk instead of to each of its 26 or 27 files; the part's own task derives the keys.
+    """
+    moves = _flips(bits, _reach(radius))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            base = np.empty(len(batch), SIG)
+            for c in SIG.names:
+                base[c] = K.column(batch, c).to_numpy(zero_copy_only=False).view(SIG[c])
+            for c, w in enumerate(WIDTHS):
+                part = (((chunk(base["hi"], base["lo"], c) >> np.uint32(w - bits))[:, None] ^ moves[None, :]) | np.uint32(c << bits)).ravel().astype(np.int64)
+                order = np.argsort(part, kind="stable")
+                part, rows = part[order], base[order // len(moves)]
+                starts = np.flatnonzero(np.diff(part, prepend=-1))
+                blobs = [rows[a:b].tobytes() for a, b in zip(starts, np.append(starts[1:], len(rows)))]
+                yield pa.RecordBatch.from_arrays([pa.array(part[starts]), pa.array(blobs, pa.binary())], names=["part", "rows"])
+
+    return nodes.select("node", "hi", "lo").mapInArrow(run, "part long, rows binary")
 
 
 def _far(hi: np.ndarray, lo: np.ndarray, i, j) -> np.ndarray:
@@ -133,50 +169,80 @@ def _edges_of_bucket(hi: np.ndarray, lo: np.ndarray, radius: int) -> list[tuple[
     return out
 
 
-def bucket_edges(files: DataFrame, radius: int = RADIUS) -> DataFrame:
+def solve(key: np.ndarray, rows: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """Edges within files: rows of equal key."""
+    order = np.argsort(key, kind="stable")
+    key = key[order]
+    same = key[1:] == key[:-1]
+    keep = np.append(same, False) | np.insert(same, 0, False) if len(key) else same  # nearly all files hold one signature
+    key, rows = key[keep], rows[order[keep]]
+    node, hi, lo = (np.ascontiguousarray(rows[c]) for c in SIG.names)
+    starts = np.flatnonzero(np.insert(key[1:] != key[:-1], 0, True)) if len(key) else np.zeros(0, np.int64)
+    sizes = np.diff(np.append(starts, len(key)))
+    found: list[tuple[np.ndarray, np.ndarray]] = []
+    left = np.flatnonzero(np.repeat(sizes <= SMALL_BUCKET, sizes))
+    last = np.repeat(starts + sizes, sizes)
+    k = 1
+    while len(left):
+        left = left[left + k < last[left]]
+        near = left[_far(hi, lo, left, left + k) <= radius]
+        found.append((node[near], node[near + k]))
+        k += 1
+    for s, n in zip(starts[sizes > SMALL_BUCKET], sizes[sizes > SMALL_BUCKET]):
+        at = slice(s, s + n)
+        found += [(node[at][i], node[at][j]) for i, j in _edges_of_bucket(hi[at], lo[at], radius)]
+    if not found:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    a, b = (np.concatenate(x) for x in zip(*found))
+    pair = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1)[a != b], axis=0)
+    return pair[:, 0], pair[:, 1]
+
+
+def expanded(rows: np.ndarray, part: int, bits: int, radius: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(keys, rows) of a part's files, in portions that never divide a file."""
+    c, reach = part >> bits, _reach(radius)
+    low = WIDTHS[c] - bits
+    v = chunk(rows["hi"], rows["lo"], c)
+    off = (v >> np.uint32(low)) ^ np.uint32(part & ((1 << bits) - 1))
+    v ^= off << np.uint32(low)
+    used = np.bitwise_count(off)
+    groups = [(np.flatnonzero(used == d), _flips(low, reach - d)) for d in range(reach + 1)]
+    portions = -(-sum(len(i) * len(f) for i, f in groups) // ROWS_TOGETHER) or 1
+    for p in range(portions):
+        keys, take = [], []
+        for i, f in groups:
+            key = (v[i][:, None] ^ f[None, :]).ravel()
+            who = np.repeat(i, len(f))
+            if portions > 1:
+                mine = K.mix64(key.astype(np.uint64)) % np.uint64(portions) == np.uint64(p)
+                key, who = key[mine], who[mine]
+            keys.append(key)
+            take.append(who)
+        yield np.concatenate(keys), rows[np.concatenate(take)]
+
+
+def bucket_edges(files: DataFrame, bits: int, radius: int = RADIUS) -> DataFrame:
     """(a, b) with a < b: edges whose components are those of the pairs within the radius."""
 
-    def solve(key, node, hi, lo) -> tuple[np.ndarray, np.ndarray]:
-        starts = np.flatnonzero(np.diff(key, prepend=key[0] - 1))
-        sizes = np.diff(np.append(starts, len(key)))
-        found: list[tuple[np.ndarray, np.ndarray]] = []
-        small = np.flatnonzero(np.repeat((sizes > 1) & (sizes <= SMALL_BUCKET), sizes))
-        last = np.repeat(starts + sizes, sizes)
-        k, left = 1, small
-        while len(left):
-            left = left[left + k < last[left]]
-            near = left[_far(hi, lo, left, left + k) <= radius]
-            found.append((node[near], node[near + k]))
-            k += 1
-        for s, n in zip(starts[sizes > SMALL_BUCKET], sizes[sizes > SMALL_BUCKET]):
-            at = slice(s, s + n)
-            found += [(node[at][i], node[at][j]) for i, j in _edges_of_bucket(hi[at], lo[at], radius)]
-        if not found:
-            return np.zeros(0, np.int64), np.zeros(0, np.int64)
-        a, b = (np.concatenate(x) for x in zip(*found))
-        pair = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1)[a != b], axis=0)
-        return pair[:, 0], pair[:, 1]
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[np.ndarray] | None = None
+        part, held = None, []
 
-        def out(part):
-            a, b = solve(*part)
-            return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+        def out():
+            for key, rows in expanded(np.concatenate(held), part, bits, radius):
+                a, b = solve(key, rows, radius)
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            cols = [K.column(batch, c).to_numpy(zero_copy_only=False) for c in ("key", "node", "hi", "lo")]
-            held = cols if held is None else [np.concatenate(x) for x in zip(held, cols)]
-            cutoff = int(np.searchsorted(held[0], held[0][-1]))  # a file may go on in the next batch
-            if cutoff:
-                yield out([x[:cutoff] for x in held])
-                held = [x[cutoff:] for x in held]
-        if held is not None:
-            yield out(held)
+            for p, blob in zip(K.column(batch, "part").to_pylist(), K.column(batch, "rows")):
+                if p != part:
+                    if held:
+                        yield from out()
+                    part, held = p, []
+                held.append(np.frombuffer(blob.as_buffer(), SIG))
+        if held:
+            yield from out()
 
-    return files.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long").distinct()
+    return files.repartition("part").sortWithinPartitions("part").mapInArrow(run, "a long, b long").distinct()
 
 
 def hamming_pairs(sigs: DataFrame, radius: int = RADIUS) -> DataFrame:
@@ -184,11 +250,20 @@ def hamming_pairs(sigs: DataFrame, radius: int = RADIUS) -> DataFrame:
 
     The result has as many rows as there are pairs; for groups use ``groups``.
     """
-    rows = filed(sigs.select(F.col("id").alias("node"), "hi", "lo").distinct(), radius)
-    other = rows.select("key", *[F.col(c).alias(f"{c}_b") for c in ("node", "hi", "lo")])
-    far = F.bit_count(F.col("hi").bitwiseXOR(F.col("hi_b"))) + F.bit_count(F.col("lo").bitwiseXOR(F.col("lo_b")))
-    near = rows.join(other, "key").where(F.col("node") < F.col("node_b")).withColumn("distance", far).where(F.col("distance") <= radius)
-    return near.select(F.col("node").alias("a"), F.col("node_b").alias("b"), F.col("distance").cast("int").alias("distance")).distinct()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            node = K.column(batch, "node")
+            key = keys_of(*(K.column(batch, c).to_numpy(zero_copy_only=False).view(np.uint64) for c in ("hi", "lo")), radius)
+            yield pa.RecordBatch.from_arrays([node.take(pa.array(np.repeat(np.arange(len(node)), key.shape[1]))), pa.array(key.ravel().astype(np.int64))], names=["node", "key"])
+
+    own = sigs.select(F.col("id").alias("node"), "hi", "lo").distinct()
+    files = own.mapInArrow(run, "node long, key long")
+    pairs = files.select("key", F.col("node").alias("a")).join(files.select("key", F.col("node").alias("b")), "key").where("a < b").select("a", "b").distinct()
+    far = F.bit_count(F.col("hi_a").bitwiseXOR(F.col("hi_b"))) + F.bit_count(F.col("lo_a").bitwiseXOR(F.col("lo_b")))
+    for x in ("a", "b"):
+        pairs = pairs.join(own.select(F.col("node").alias(x), F.col("hi").alias(f"hi_{x}"), F.col("lo").alias(f"lo_{x}")), x)
+    return pairs.select("a", "b", far.cast("int").alias("distance")).where(F.col("distance") <= radius)
 
 
 def components(edges: DataFrame, limit: int = 50) -> DataFrame:
@@ -218,7 +293,8 @@ def assign(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shin
     sigs = signatures(docs, id_col, text_col, shingle)
     sigs = cut(sigs.groupBy("id").agg(F.min(F.struct("hi", "lo")).alias("s"), F.count(F.lit(1)).alias("n_rows")).select("id", "s.hi", "s.lo", "n_rows"))
     nodes = sigs.groupBy("hi", "lo").agg(F.min("id").alias("node"))
-    roots = components(bucket_edges(filed(nodes, radius), radius))
+    bits = prefix_bits(sigs.count(), radius)
+    roots = components(bucket_edges(filed(nodes, bits, radius), bits, radius))
     named = nodes.join(roots, "node", "left").select("hi", "lo", F.coalesce("root", "node").alias("root"))
     return sigs.join(named, ["hi", "lo"]).select("id", "root", "n_rows")
 
@@ -236,7 +312,7 @@ def dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
     Rows that are compared with none (null id, no word) stay as they are.
     """
     found = cut(assign(docs, id_col, text_col, shingle, radius))
-    gone = found.where("id <> root").select(F.col("id").alias("_gone"))
+    gone = broadcast_up_to(found.where("id <> root").select(F.col("id").alias("_gone")), BROADCAST_IDS)
     kept = docs.join(gone, F.col(f"`{id_col}`") == F.col("_gone"), "left_anti")
     again = found.where("id = root and n_rows > 1").select(F.col("id").alias("_again"))
     if again.isEmpty():
