@@ -25,7 +25,7 @@ def connect(sf_dir: str) -> duckdb.DuckDBPyConnection:
 
 def canon(df: pd.DataFrame) -> list[tuple]:
     def cell(x):
-        if x is None or (isinstance(x, float) and x != x) or x is pd.NaT:
+        if x is None or x is pd.NA or x is pd.NaT or (isinstance(x, float) and x != x):
             return "~"
         if isinstance(x, float):
             return repr(int(x)) if x == int(x) and abs(x) < 1e15 else f"{x:.9g}"
