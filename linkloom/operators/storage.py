@@ -1 +1,109 @@
+"""Placement, heavy lists, compaction, versions: the storage machinery in Spark's terms."""
 
+from __future__ import annotations
+
+import time
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from linkloom.catalog import query
+from linkloom.functions import oracle as O
+from linkloom.functions import text as T
+from linkloom.sources.tables import new_folder, table
+
+#: Partitions of each kind of object.
+PARTS = {"host": 60, "url": 1020, "site": 120, "term": 2040, "category": 60}
+
+
+@query("placement_histogram", f"with {O.TOK}, p as (select {O.h32('term')} % 2040 part from (select distinct term from tok)), g as (select part, count(*) n from p group by part) select count(*) parts, min(n) least, max(n) most, sum(n)::bigint total from g")
+def placement(s: SparkSession, d: str) -> DataFrame:
+    """Words on the 2040 parts that the hash of their name chooses."""
+    w = T.tokens(table(s, d, "documents")).select("term").distinct()
+    g = w.groupBy((T.hash32(F.col("term")) % PARTS["term"]).alias("part")).agg(F.count(F.lit(1)).alias("n"))
+    return g.agg(F.count(F.lit(1)).alias("parts"), F.min("n").alias("least"), F.max("n").alias("most"), F.sum("n").alias("total"))
+
+
+@query("placement_by_kind", f"select 'host' kind, {O.h32(O.HOST)} % 60 part, count(distinct {O.HOST}) n from pages group by part union all select 'url', {O.h32('url')} % 1020 p, count(*) from pages group by p union all select 'site', {O.h32(O.CHOST)} % 120 p, count(distinct {O.CHOST}) from pages group by p")
+def by_kind(s: SparkSession, d: str) -> DataFrame:
+    p = table(s, d, "pages").select("url", T.host(F.col("url")).alias("host")).withColumn("site", T.canonical_host(F.col("host")))
+    out = None
+    for kind in ("host", "url", "site"):
+        one = p.select(kind).distinct().groupBy((T.hash32(F.col(kind)) % PARTS[kind]).alias("part")).agg(F.count(F.lit(1)).alias("n")).select(F.lit(kind).alias("kind"), "part", "n")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def colocated(s: SparkSession, d: str) -> tuple[DataFrame, str]:
+    """Two tables bucketed alike by page, and their join, which needs no exchange."""
+    import uuid
+
+    tag = uuid.uuid4().hex[:12]
+    pages = table(s, d, "pages").select(F.col("page_id").alias("id"), "url")
+    links = T.links(table(s, d, "pages")).select(F.col("src").alias("id"), "href")
+    for name, df in (("info", pages), ("forward", links)):
+        df.write.bucketBy(8, "id").sortBy("id").option("path", new_folder(s, name)).saveAsTable(f"linkloom_{name}_{tag}")
+    return s.table(f"linkloom_info_{tag}").hint("merge").join(s.table(f"linkloom_forward_{tag}"), "id"), tag
+
+
+@query("colocated_join", f"with {O.LINKS} select src id, count(*) n from links group by src")
+def q_colocated(s: SparkSession, d: str) -> DataFrame:
+    return colocated(s, d)[0].groupBy("id").agg(F.count(F.lit(1)).alias("n"))
+
+
+HEAVY = 400
+
+
+@query("heavy_list_split", f"with {O.TOK}, p as (select distinct term, id from tok), w as (select term, count(*) n from p group by term) select term, case when n > {HEAVY} then id // 100 else 0 end span, count(*) n from p join w using (term) group by term, span")
+def heavy(s: SparkSession, d: str) -> DataFrame:
+    """Lists of words in over HEAVY documents are cut by document range; others stay whole."""
+    p = T.tokens(table(s, d, "documents")).select("term", "id").distinct()
+    w = p.groupBy("term").agg(F.count(F.lit(1)).alias("w"))
+    j = p.join(w, "term").select("term", F.when(F.col("w") > HEAVY, F.expr("id div 100")).otherwise(0).alias("span"))
+    return j.groupBy("term", "span").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("heavy_list_variants", f"with {O.TOK}, p as (select distinct term, id from tok), w as (select term, count(*) n from p group by term), x as (select term, id, n from p join w using (term)) select v, max(c) longest, count(*) lists from (select 'none' v, term, 0 span, count(*) c from x group by term union all select 'all', term, id // 100 span, count(*) from x group by term, span union all select 'heavy', term, case when n > {HEAVY} then id // 100 else 0 end span, count(*) from x group by term, span) group by v")
+def variants(s: SparkSession, d: str) -> DataFrame:
+    p = T.tokens(table(s, d, "documents")).select("term", "id").distinct()
+    w = p.groupBy("term").agg(F.count(F.lit(1)).alias("w"))
+    x, out = p.join(w, "term"), None
+    spans = {"none": F.lit(0).cast("long"), "all": F.expr("id div 100"), "heavy": F.when(F.col("w") > HEAVY, F.expr("id div 100")).otherwise(0)}
+    for v, span in spans.items():
+        g = x.groupBy("term", span.alias("span")).agg(F.count(F.lit(1)).alias("c")).agg(F.lit(v).alias("v"), F.max("c").alias("longest"), F.count(F.lit(1)).alias("lists"))
+        out = g if out is None else out.unionByName(g)
+    return out
+
+
+def compact(s: SparkSession, path: str, to: str, key: str, files: int) -> None:
+    """Rewrite a fragmented table in key order with so many files."""
+    s.read.parquet(path).repartitionByRange(files, key).sortWithinPartitions(key).write.parquet(to)
+
+
+@query("compaction", "select doc_id, lang from documents")
+def compaction(s: SparkSession, d: str) -> DataFrame:
+    """Content after rewriting 24 fragments as two files: what went in."""
+    a, b = new_folder(s, "fragments"), new_folder(s, "compact")
+    table(s, d, "documents").select("doc_id", "lang").repartition(24).write.parquet(a)
+    compact(s, a, b, "doc_id", 2)
+    return s.read.parquet(b)
+
+
+@query("batch_vs_point")
+def batch_vs_point(s: SparkSession, d: str) -> DataFrame:
+    """Seconds for the records of 20 keys: one access after another, and all in one join."""
+    path = new_folder(s, "records")
+    table(s, d, "orders").write.parquet(path)
+    df = s.read.parquet(path)
+    keys = [r[0] for r in df.select("o_orderkey").orderBy(F.xxhash64("o_orderkey")).limit(20).collect()]
+    t = time.time()
+    n = sum(df.where(F.col("o_orderkey") == k).count() for k in keys)
+    point = time.time() - t
+    t = time.time()
+    m = df.join(F.broadcast(s.createDataFrame([(k,) for k in keys], "o_orderkey long")), "o_orderkey").count()
+    return s.createDataFrame([("point", n, point), ("batch", m, time.time() - t)], "access string, records long, seconds double")
+
+
+def show(s: SparkSession, path: str, key: str, value) -> DataFrame:
+    """Records of one key of a stored table, for looking at by hand."""
+    return s.read.parquet(path).where(F.col(key) == value)
