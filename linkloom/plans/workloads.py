@@ -1 +1,113 @@
+"""The experiment workloads over the given tables; each row is a timed item."""
 
+from __future__ import annotations
+
+import time
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from linkloom import catalog
+from linkloom.catalog import query
+from linkloom.operators import search
+from linkloom.operators.indexing import postings
+from linkloom.operators.phrases import dictionary
+from linkloom.plans import pipeline
+from linkloom.sources.tables import new_folder, table
+
+RESULT = "item string, rows long, seconds double"
+
+
+def timed(spark: SparkSession, items: dict[str, DataFrame] | list[tuple[str, DataFrame]]) -> DataFrame:
+    rows = []
+    for name, df in dict(items).items():
+        begun = time.time()
+        n = df.count()
+        rows.append((name, n, time.time() - begun))
+    return spark.createDataFrame(rows, RESULT)
+
+
+#: Which registered queries make up each workload.
+PARTS = {
+    "wl_crawl_quality": ["crawl_quality"], "wl_crawl_bfs": ["crawl_bfs"],
+    "wl_parse_index": ["html_visible_text", "tokenize_positions", "prominence", "links_extract", "link_context", "inverted_unsorted", "inverted_link_text", "forward_word_index", "info_records", "site_assign"],
+    "wl_pre_stats": ["stats_partition_merge", "histogram_adaptive"], "wl_scores": ["vote_scores", "vote_scores_part", "vote_scores_doc"],
+    "wl_linkage": ["linkage_back_url", "linkage_site_to_foreign_url", "linkage_foreign_url_to_site"], "wl_phrases": ["phrase_extract", "phrase_inverted"],
+    "wl_index_merge": ["merge_word_indexes"], "wl_fill_words": ["fill_scores_text"], "wl_fill_link_text": ["fill_scores_link"], "wl_fill_other": ["fill_scores_links"],
+    "wl_word_stats": ["word_statistics"], "wl_keywords": ["keyword_choose", "keywords_site", "keywords_category"], "wl_directory": ["directory_facet_graph", "directory_inclusion_marking", "directory_closure"],
+    "wl_sort_words": ["sort_indexes"], "wl_similar": ["similar_linked", "similar_textual", "similar_colink"], "wl_compact": ["compaction"], "wl_rebuild": ["rebuild_all"],
+    "wl_samples": ["query_one_word", "view_page_keywords", "view_linked_like", "view_textually_like"], "wl_scale_out": ["measure_scale_out"], "wl_batch_vs_point": ["batch_vs_point"],
+}
+
+for _w, _qs in PARTS.items():
+    query(_w)(lambda spark, sf, qs=_qs: timed(spark, {q: catalog.QUERIES[q](spark, sf) for q in qs}))
+
+
+@query("wl_pipeline")
+def wl_pipeline(spark: SparkSession, sf: str) -> DataFrame:
+    """All stages from raw pages and texts to sorted indexes, with seconds and bytes of each."""
+    return pipeline.run(spark, sf, new_folder(spark, "build"))
+
+
+def _sample_words(p: DataFrame, n: int) -> list[str]:
+    """n words, spread over how frequent words are."""
+    from pyspark.sql import Window
+
+    t = p.groupBy("term").agg(F.count(F.lit(1)).alias("df")).withColumn("b", F.length(F.bin("df")))
+    r = t.withColumn("r", F.row_number().over(Window.partitionBy("b").orderBy(F.xxhash64("term")))).orderBy("r", "b").limit(n)
+    return [x.term for x in r.collect()]
+
+
+def _latencies(spark: SparkSession, p: DataFrame, queries: list[list[str]]) -> list[tuple]:
+    rows = []
+    for ws in queries:
+        begun = time.time()
+        df = p.where(F.col("term") == ws[0])
+        for w in ws[1:]:
+            df = df.join(p.where(F.col("term") == w).select("id"), "id", "left_semi")
+        n = df.orderBy(F.desc("code"), "id").limit(10).count()
+        rows.append((" ".join(ws), n, time.time() - begun))
+    return rows
+
+
+def _stored(spark: SparkSession, sf: str) -> DataFrame:
+    path = new_folder(spark, "index")
+    postings(spark, sf).repartitionByRange(8, "term").sortWithinPartitions("term", F.desc("code"), "id").write.parquet(path)
+    return spark.read.parquet(path)
+
+
+@query("wl_query_one")
+def wl_query_one(spark: SparkSession, sf: str) -> DataFrame:
+    """Seconds of one-word queries on a stored index, cold and kept in memory."""
+    p = _stored(spark, sf)
+    ws = [[w] for w in _sample_words(p, 12)]
+    cold = _latencies(spark, p, ws)
+    p = p.persist()
+    p.count()
+    warm = _latencies(spark, p, ws)
+    p.unpersist()
+    return spark.createDataFrame([("cold " + a, n, s) for a, n, s in cold] + [("warm " + a, n, s) for a, n, s in warm], RESULT)
+
+
+@query("wl_query_multi")
+def wl_query_multi(spark: SparkSession, sf: str) -> DataFrame:
+    p = _stored(spark, sf)
+    ws = _sample_words(p, 12)
+    return spark.createDataFrame(_latencies(spark, p, [list(x) for x in zip(ws[::2], ws[1::2])]), RESULT)
+
+
+@query("wl_query_phrase")
+def wl_query_phrase(spark: SparkSession, sf: str) -> DataFrame:
+    """The commonest phrases: by positions of their words, and by their own list."""
+    rows = []
+    docs, known = table(spark, sf, "documents"), dictionary(spark, sf)
+    index = search.apply(docs, known).persist()
+    index.count()
+    for r in known.orderBy(F.desc("support"), "phrase").limit(5).collect():
+        begun = time.time()
+        n = search.leaf(spark, sf, "phrase", r.phrase).select("id").distinct().count()
+        mid = time.time()
+        m = index.where(F.col("phrase") == r.phrase).select("id").distinct().count()
+        rows += [(f"words {r.phrase}", n, mid - begun), (f"list {r.phrase}", m, time.time() - mid)]
+    index.unpersist()
+    return spark.createDataFrame(rows, RESULT)
