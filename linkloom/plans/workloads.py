@@ -35,7 +35,7 @@ PARTS = {
     "wl_linkage": ["linkage_back_url", "linkage_site_to_foreign_url", "linkage_foreign_url_to_site"], "wl_phrases": ["phrase_extract", "phrase_inverted"],
     "wl_index_merge": ["merge_word_indexes"], "wl_fill_words": ["fill_scores_text"], "wl_fill_link_text": ["fill_scores_link"], "wl_fill_other": ["fill_scores_links"],
     "wl_word_stats": ["word_statistics"], "wl_keywords": ["keyword_choose", "keywords_site", "keywords_category"], "wl_directory": ["directory_facet_graph", "directory_inclusion_marking", "directory_closure"],
-    "wl_sort_words": ["sort_indexes"], "wl_similar": ["similar_linked", "similar_textual", "similar_colink"], "wl_compact": ["compaction"], "wl_rebuild": ["rebuild_all"],
+    "wl_sort_words": ["sort_indexes"], "wl_sort_other": ["linkage_back_url", "similar_colink"], "wl_similar": ["similar_linked", "similar_textual", "similar_colink"], "wl_compact": ["compaction"], "wl_rebuild": ["rebuild_all"],
     "wl_samples": ["query_one_word", "view_page_keywords", "view_linked_like", "view_textually_like"], "wl_scale_out": ["measure_scale_out"], "wl_batch_vs_point": ["batch_vs_point"],
 }
 
