@@ -111,7 +111,7 @@ def view_purchase(spark: SparkSession, sf: str) -> DataFrame:
     return run(v.join(p, F.expr("u = w and tp between tv and tv + interval 1 hour")).select("v", "p"))
 
 
-@query("stream_left_outer_no_purchase")
+@query("stream_left_outer_no_purchase", "with m as (select least(max(ts) filter (where event_type = 'view'), max(ts) filter (where event_type = 'purchase')) - interval 1 hour w from events) select event_id v from events v, m where event_type = 'view' and ts + interval 1 hour < w and not exists (select 1 from events p where p.event_type = 'purchase' and p.user_id = v.user_id and p.ts between v.ts and v.ts + interval 1 hour)")
 def no_purchase(spark: SparkSession, sf: str) -> DataFrame:
     """Views without a purchase within the hour, given once the watermark is past it."""
     v, p = _sides(spark, sf)
