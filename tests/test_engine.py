@@ -266,6 +266,17 @@ def test_pipeline_goes_on_where_it_ended(spark, tmp_path):
     assert all(r.resumed for r in third) and [r.rows for r in third] == [r.rows for r in second]
 
 
+def test_resources_of_stages(spark, tmp_path):
+    import json
+
+    from linkloom.plans.eventlog import stage_resources
+
+    end = lambda stage, run, cpu, out: json.dumps({"Event": "SparkListenerTaskEnd", "Stage ID": stage, "Task Metrics": {"Executor Run Time": run, "Executor CPU Time": cpu, "Shuffle Write Metrics": {"Shuffle Bytes Written": out}}})
+    (tmp_path / "log").write_text("\n".join([end(1, 1000, 5 * 10**8, 10**6), end(1, 1000, 10**9, 0), end(2, 0, 0, 0), json.dumps({"Event": "Other"})]))
+    got = {r.stage: r for r in stage_resources(spark, str(tmp_path / "log")).collect()}
+    assert (got[1].tasks, got[1].run_s, got[1].cpu_s, got[1].cpu_pct, got[1].shuffle_out_mb) == (2, 2.0, 1.5, 75.0, 1.0) and got[2].cpu_pct is None
+
+
 def test_colocated_join_has_no_exchange(spark, capsys):
     from linkloom.operators.storage import colocated
 
