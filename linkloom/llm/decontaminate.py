@@ -149,11 +149,9 @@ def remove(docs: DataFrame, items: DataFrame, words: int = WORDS, group: int = G
                 cache["search"] = Searcher(shared.value)
             for batch in batches:
                 texts = K.column(batch, text_col)
-                keep = np.ones(len(texts), bool)
                 for lo, hi in K.slices(texts):
-                    for i, text in enumerate(folded(texts.slice(lo, hi - lo)).to_pylist(), lo):
-                        keep[i] = not cache["search"](text)
-                yield batch.filter(pa.array(keep))
+                    keep = [not cache["search"](text) for text in folded(texts.slice(lo, hi - lo)).to_pylist()]
+                    yield batch.slice(lo, hi - lo).filter(pa.array(keep, pa.bool_()))
 
         docs = docs.mapInArrow(run, docs.schema)
     return docs

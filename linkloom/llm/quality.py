@@ -16,14 +16,11 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
-
 from linkloom.llm import textkern as K
 from linkloom.llm.common import narrow, table
-from linkloom.llm.toxicity import labelled
+from linkloom.llm.toxicity import gathered, labelled
 
 PLACES = 1 << 20
 MAX_TRAIN = 6000
@@ -104,19 +101,15 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MAX_TRAIN) -> tuple:
                 blobs = [p.astype(np.int32).tobytes() for p in np.split(place, np.searchsorted(doc, np.arange(1, hi - lo)))]
                 yield pa.RecordBatch.from_arrays([ids.slice(lo, hi - lo), y.slice(lo, hi - lo), pa.array(blobs, pa.binary())], names=["id", "y", "places"])
 
-    def fit(frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.sort_values(["id", "places"])
-        y = frame["y"].to_numpy()
-        if not (0 < y.sum() < len(y)):
-            return pd.DataFrame({"model": [], "bias": []})
-        rows = [np.frombuffer(b, np.int32) for b in frame["places"]]
-        r = log_ratios(rows, y)
-        w, bias = fit_hinge(rows, y, r)
-        out = np.concatenate([r, w]).astype(np.float32)
-        return pd.DataFrame({"model": [out.tobytes()], "bias": [bias]})
+    def fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows, y = gathered(batches)
+        if 0 < y.sum() < len(y):
+            r = log_ratios(rows, y)
+            w, bias = fit_hinge(rows, y, r)
+            yield pa.RecordBatch.from_arrays([pa.array([np.concatenate([r, w]).astype(np.float32).tobytes()], pa.binary()), pa.array([bias], pa.float64())], names=["model", "bias"])
 
     sample = labelled(docs, labels, "quality", most).mapInArrow(featured, "id long, y int, places binary")
-    model = sample.withColumn("one", F.lit(0)).groupBy("one").applyInPandas(fit, "model binary, bias double").first()
+    model = sample.repartition(1).mapInArrow(fit, "model binary, bias double").first()
     if model is None:
         return None, 0.0
     return bytes(model[0]), float(model[1])

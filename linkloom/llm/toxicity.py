@@ -16,7 +16,6 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -73,6 +72,18 @@ def labelled(docs: DataFrame, labels: DataFrame, label: str, most: int, id_col:
     return narrow(docs, id_col, text_col).join(F.broadcast(part[0].unionByName(part[1])), "id")
 
 
+def gathered(batches: Iterator[pa.RecordBatch]) -> tuple[list[np.ndarray], np.ndarray]:
+    """Rows of places and their labels, in an order that depends on the rows only; the places stay where Arrow put them."""
+    rows, y, key = [], [], []
+    for batch in batches:
+        ids = K.column(batch, "id").to_numpy(zero_copy_only=False)
+        rows += [np.frombuffer(b.as_buffer(), np.int32) for b in K.column(batch, "places")]
+        y += K.column(batch, "y").to_pylist()
+        key += zip(K.mix64(ids.view(np.uint64)).tolist(), ids.tolist())
+    order = sorted(range(len(rows)), key=lambda i: (*key[i], len(rows[i]), int(rows[i].sum(dtype=np.int64))))
+    return [rows[i] for i in order], np.array([y[i] for i in order], np.int64)
+
+
 def train(docs: DataFrame, labels: DataFrame, most: int = MAX_TRAIN, **how) -> tuple[np.ndarray, np.ndarray, float, bool]:
     """Places, weights, bias, and whether there was anything to learn."""
 
@@ -84,17 +95,15 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MAX_TRAIN, **how) -> t
                 blobs = [r.astype(np.int32).tobytes() for r in rows]
                 yield pa.RecordBatch.from_arrays([ids.slice(lo, hi - lo), y.slice(lo, hi - lo), pa.array(blobs, pa.binary())], names=["id", "y", "places"])
 
-    def fit(frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.assign(order=K.mix64(frame["id"].to_numpy(np.int64).view(np.uint64))).sort_values(["order", "id", "places"])
-        y = frame["y"].to_numpy()
-        if not (0 < y.sum() < len(y)):
-            return pd.DataFrame({"place": [], "weight": []})
-        w, bias = fit_ftrl([np.frombuffer(b, np.int32) for b in frame["places"]], y, **how)
-        at = np.flatnonzero(w)
-        return pd.DataFrame({"place": np.append(at, -1), "weight": np.append(w[at], bias)})
+    def fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows, y = gathered(batches)
+        if 0 < y.sum() < len(y):
+            w, bias = fit_ftrl(rows, y, **how)
+            at = np.flatnonzero(w)
+            yield pa.RecordBatch.from_arrays([pa.array(np.append(at, -1)), pa.array(np.append(w[at], bias))], names=["place", "weight"])
 
     sample = labelled(docs, labels, "toxic", most).mapInArrow(featured, "id long, y int, places binary")
-    model = sample.withColumn("one", F.lit(0)).groupBy("one").applyInPandas(fit, "place long, weight double").toPandas()
+    model = sample.repartition(1).mapInArrow(fit, "place long, weight double").toPandas()
     if not len(model):
         return np.zeros(0, np.int64), np.zeros(0), 0.0, False
     on = model["place"].to_numpy(np.int64) >= 0
@@ -146,7 +155,9 @@ def keep_clean(docs: DataFrame, labels: DataFrame, text_col: str = "text", most:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield batch.filter(pa.array(score(K.column(batch, text_col)) < CUT))
+            texts = K.column(batch, text_col)
+            for lo, hi in K.slices(texts):  # small portions, so that no second copy of a batch is held
+                yield batch.slice(lo, hi - lo).filter(pa.array(score(texts.slice(lo, hi - lo)) < CUT))
 
     return docs.mapInArrow(run, docs.schema)
 
