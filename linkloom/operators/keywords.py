@@ -47,7 +47,7 @@ def candidates(post: DataFrame, spec: KeywordSpec = KeywordSpec()) -> DataFrame:
 def choose(cands: DataFrame, spec: KeywordSpec = KeywordSpec()) -> DataFrame:
     """(id, term, kscore, r): the keywords of each page."""
     bits = F.length(F.bin("kscore"))
-    c = cands.withColumn("bits", bits)
+    c = cut(cands.withColumn("bits", bits))  # read twice below
     if spec.subsume:
         inside = c.where(F.instr("term", " ") > 0).select("id", "bits", F.explode(F.split("term", " ")).alias("term")).distinct()
         c = c.join(inside, ["id", "term", "bits"], "left_anti")

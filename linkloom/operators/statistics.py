@@ -56,7 +56,9 @@ def powers(spark: SparkSession, sf: str) -> DataFrame:
 def adaptive(spark: SparkSession, sf: str) -> DataFrame:
     rows = []
     for name, df in columns(spark, sf).items():
+        df = df.persist()  # read once a pass
         h = H.fit(df, "v")
+        df.unpersist()
         rows += [(name, lo, hi, n, s) for lo, hi, n, s in zip(h.edges, h.edges[1:], h.counts, h.sums)]
     return spark.createDataFrame(rows, "col string, lo long, hi long, n long, total long")
 
@@ -122,7 +124,11 @@ def baselines(spark: SparkSession, sf: str) -> DataFrame:
 
 @query("powerlaw_fit")
 def powerlaw(spark: SparkSession, sf: str) -> DataFrame:
-    rows = [(name, *H.power_law(H.fit(df.where("v > 0"), "v"))) for name, df in columns(spark, sf).items()]
+    rows = []
+    for name, df in columns(spark, sf).items():
+        df = df.where("v > 0").persist()
+        rows.append((name, *H.power_law(H.fit(df, "v"))))
+        df.unpersist()
     return spark.createDataFrame(rows, "col string, slope double, intercept double")
 
 
