@@ -358,6 +358,36 @@ def test_line_chunks_against_brute_force(spark, docs, empty):
     assert linededup.dedup_lines(empty).count() == 0 and linededup.dedup_lines(docs).count() == docs.count()
 
 
+def test_whole_passages_against_brute_force(spark, docs, empty):
+    """Planted passages of 1 to 5 lines, alone and side by side: exactly the lines of repeated passages and chunks go."""
+    rng = random.Random(12)
+    shared = ["\n".join(words(rng, 60 // n + 1) for _ in range(n)) for n in (1, 2, 3, 4, 5) for _ in range(3)] + ["x" * 600, words(rng, 20)]
+    rows = []
+    for i in range(40):
+        lines = [words(rng, rng.randint(2, 20)) for _ in range(rng.randint(2, 8))]
+        for _ in range(rng.randint(1, 3)):
+            lines.insert(rng.randrange(len(lines) + 1), rng.choice(shared))
+        rows.append((i, "\n".join(lines), "en", "s", 0))
+    rows += [(41, "\n".join(["one two three four five six seven eight nine ten"] * 30), "en", "s", 0), (5, rows[5][1], "en", "s", 0), (42, None, "en", "s", 0)]
+    seen, expect = {}, {}
+    for i, text in sorted({(i, t) for i, t, *_ in rows if t is not None}):
+        lines, drop = text.split("\n"), set()
+        _, at, n, _ = linededup.chunk_table(pa.array([text]))
+        cuts = {(a, a + k) for a, k in zip(at.tolist(), n.tolist()) if k >= linededup.MIN_LINES}
+        for a, b in sorted((a, b) for a in range(len(lines)) for b in range(a + 1, len(lines) + 1)):
+            body = "\n".join(lines[a:b])
+            if len(body.split()) > 50 or len(body) >= 500 or (a, b) in cuts:
+                where = seen.setdefault(body, (i, a, b))
+                if where[0] != i or where[2] <= a:
+                    drop |= set(range(a, b))
+        expect[i] = "\n".join(x for k, x in enumerate(lines) if k not in drop)
+    got = {r.doc_id: r for r in linededup.dedup_lines(spark.createDataFrame(rows, SCHEMA), whole=True).collect()}
+    assert got.pop(42).text is None and {i: r.text for i, r in got.items()} == expect
+    for passage in shared[:-1]:
+        assert sum(("\n" + t + "\n").count("\n" + passage + "\n") for t in expect.values()) <= 1
+    assert linededup.dedup_lines(empty, whole=True).count() == 0 and linededup.dedup_lines(docs, whole=True).count() == docs.count()
+
+
 # -- 6 benchmark ------------------------------------------------------------------------------------------------------------------------
 
 
