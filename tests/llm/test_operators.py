@@ -118,6 +118,24 @@ def test_wrapper_finds_template(spark):
     assert wrapper.extract(df.limit(0)).count() == 0
 
 
+def test_copies_and_varying_slots_are_no_template(spark):
+    """Texts met on few pages each are content, whether by twins, equal copies or short slots; a few that take turns are template."""
+    rng = random.Random(21)
+    menus, dates = [words(rng, 3) for _ in range(6)], [words(rng, 2) for _ in range(150)]
+    page = "<ul><li>{}</li></ul><i>{}</i><h1>{}</h1><p>{}</p>"
+    rows = []
+    for i in range(150):  # each story twice under other menus, and every tenth a third time unchanged
+        story = (words(rng, 4), words(rng, 30))
+        two = [page.format(menus[k], dates[(i + 7 * k) % 150], *story) for k in (i % 6, (i + 1) % 6)]
+        rows += [(len(rows) + k, f"http://h.example/{i}?{k}", h) for k, h in enumerate(two + two[:1] * (i % 10 == 0))]
+    rows += [(len(rows) + k, f"http://copy.example/{k}", page.format("a", "b", "c", "d")) for k in range(5)]
+    got = wrapper.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()
+    assert len(got) == len(rows)
+    for r in got:
+        assert (r.n_texts, r.n_template) == ((4, 1) if r.host == "h.example" else (4, 0)), r
+        assert not set(r.content.split("\n")) & set(menus)
+
+
 # -- 2 sketches -------------------------------------------------------------------------------------------------------------------------
 
 
