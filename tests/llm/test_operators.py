@@ -136,6 +136,26 @@ def test_copies_and_varying_slots_are_no_template(spark):
         assert not set(r.content.split("\n")) & set(menus)
 
 
+def test_unlike_first_page_costs_no_template(spark):
+    """A null, empty, erroneous or partial first page, and a second layout, leave every template text found."""
+    menu = "<html><body><nav><ul><li>Home</li><li>News</li><li>About</li></ul></nav><h1>{0}</h1><p>{0} tale</p><footer>Imprint</footer></body></html>"
+    shop = "<html><body><table><tr><td>Cart</td><td>Till</td></tr></table><div><b>Price</b><i>{0}</i></div></body></html>"
+    odd = {"a": None, "b": "", "c": "<html><body><h1>404</h1><p>gone</p></body></html>", "d": menu.format("first").replace("<li>About</li>", "").replace("<footer>Imprint</footer>", "")}
+    rows = []
+    for host, html in odd.items():
+        rows.append((len(rows), f"http://{host}.example/", html))
+        for k in range(7):
+            rows.append((len(rows), f"http://{host}.example/{k}", menu.format(f"story {k}")))
+            rows.append((len(rows), f"http://{host}.example/shop{k}", shop.format(f"item {k}")))
+    got = {r.page_id: r.content for r in wrapper.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert set(got) == {i for i, *_ in rows}
+    for i, url, html in rows:
+        if html and "story" in html:
+            assert got[i] == "story {0}\nstory {0} tale".format(url[-1])
+        elif html and "item" in html:
+            assert got[i] == f"item {url[-1]}"
+
+
 # -- 2 sketches -------------------------------------------------------------------------------------------------------------------------
 
 
