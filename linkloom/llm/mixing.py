@@ -84,6 +84,19 @@ def budgets(supply: Mapping[tuple, int], total: int, weights: Mapping[tuple, flo
     return out
 
 
+def first_epochs(supply: Mapping[tuple, int], total: int, weights: Mapping[tuple, float], max_epochs: int = MAX_EPOCHS) -> dict[tuple, int]:
+    """Budgets of the first total, from the given one on, at which each leaf has its supply: whole tokens may leave one short of its exact share.
+
+    The step doubles, so a total that the caps keep from reaching a leaf ends at the most that all leaves can use.
+    """
+    most, step = max_epochs * sum(supply.values()), 1
+    while True:
+        got = budgets(supply, total, weights, max_epochs)
+        if total >= most or all(got[p] >= n for p, n in supply.items()):
+            return got
+        total, step = min(most, total + step), 2 * step
+
+
 def prepared(docs: DataFrame, text_col: str = "text", lang: Column | None = None, source: Column | None = None, domain: Column | None = None) -> list[Column]:
     """Tree columns and token count, under names that start with '_mix_'."""
     source = F.col("source") if source is None else source
@@ -117,6 +130,7 @@ def plan(
     ranges = slim.groupBy(*KEYS, F.shiftrightunsigned("_mix_hash", 64 - PREFIX_BITS).alias("r")).agg(F.sum("_mix_tokens").alias("t"))
     ranges = cut(ranges)
     supply = {tuple(r[:3]): r[3] for r in ranges.groupBy(*KEYS).agg(F.sum("t")).collect()}  # one row a leaf of the tree
+    least = total is None
     if temper is not None:
         share = {p: float(n) ** temper for p, n in supply.items()}
         weights = {}
@@ -126,7 +140,10 @@ def plan(
         if total is None:
             whole = sum(share.values()) or 1.0
             total = max([-int(-n * whole // share[p]) for p, n in supply.items() if n], default=0)
-    got = budgets(supply, sum(supply.values()) if total is None else total, weights or {}, max_epochs)
+    if temper is not None and least:
+        got = first_epochs(supply, total, weights, max_epochs)
+    else:
+        got = budgets(supply, sum(supply.values()) if total is None else total, weights or {}, max_epochs)
     rows = [(*p, b, supply[p], b // supply[p] if supply[p] else 1, b % supply[p] if supply[p] else 0) for p, b in got.items()]
     leaves = spark.createDataFrame(rows, ", ".join(f"{k} string" for k in KEYS) + ", budget long, supply long, epochs long, rest long")
     upto = F.sum("t").over(Window.partitionBy(*KEYS).orderBy("r"))

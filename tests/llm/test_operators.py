@@ -464,6 +464,27 @@ def test_fill_keeps_caps_and_total():
         assert not free or all(g / w <= min(free) + 1.01 for g, (w, c) in zip(got, parts) if w > 0 and g == c)
 
 
+def test_every_leaf_gets_its_first_epoch():
+    """Random trees with one hot leaf: whole tokens at three levels leave no leaf below its supply."""
+    rng, short = random.Random(22), 0
+    for _ in range(60):
+        supply = {(f"d{rng.randrange(5)}", f"l{rng.randrange(4)}", f"s{k}"): rng.randint(500, 5000) for k in range(80)}
+        hot = rng.choice(list(supply))
+        supply[hot] *= 40
+        share = {p: float(n) ** 0.9 for p, n in supply.items()}
+        weights = {}
+        for depth in (1, 2, 3):
+            for p, x in share.items():
+                weights[p[:depth]] = weights.get(p[:depth], 0.0) + x
+        whole = sum(share.values())
+        total = max(-int(-n * whole // share[p]) for p, n in supply.items())
+        before = mixing.budgets(supply, total, weights)
+        short += any(before[p] < n for p, n in supply.items())
+        got = mixing.first_epochs(supply, total, weights)
+        assert all(got[p] >= n for p, n in supply.items()) and sum(got.values()) <= total + 100
+    assert short
+
+
 def test_shortage_goes_to_siblings_first():
     supply = {("a", "x"): 10, ("a", "y"): 1000, ("b", "x"): 1000}
     assert mixing.budgets(supply, 400, {}, max_epochs=1) == {("a", "x"): 10, ("a", "y"): 190, ("b", "x"): 200}
