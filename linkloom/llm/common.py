@@ -30,11 +30,25 @@ def shared_folder(spark: SparkSession) -> str:
             if not sc.master.startswith("local[") and sc.master != "local":
                 raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
             place = tempfile.mkdtemp(prefix="linkloom-checkpoint-")
+            forget_at_end(spark, place)
         sc.setCheckpointDir(place)
         have = sc._jsc.sc().getCheckpointDir()
+        forget_at_end(spark, have.get())
     return have.get()
 
 
+def forget_at_end(spark: SparkSession, path: str) -> str:
+    """path, marked so that the application's file system deletes it when the application ends: until then a result may still read it."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(p)
+    return path
+
+
+def new_folder(spark: SparkSession, what: str) -> str:
+    """A name in the shared folder for an intermediate table of this application."""
+    return forget_at_end(spark, f"{shared_folder(spark)}/{what}-{uuid.uuid4().hex}")
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Reliable checkpoint: lineage ends, and a lost executor costs nothing that lies before it."""
     shared_folder(df.sparkSession)
@@ -43,7 +57,7 @@ def cut(df: DataFrame) -> DataFrame:
 
 def written(df: DataFrame) -> DataFrame:
     """df as a compressed columnar table in the shared folder, read back: for rows with long texts, where a checkpoint is several times as large."""
-    path = f"{shared_folder(df.sparkSession)}/table-{uuid.uuid4().hex}"
+    path = new_folder(df.sparkSession, "table")
     df.write.option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
@@ -53,6 +67,14 @@ def broadcast_up_to(df: DataFrame, rows: int) -> DataFrame:
     return F.broadcast(df) if df.count() <= rows else df
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """name, lengthened until no column of df has it."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def narrow(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, text) and nothing else."""
     return df.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{text_col}`").cast("string").alias("text"))

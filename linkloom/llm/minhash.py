@@ -10,8 +10,10 @@ unrelated signatures only by an accident of 26 bits.
 Copies with equal signatures are one node before the join.  Inside a file, comparison is exact without looking at all
 pairs of a large group: see ``_edges_of_bucket``.
 
-Defined results: documents whose id is null, or whose text is null or has no word, are compared with none.  Rows that
-share an id count as one document (its smallest signature).  An empty table gives an empty result.
+Defined results: documents whose id is null, or whose text is null, empty or without a word, are compared with none.  Rows that
+share an id count as one document (its smallest signature).  A text of any length is read whole, a slice of its own if it is long.  Ties: of
+a group the smallest id stays, whatever the distances.  An empty table gives an empty result.  Further columns, whatever their names, are kept
+as they are by ``dedup`` and not looked at otherwise.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from linkloom.llm import textkern as K
-from linkloom.llm.common import broadcast_up_to, cut, narrow, table
+from linkloom.llm.common import broadcast_up_to, cut, narrow, table, unused
 
 RADIUS = 14
 WIDTHS = (26, 26, 26, 25, 25)
@@ -269,23 +271,24 @@ def hamming_pairs(sigs: DataFrame, radius: int = RADIUS) -> DataFrame:
 def components(edges: DataFrame, limit: int = 50) -> DataFrame:
     """(node, root): smallest node of each component, by alternating large and small stars.
 
-    Only two numbers of each round reach the driver.  Rounds grow with the logarithm of the longest path.
+    Only two numbers of each round reach the driver.  Rounds grow with the logarithm of the longest path; more than ``limit`` are an
+    error, never an unfinished result.  A node's smallest neighbour is an aggregate that is combined before it is sent and then joined, so a
+    hub of millions of neighbours is split like any skewed join and gathered nowhere.
     """
     edges, before = cut(edges), None
     for _ in range(limit):
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = F.least("a", F.min("b").over(Window.partitionBy("a")))
-        large = both.select("a", "b", low.alias("m")).where("b > a").select(F.col("m").alias("a"), "b").where("a <> b").distinct()
-        down = large.select(F.col("b").alias("u"), F.col("a").alias("v"))
-        low = F.min("v").over(Window.partitionBy("u"))
-        small = down.select("u", "v", low.alias("m"))
+        low = both.groupBy("a").agg(F.least("a", F.min("b")).alias("m"))
+        large = both.where("b > a").join(low, "a").select(F.col("m").alias("a"), "b").distinct()
+        low = large.groupBy(F.col("b").alias("u")).agg(F.min("a").alias("m"))
+        small = large.select(F.col("b").alias("u"), F.col("a").alias("v")).join(low, "u")
         small = small.select(F.col("m").alias("a"), F.explode(F.array("u", "v")).alias("b")).where("a <> b").distinct()
         edges = cut(small)
         now = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").bitwiseAND(F.lit((1 << 40) - 1)))).first())
         if now == before:
-            break
+            return edges.select(F.col("b").alias("node"), F.col("a").alias("root")).distinct()
         before = now
-    return edges.select(F.col("b").alias("node"), F.col("a").alias("root")).distinct()
+    raise RuntimeError(f"groups are not settled after {limit} rounds")
 
 
 def assign(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 1, radius: int = RADIUS) -> DataFrame:
@@ -311,14 +314,15 @@ def dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shing
 
     Rows that are compared with none (null id, no word) stay as they are.
     """
-    found = cut(assign(docs, id_col, text_col, shingle, radius))
-    gone = broadcast_up_to(found.where("id <> root").select(F.col("id").alias("_gone")), BROADCAST_IDS)
-    kept = docs.join(gone, F.col(f"`{id_col}`") == F.col("_gone"), "left_anti")
-    again = found.where("id = root and n_rows > 1").select(F.col("id").alias("_again"))
+    found, gone_id, again_id = cut(assign(docs, id_col, text_col, shingle, radius)), unused(docs, "_gone"), unused(docs, "_again")
+    gone = broadcast_up_to(found.where("id <> root").select(F.col("id").alias(gone_id)), BROADCAST_IDS)
+    kept = docs.join(gone, F.col(f"`{id_col}`") == F.col(gone_id), "left_anti")
+    again = found.where("id = root and n_rows > 1").select(F.col("id").alias(again_id))
     if again.isEmpty():
         return kept
-    once = kept.join(again, F.col(f"`{id_col}`") == F.col("_again"), "left_semi").dropDuplicates([id_col])
-    return kept.join(again, F.col(f"`{id_col}`") == F.col("_again"), "left_anti").unionByName(once)
+    own = F.col(f"`{id_col}`") == F.col(again_id)
+    once = kept.join(again, own, "left_semi").dropDuplicates([id_col])
+    return kept.join(again, own, "left_anti").unionByName(once)
 
 
 def op4_minhash_hamming(spark: SparkSession, sf_dir: str) -> DataFrame:
