@@ -6,10 +6,13 @@ two versions subtract cell by cell, whatever they share cancels, and cells that
 until nothing is left.  A pair whose peeling gets stuck is tried again with four times the cells and other hash functions; only such pairs are sketched again.
 
 Versions are documents of one source and language that begin with the same paragraph, in the order of their ids; each is compared
-with the one before it.
+with the one before it.  The order is found by ranges, so a group of any size (a banner as first paragraph) is cut into
+pieces and only the ends of pieces meet.  What is held in memory at once is bounded by ``SLICE_BYTES`` of cells, however large sketches have grown.
 
-Defined results: rows with null id or text, or without a paragraph, have no versions; null source or language is a group of its own; rows
-that share an id are one document (the smallest in first paragraph, then digests); a paragraph that a document repeats counts once.
+Defined results: rows with null id or text, an empty text, or without a paragraph, have no versions; null source or language is a group of its own; rows
+that share an id are one document (the smallest in first paragraph, then digests), so there are no ties in the order; a paragraph that a document repeats counts
+once.  A text of any length is hashed whole and only its digests go on.  An empty table gives an empty result.  Further columns, whatever their
+names, are not looked at.
 """
 
 from __future__ import annotations
@@ -27,6 +30,8 @@ from linkloom.llm.common import cut, table
 CELLS = 36
 GROWTH = 4
 ATTEMPTS = 16
+#: Bytes of cells that are made or peeled at once.
+SLICE_BYTES = 16 << 20
 CELL = np.dtype([("count", "<i4"), ("key", "<u8"), ("check", "<u8")])
 
 
@@ -41,9 +46,24 @@ def digests(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
 
 def version_pairs(rows: DataFrame) -> DataFrame:
-    """(new, old): each document and the one before it in its group."""
-    w = Window.partitionBy("source", "lang", "first").orderBy("id")
-    return rows.select(F.col("id").alias("new"), F.lag("id").over(w).alias("old")).where("old is not null")
+    """(new, old): each document and the one before it in its group.
+
+    Rows are ordered by ranges of (group, id).  Inside a range the one before is found by itself; the first of a group in a range
+    follows the last of that group in the range before, which one row a group and range tells.
+    """
+    own = rows.select("id", "source", "lang", "first").repartitionByRange("source", "lang", "first", "id").withColumn("piece", F.spark_partition_id())
+    own = cut(own)  # a row's range is settled here
+    group = ["source", "lang", "first"]
+    inside = Window.partitionBy("piece", *group).orderBy("id")
+    ends = own.groupBy("piece", *group).agg(F.min("id").alias("new"), F.max("id").alias("final"))
+    ends = ends.select("new", F.lag("final").over(Window.partitionBy(*group).orderBy("piece")).alias("old"))
+    near = own.select(F.col("id").alias("new"), F.lag("id").over(inside).alias("old"))
+    return near.unionByName(ends).where("old is not null")
+
+
+def slice_rows(cells: int) -> int:
+    """Sketches of so many cells that are held at once."""
+    return max(1, SLICE_BYTES // (cells * CELL.itemsize))
 
 
 def _places(digs: np.ndarray, cells: int, salt: int) -> np.ndarray:
@@ -99,11 +119,12 @@ def peel(new: np.ndarray, old: np.ndarray, salt: int) -> tuple[np.ndarray, list[
 
 def sketches(rows: DataFrame, cells: int, salt: int) -> DataFrame:
     """(id, cells): the sketch of each document as bytes."""
+    step = slice_rows(cells)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for lo in range(0, len(batch), 1024):
-                part = batch.slice(lo, 1024)
+            for lo in range(0, len(batch), step):
+                part = batch.slice(lo, step)
                 digs = K.column(part, "digs")
                 owner = np.repeat(np.arange(len(part)), digs.value_lengths().to_numpy(zero_copy_only=False))
                 made = sketch(digs.flatten().to_numpy(zero_copy_only=False).view(np.uint64), owner, len(part), cells, salt)
@@ -114,12 +135,13 @@ def sketches(rows: DataFrame, cells: int, salt: int) -> DataFrame:
 
 def attempt(pairs: DataFrame, rows: DataFrame, cells: int, salt: int) -> DataFrame:
     """(new, old, ok, added, removed) of pairs, by sketches of so many cells."""
+    step = slice_rows(2 * cells)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kind = pa.list_(pa.int64())
         for batch in batches:
-            for lo in range(0, len(batch), 512):
-                part = batch.slice(lo, 512)
+            for lo in range(0, len(batch), step):
+                part = batch.slice(lo, step)
                 a, b = (np.frombuffer(b"".join(K.column(part, c).to_pylist()), CELL).reshape(len(part), cells) for c in ("a", "b"))
                 ok, added, removed = peel(a, b, salt)
                 yield pa.RecordBatch.from_arrays(
