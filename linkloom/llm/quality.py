@@ -5,10 +5,13 @@ three, of token shapes (case, digits, punctuation, repetition of the token befor
 share in good and in bad documents; a document's vector then has length 1.  A linear hinge-loss model is fitted
 on these by dual coordinate descent.
 
-Training uses at most ``MAX_TRAIN`` labelled rows of either class (smallest hash of the id) in one Spark task.  Scoring reads every document whole.
+Training uses at most ``MAX_TRAIN`` labelled documents of either class (smallest hash of the id, ``toxicity.TRAIN_BYTES`` of features at most) in one Spark
+task.  Scoring reads every document whole.
 
-Defined results: a null or blank text has no features and its score is the bias; null labels train nothing; without both classes all
-scores are 0.0 and every document is kept.  A null id is scored like any other.
+Defined results: a null, empty or blank text has no features and its score is the bias; a text of any length is scored whole, on its own if it is
+long; null ids and labels and ids whose labels contradict each other train nothing, and rows that share an id train as one document (the least in features); without
+both classes all scores are 0.0 and every document is kept.  A margin of exactly 0 is kept.  Every row is scored, also those of null or repeated ids.  An empty
+table gives an empty result.  Further columns, whatever their names, are not looked at.
 """
 
 from __future__ import annotations
@@ -20,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from linkloom.llm import textkern as K
 from linkloom.llm.common import narrow, table
-from linkloom.llm.toxicity import gathered, labelled
+from linkloom.llm.toxicity import bounded, gathered, labelled
 
 PLACES = 1 << 20
 MAX_TRAIN = 6000
@@ -109,7 +112,7 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MAX_TRAIN) -> tuple:
             yield pa.RecordBatch.from_arrays([pa.array([np.concatenate([r, w]).astype(np.float32).tobytes()], pa.binary()), pa.array([bias], pa.float64())], names=["model", "bias"])
 
     sample = labelled(docs, labels, "quality", most).mapInArrow(featured, "id long, y int, places binary")
-    model = sample.repartition(1).mapInArrow(fit, "model binary, bias double").first()
+    model = bounded(sample).repartition(1).mapInArrow(fit, "model binary, bias double").first()
     if model is None:
         return None, 0.0
     return bytes(model[0]), float(model[1])

@@ -4,11 +4,14 @@ Features are the presence of unigrams, bigrams and pairs with one or two words b
 coordinate has its own learning rate, and L1 sets most weights to exactly zero, so the model is a short list of
 (place, weight) that is broadcast.
 
-Training uses at most ``MAX_TRAIN`` labelled rows of either class, those with the smallest hash of their id; it is one
-Spark task.  Scoring reads every document whole.
-
-Defined results: a null or empty text has no features and gets the base rate's score; rows with a null label train
-nothing; without both classes all scores are 0.0 and nothing is toxic.  A null id is scored like any other.
+Training uses at most ``MAX_TRAIN`` labelled documents of either class, those with the smallest hash of their id, and of these, in that order,
+as many as have at most ``TRAIN_BYTES`` of features together; it is one Spark task.  Scoring reads every document whole.
+
+Defined results: a null or empty text has no features and gets the base rate's score; a text of any length is scored whole, on its own if it
+is long; rows with a null id or label train nothing, nor do ids whose labels contradict each other, and rows that share an id train as one document (the least
+in features); without both classes all scores are 0.0 and nothing is toxic.  A score of exactly ``CUT`` is toxic.  Every row is scored, also those of null or
+repeated ids.  An empty table gives an empty result.  Further columns, whatever their names, are kept as they are by ``keep_clean`` and not looked at
+otherwise.
 """
 
 from __future__ import annotations
@@ -17,14 +20,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from linkloom.llm import textkern as K
-from linkloom.llm.common import narrow, table
+from linkloom.llm.common import cut, narrow, table
 
 PLACES = 1 << 20
 MAX_TRAIN = 6000
+TRAIN_BYTES = 256 << 20
 ALPHA, BETA, L1, L2, EPOCHS = 0.1, 1.0, 1.5, 1.0, 4
 CUT = 0.5
 
@@ -65,13 +69,21 @@ def fit_ftrl(rows: list[np.ndarray], y: np.ndarray, alpha=ALPHA, beta=BETA, l1=L
 
 
 def labelled(docs: DataFrame, labels: DataFrame, label: str, most: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, text, y) of at most ``most`` rows of either class; the labels are cut first, so only ids of a known number are broadcast."""
+    """(id, text, y) of the rows of at most ``most`` documents of either class; the labels are cut first, so only ids of a known number are broadcast."""
     y = labels.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(f"`{label}`").cast("int").alias("y")).where("id is not null and y in (0, 1)")
-    y = y.dropDuplicates(["id"])
+    y = y.groupBy("id").agg(F.min("y").alias("y"), F.max("y").alias("y2")).where("y = y2").select("id", "y")
     part = [y.where(F.col("y") == v).orderBy(F.xxhash64("id"), "id").limit(most) for v in (0, 1)]
     return narrow(docs, id_col, text_col).join(F.broadcast(part[0].unionByName(part[1])), "id")
 
 
+def bounded(sample: DataFrame, most: int = TRAIN_BYTES) -> DataFrame:
+    """Of sample (id, y, places) one row an id, and of these, in the order of the id's hash, those whose places together have at most so many bytes."""
+    sample = cut(sample.groupBy("id").agg(F.first("y").alias("y"), F.min("places").alias("places")))
+    size = F.sum(F.octet_length("places")).over(Window.orderBy(F.xxhash64("id"), "id").rowsBetween(Window.unboundedPreceding, 0))
+    few = sample.select("id", size.alias("upto")).where(F.col("upto") <= most).select("id")
+    return sample.join(F.broadcast(few), "id", "left_semi")
+
+
 def gathered(batches: Iterator[pa.RecordBatch]) -> tuple[list[np.ndarray], np.ndarray]:
     """Rows of places and their labels, in an order that depends on the rows only; the places stay where Arrow put them."""
     rows, y, key = [], [], []
@@ -103,7 +115,7 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MAX_TRAIN, **how) -> t
             yield pa.RecordBatch.from_arrays([pa.array(np.append(at, -1)), pa.array(np.append(w[at], bias))], names=["place", "weight"])
 
     sample = labelled(docs, labels, "toxic", most).mapInArrow(featured, "id long, y int, places binary")
-    model = sample.repartition(1).mapInArrow(fit, "place long, weight double").toPandas()
+    model = bounded(sample).repartition(1).mapInArrow(fit, "place long, weight double").toPandas()
     if not len(model):
         return np.zeros(0, np.int64), np.zeros(0), 0.0, False
     on = model["place"].to_numpy(np.int64) >= 0
