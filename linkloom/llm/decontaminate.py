@@ -1,6 +1,6 @@
 """Operator 6: benchmark decontamination by Wu-Manber search for many strings at once.
 
-Texts and items are folded to lower-case words with one blank between.  The strings searched for are all windows of
+Texts and items are folded by the same function: lower case, no accents and other marks, one form of sigma, and one blank between words.  The strings searched for are all windows of
 ``WORDS`` words of every benchmark item (an item with fewer words is one string), so part of an item is found as well as the whole.  A
 block of characters that ends a stretch of the shortest string's length tells how far no string can end;
 where that is zero, the strings that share the block are compared directly.  Strings of unlike length are searched
@@ -9,8 +9,10 @@ apart, so that a short one does not shorten the jumps of all.
 The tables of at most ``GROUP`` strings are broadcast together; a larger benchmark is searched group after group, so
 what is broadcast is bounded while the work stays one reading of the documents a group.
 
-Defined results: null or empty texts and items match nothing; equal items each get their own row; rows
-that share an id and hits are reported once by ``matches``, and each judged alone by ``remove``.
+Defined results: null or empty texts and items, and rows of null id, match nothing (``remove`` judges rows of null id by their text); a text of any length is
+searched whole; equal items each get their own row, and a string that several items share counts for each; rows
+that share an id and hits are reported once by ``matches``, and each judged alone by ``remove``.  An empty table of documents gives an empty
+result, an empty benchmark no match.  Further columns, whatever their names, are kept as they are by ``remove`` and not looked at otherwise.
 """
 
 from __future__ import annotations
@@ -33,22 +35,26 @@ BLOCK = 8
 
 
 def folded(texts: pa.Array) -> pa.Array:
-    """' w1 w2 ... ' of each text."""
-    words = pc.utf8_trim(pc.replace_substring_regex(pc.utf8_lower(texts.cast(pa.large_string())), "[^\\pL\\pN]+", " "), " ")
-    words = pc.fill_null(words, "")
+    """' w1 w2 ... ' of each text; both sides go through here."""
+    words = pc.fill_null(texts.cast(pa.large_string()), "")
+    if not pc.all(pc.string_is_ascii(words), min_count=0).as_py():
+        words = pc.utf8_lower(pc.utf8_normalize(words, form="NFD"))
+        words = pc.replace_substring(pc.replace_substring_regex(words, "\\pM+", ""), "ς", "σ")
+    words = pc.utf8_trim(pc.replace_substring_regex(pc.utf8_lower(words), "[^\\pL\\pN]+", " "), " ")
     blank = pa.scalar(" ", pa.large_string())
     return pc.binary_join_element_wise(blank, words, blank, pa.scalar("", pa.large_string()))
 
 
-def folded_column(text):
-    """The same folding as a Spark column."""
-    return F.trim(F.regexp_replace(F.lower(text), "[^\\p{L}\\p{N}]+", " "))
-
-
 def strings(items: DataFrame, id_col: str = "item_id", text_col: str = "text", words: int = WORDS) -> DataFrame:
     """(item, s): the distinct strings to search for, with a blank on either side."""
-    w = F.split(folded_column(F.col("text")), " ")
-    each = narrow(items, id_col, text_col).select(F.col("id").alias("item"), w.alias("w")).where("item is not null and w[0] <> ''")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            text = pc.utf8_trim(folded(K.column(batch, "text")), " ")
+            yield pa.RecordBatch.from_arrays([K.column(batch, "id"), text.cast(pa.string())], names=["item", "text"])
+
+    each = narrow(items, id_col, text_col).where("id is not null and text is not null").mapInArrow(run, "item long, text string")
+    each = each.where("text <> ''").select("item", F.split("text", " ").alias("w"))
     starts = F.sequence(F.lit(0), F.greatest(F.size("w") - words, F.lit(0)))
     windows = each.select("item", F.explode(F.transform(starts, lambda i: F.array_join(F.slice("w", i + 1, words), " "))).alias("s"))
     return windows.select("item", F.concat(F.lit(" "), "s", F.lit(" ")).alias("s")).distinct()
@@ -162,8 +168,8 @@ def op6_decontaminate_wu_manber(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 OP6_SQL = """
-with d as (select doc_id, string_split(trim(regexp_replace(lower(text), '[^\\p{L}\\p{N}]+', ' ', 'g')), ' ') w from documents where text is not null),
-b as (select item_id, string_split(trim(regexp_replace(lower(text), '[^\\p{L}\\p{N}]+', ' ', 'g')), ' ') w from benchmark where text is not null),
+with d as (select doc_id, string_split(trim(regexp_replace(replace(strip_accents(lower(text)), 'ς', 'σ'), '[^\\p{L}\\p{N}]+', ' ', 'g')), ' ') w from documents where text is not null),
+b as (select item_id, string_split(trim(regexp_replace(replace(strip_accents(lower(text)), 'ς', 'σ'), '[^\\p{L}\\p{N}]+', ' ', 'g')), ' ') w from benchmark where text is not null),
 bs as (select distinct item_id, len(w) n, unnest(list_transform(range(0, greatest(len(w) - 13, 0) + 1), lambda i: array_to_string(w[i + 1 : i + 13], ' '))) s from b where w[1] <> ''),
 sizes as (select distinct least(len(w), 13) k from b where w[1] <> ''),
 ds as (select distinct doc_id, unnest(list_transform(range(0, greatest(len(w) - k, 0) + 1), lambda i: array_to_string(w[i + 1 : i + k], ' '))) s from d, sizes where w[1] <> '')
