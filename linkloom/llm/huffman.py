@@ -1,13 +1,14 @@
 """Operator 9: token ids under a canonical, length-limited Huffman code of their global counts.
 
-Texts are tokenised once with a public vocabulary; ids go to a checkpoint as 16-bit numbers, with one row of counts for
-each task.  The summed counts give code lengths of at most ``MAX_BITS`` (package-merge), and the lengths alone give the
-canonical code, so the codebook is a list of lengths.  Each document's bits stand for themselves, and every ``BLOCK``
+Texts are tokenised once with a public vocabulary; ids go to a checkpoint as numbers of 16 bits, or of 32 if the vocabulary has ids of 65,536 and
+more, with one row of counts for each task.  The summed counts give code lengths of at most ``MAX_BITS`` (package-merge; more if the used ids need it), and
+the lengths alone give the canonical code, so the codebook is a list of lengths.  Each document's bits stand for themselves, and every ``BLOCK``
 tokens the bit offset is written down: decoding can start at any block, and a table of 2**MAX_BITS entries yields one
 id a step.
 
-Defined results: null and empty texts have no tokens, no blocks and an empty payload; a null id stays null; an
-empty table gives the codebook row alone.  Ids of 65,536 and more are refused.
+Defined results: null and empty texts have no tokens, no blocks and an empty payload; a text of any length is coded whole; a null id stays null; rows that share
+an id are coded each.  Ties of counts: the smaller id gets the code that isn't longer.  An empty table gives the codebook row alone.  Further columns,
+whatever their names, are not looked at.
 """
 
 from __future__ import annotations
@@ -37,12 +38,21 @@ def encoder(raw: bytes):
     return tiktoken.Encoding("own", pat_str=SPLIT, mergeable_ranks=ranks, special_tokens={})
 
 
-def token_ids(docs: DataFrame, vocabulary: str = VOCABULARY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, n, ids): ids little-endian 16-bit.  One further row a task has n = -1 and its counts as 64-bit numbers."""
-    with open(vocabulary, "rb") as f:
+def read_vocabulary(path: str) -> tuple[bytes, int]:
+    """The file and the number of places for ids, one more than the greatest."""
+    with open(path, "rb") as f:
         raw = f.read()
-    if max(int(x.split()[1]) for x in raw.splitlines()) >= 1 << 16:
-        raise ValueError("ids must be below 65,536")
+    return raw, max(int(x.split()[1]) for x in raw.splitlines()) + 1
+
+
+def id_type(places: int) -> type:
+    return np.uint16 if places <= 1 << 16 else np.uint32
+
+
+def token_ids(docs: DataFrame, vocabulary: str = VOCABULARY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, n, ids): ids little-endian, of 16 or 32 bits.  One further row a task has n = -1 and, as 64-bit numbers, the ids it met and how often."""
+    raw, places = read_vocabulary(vocabulary)
+    kind = id_type(places)
     shared = docs.sparkSession.sparkContext.broadcast(raw)
     cache: dict = {}
 
@@ -50,48 +60,49 @@ def token_ids(docs: DataFrame, vocabulary: str = VOCABULARY, id_col: str = "doc_
         if "e" not in cache:
             cache["e"] = encoder(shared.value)
         encode = cache["e"].encode_ordinary
-        counts = np.zeros(1 << 16, np.int64)
+        counts = np.zeros(places, np.int64)
         names = ["id", "n", "ids"]
         for batch in batches:
             ids, texts = K.column(batch, "id"), K.column(batch, "text")
             for lo, hi in K.slices(texts):
-                rows = [np.array(encode(t) if t else [], np.uint16) for t in texts.slice(lo, hi - lo).to_pylist()]
+                rows = [np.array(encode(t) if t else [], kind) for t in texts.slice(lo, hi - lo).to_pylist()]
                 if rows:
-                    counts += np.bincount(np.concatenate(rows), minlength=1 << 16)
+                    counts += np.bincount(np.concatenate(rows), minlength=places)
                 n = pa.array(np.fromiter(map(len, rows), np.int64, len(rows)))
                 yield pa.RecordBatch.from_arrays([ids.slice(lo, hi - lo), n, pa.array([r.tobytes() for r in rows], pa.binary())], names=names)
-        if counts.any():
-            yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([-1], pa.int64()), pa.array([counts.tobytes()], pa.binary())], names=names)
+        at = np.flatnonzero(counts)
+        if len(at):
+            yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([-1], pa.int64()), pa.array([np.concatenate([at, counts[at]]).tobytes()], pa.binary())], names=names)
 
     return narrow(docs, id_col, text_col).mapInArrow(run, "id long, n long, ids binary")
 
 
-def global_counts(tokens: DataFrame) -> np.ndarray:
+def global_counts(tokens: DataFrame, places: int = 1 << 16) -> np.ndarray:
     """Count of each id; at most one row an id reaches the driver."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(1 << 16, np.int64)
+        total = np.zeros(places, np.int64)
         for batch in batches:
             for blob in K.column(batch, "ids").to_pylist():
-                total += np.frombuffer(blob, np.int64)
+                at, n = np.frombuffer(blob, np.int64).reshape(2, -1)
+                total[at] += n
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["token", "n"])
 
-    out = np.zeros(1 << 16, np.int64)
+    out = np.zeros(places, np.int64)
     found = tokens.where("n = -1").select("ids").mapInArrow(run, "token int, n long").groupBy("token").agg(F.sum("n").alias("n")).toPandas()
     out[found["token"].to_numpy(np.int64)] = found["n"].to_numpy(np.int64)
     return out
 
 
 def code_lengths(counts: np.ndarray, most: int = MAX_BITS) -> np.ndarray:
-    """Optimal lengths of at most ``most`` bits for ids with a count; 0 for the others.  Ties: smaller id first."""
+    """Optimal lengths of at most ``most`` bits for ids with a count, of as many bits as so many ids need at least; 0 for the others.  Ties: smaller id first."""
     used = np.flatnonzero(counts)
     lengths = np.zeros(len(counts), np.uint8)
     if len(used) < 2:
         lengths[used] = 1
         return lengths
-    if len(used) > 1 << most:
-        raise ValueError("too many ids for codes of this length")
+    most = max(most, (len(used) - 1).bit_length())
     used = used[np.argsort(counts[used], kind="stable")]
     leaf = counts[used].astype(np.int64)
     flags, pack = [], np.zeros(0, np.int64)
@@ -156,7 +167,7 @@ class Decoder:
         self.bits = max(1, int(lengths.max(initial=0)))
         codes = canonical(lengths)
         used = np.flatnonzero(lengths)
-        self.token, self.size = np.zeros(1 << self.bits, np.uint16), np.zeros(1 << self.bits, np.uint8)
+        self.token, self.size = np.zeros(1 << self.bits, id_type(len(lengths))), np.zeros(1 << self.bits, np.uint8)
         order = used[np.lexsort((used, lengths[used]))]
         at = (codes[order] << (self.bits - lengths[order]).astype(np.uint64)).astype(np.int64)
         for i, a in zip(order, at):
@@ -164,11 +175,11 @@ class Decoder:
             self.token[span], self.size[span] = i, lengths[i]
 
     def __call__(self, payloads: list[bytes], n: list[int], offsets: list, block: int = BLOCK) -> list[np.ndarray]:
-        buf = np.frombuffer(b"".join(payloads) + bytes(8), np.uint8).astype(np.uint32)
+        buf = np.frombuffer(b"".join(payloads) + bytes(8), np.uint8).astype(np.uint64)
         start = np.cumsum([0, *map(len, payloads)][:-1]) * 8 if payloads else []
         pos = np.concatenate([np.asarray(o, np.int64) + s for o, s in zip(offsets, start)] or [np.zeros(0, np.int64)])
         left = np.concatenate([np.minimum(block, k - np.arange(0, k, block)) for k in n] or [np.zeros(0, np.int64)]).astype(np.int64)
-        out = np.zeros((len(pos), block), np.uint16)
+        out = np.zeros((len(pos), block), self.token.dtype)
         live = np.arange(len(pos))
         for t in range(block):
             live = live[left[live] > t]
@@ -176,8 +187,10 @@ class Decoder:
                 break
             p = pos[live]
             b = p >> 3
-            peek = (buf[b] << 24) | (buf[b + 1] << 16) | (buf[b + 2] << 8) | buf[b + 3]
-            at = (peek >> (32 - self.bits - (p & 7)).astype(np.uint32)) & np.uint32((1 << self.bits) - 1)
+            peek = np.zeros(len(p), np.uint64)
+            for k in range(5):
+                peek = (peek << np.uint64(8)) | buf[b + k]
+            at = ((peek >> (40 - self.bits - (p & 7)).astype(np.uint64)) & np.uint64((1 << self.bits) - 1)).astype(np.int64)
             out[live, t] = self.token[at]
             pos[live] = p + self.size[at]
         flat = out[np.arange(block)[None, :] < left[:, None]]
@@ -187,8 +200,10 @@ class Decoder:
 def encode(docs: DataFrame, vocabulary: str = VOCABULARY, id_col: str = "doc_id", text_col: str = "text", block: int = BLOCK) -> DataFrame:
     """One row of kind 'document' for each row of docs, and one of kind 'codebook' whose payload holds the length of each id's code."""
     spark = docs.sparkSession
+    places = read_vocabulary(vocabulary)[1]
+    kind = id_type(places)
     tokens = cut(token_ids(docs, vocabulary, id_col, text_col))
-    lengths = code_lengths(global_counts(tokens))
+    lengths = code_lengths(global_counts(tokens, places))
     shared = spark.sparkContext.broadcast((canonical(lengths), lengths))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -196,7 +211,7 @@ def encode(docs: DataFrame, vocabulary: str = VOCABULARY, id_col: str = "doc_id"
         for batch in batches:
             blobs = K.column(batch, "ids")
             for lo, hi in K.slices(blobs):
-                payload, bits, offsets = pack([np.frombuffer(b, np.uint16) for b in blobs.slice(lo, hi - lo).to_pylist()], codes, lengths, block)
+                payload, bits, offsets = pack([np.frombuffer(b, kind) for b in blobs.slice(lo, hi - lo).to_pylist()], codes, lengths, block)
                 own = batch.slice(lo, hi - lo)
                 cols = [
                     pa.array(["document"] * len(own), pa.string()), K.column(own, "id"), K.column(own, "n"), pa.array(bits.astype(np.int64)),
