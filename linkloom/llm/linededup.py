@@ -14,9 +14,10 @@ Only hashes and line numbers are shuffled to find candidates.  Of a document's c
 each with its first occurrence; the comparison is an aggregate (all texts of a hash are equal when the least is the greatest), so a
 passage in millions of documents is combined before it is sent.
 
-Defined results: a null text stays null; a null id is an id like another (rows of null id differ by their text); rows
-that share id and text are one document, so nothing of one is removed for the other; an empty table stays empty; a word is what stands
-between blanks.
+Defined results: a null text stays null, an empty one is one empty line and stays; a text of any length is cut whole; a null id is an id like another (rows of
+null id differ by their text); rows that share id and text are one document, so nothing of one is removed for the other, and each row is returned; ties: of
+occurrences in rows that share an id the one of the smaller text hash is first; an empty table stays empty; a word is what stands between blanks.  Further columns,
+whatever their names, are not looked at.
 """
 
 from __future__ import annotations
@@ -147,10 +148,12 @@ def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wh
     cand = picked.select("id", "h", "at", "n", "chunk")
     seen = cand.union(picked.select("first.id", "first.h", "first.at", "n", "chunk"))
     spans = seen.groupBy("id", "h").agg(F.collect_set(F.struct("at", "n", "chunk")).alias("spans"))
-    lines = F.split("text", "\n")
-    texts = docs.join(spans, ["id", "h"]).select("id", "h", lines.alias("lines"), F.explode("spans").alias("s"))
-    place = F.struct("id", "h", F.col("s.at").alias("at"))
-    texts = texts.select("s.chunk", place.alias("place"), F.array_join(F.slice("lines", F.col("s.at") + 1, F.col("s.n")), "\n").alias("bytes"))
+
+    def bodies(lines):  # a text is split once for all its spans, and only their own lines leave the row
+        return F.transform("spans", lambda s: F.struct(s["chunk"].alias("chunk"), s["at"].alias("at"), F.array_join(F.slice(lines, s["at"] + 1, s["n"]), "\n").alias("bytes")))
+
+    texts = docs.join(spans, ["id", "h"]).select("id", "h", F.inline(F.flatten(F.transform(F.array(F.split("text", "\n")), bodies))))
+    texts = texts.select("chunk", F.struct("id", "h", "at").alias("place"), "bytes")
     by = texts.groupBy("chunk").agg(F.min("bytes").alias("least"), F.max("bytes").alias("most"), F.min("place").alias("first"))
     by = cut(by.select("chunk", (F.col("least") == F.col("most")).alias("equal"), "first"))
     out = cand.join(by.where("equal"), "chunk").where(F.struct("id", "h", "at") != F.col("first")).select("id", "h", "at", "n")
@@ -168,7 +171,11 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     gone = gone.groupBy("id", "h").agg(F.collect_set("line").alias("gone"))
     rows = keyed(docs, id_col, text_col).join(gone, ["id", "h"], "left")
     lines = F.split("text", "\n")
-    kept = F.array_join(F.filter(lines, lambda x, i: ~F.array_contains("gone", i)), "\n")
+
+    def left(ls):  # by a hash of the lines that go: linear in lines
+        return F.array_join(F.transform(F.array_except(F.sequence(F.lit(0), F.size(ls) - 1), "gone"), lambda i: F.get(ls, i)), "\n")
+
+    kept = F.get(F.transform(F.array(lines), left), F.lit(0))
     return rows.select(
         F.nullif("id", F.lit(NO_ID)).alias("doc_id"),
         F.when(F.col("gone").isNull(), F.col("text")).otherwise(kept).alias("text"),
