@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-WORDS = "list_filter(string_split_regex(lower({0}), '[^a-zà-ÿ]+'), lambda x: x <> '')"
+WORDS = "list_filter(string_split_regex(lower({0}), '[^\\pL\\pN]+'), lambda x: x <> '')"
 
 
 def tok(table: str = "documents", id_col: str = "doc_id", text: str = "text", name: str = "tok") -> str:

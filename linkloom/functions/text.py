@@ -9,7 +9,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-NOT_WORD = "[^a-zà-ÿ]+"
+#: Words are runs of letters and digits of any script.
+NOT_WORD = "[^\\pL\\pN]+"
 ANCHOR = '<a href="([^"]*)">([^<]*)</a>'
 ENTITIES = (("&amp;", "&"), ("&middot;", "·"), ("&copy;", "©"), ("&quot;", '"'))
 

@@ -10,13 +10,13 @@ from linkloom.functions import oracle as O
 from linkloom.functions import text as T
 from linkloom.operators import vote as V
 from linkloom.sources.graphs import graph, slug_edges, trade_edges
-from linkloom.sources.tables import kept, table
+from linkloom.sources.tables import stored, table
 
 PAGE = "1000000000::bigint"
 
 
 def scores(spark: SparkSession, sf: str, g: str, spec: V.VoteSpec = V.VoteSpec()) -> DataFrame:
-    return kept(spark, sf, f"vote_{g}_{spec}", lambda: V.score(*graph(spark, sf, g), spec))
+    return stored(spark, sf, f"vote_{g}_{spec}", lambda: V.score(*graph(spark, sf, g), spec))
 
 
 def _vote(name: str, g: str, spec: V.VoteSpec, sql: str) -> None:

@@ -89,6 +89,58 @@ def fit(df: DataFrame, col: str, buckets: int = 32, passes: int = 3) -> Histogra
     return h
 
 
+def fit_all(counts: DataFrame, buckets: int = 32, passes: int = 3) -> dict[str, Histogram]:
+    """Histograms of several columns from (col, v, w), w times the value v of col.  A pass is one job for all columns; a row a column and bucket reaches the driver.
+
+    The first pass needs no extremes: its edges are the powers of two, and it finds the extremes itself.
+    """
+    bits = F.length(F.bin(F.abs("v"))) * F.signum("v").cast("int")
+    agg = [F.sum("w").alias("n"), F.sum(F.col("v") * F.col("w")).alias("s"), F.min("v").alias("lo"), F.max("v").alias("hi")]
+    first: dict[str, list] = {}
+    for r in counts.groupBy("col", bits.alias("b")).agg(*agg).collect():
+        first.setdefault(r["col"], []).append((r["lo"], r["hi"], r["n"], r["s"]))
+    found = {}
+    for name, rows in first.items():
+        rows.sort()
+        found[name] = Histogram([r[0] for r in rows] + [rows[-1][1] + 1], [r[2] for r in rows], [int(r[3]) for r in rows])
+    for _ in range(passes - 1):
+        edges = {name: _moved(h, buckets) for name, h in found.items()}
+        at = None
+        for name, e in edges.items():
+            b = F.when(F.col("col") == name, bucket(F.col("v"), e[1:-1]))
+            at = b if at is None else F.coalesce(at, b)
+        got = {name: ([0] * (len(e) - 1), [0] * (len(e) - 1)) for name, e in edges.items()}
+        if got:
+            for r in counts.groupBy("col", at.alias("b")).agg(*agg[:2]).collect():
+                got[r["col"]][0][r["b"]], got[r["col"]][1][r["b"]] = r["n"], int(r["s"])
+        found = {name: Histogram(edges[name], *got[name]) for name in edges}
+    return found
+
+
+def value_at_rank(df: DataFrame, col: str, rank: int) -> int | None:
+    """The value that exactly ``rank`` values of a whole-number column (0 and more) are above, ties in between: the least of the ``rank + 1`` greatest.  None if there are fewer.
+
+    Digits of twelve bits are settled from the top, each by one aggregate of at most 4,096 groups.
+    """
+    most = df.agg(F.max(col)).first()[0]
+    if most is None:
+        return None
+    shift, head = max(0, (int(most).bit_length() - 1) // 12 * 12), 0
+    while True:
+        own = df.where(F.shiftright(F.col(col), shift + 12) == head) if shift + 12 < 63 else df
+        rows = sorted(own.groupBy(F.shiftright(F.col(col), shift).alias("d")).agg(F.count(F.lit(1)).alias("n")).collect(), reverse=True)
+        for r in rows:
+            if rank < r["n"]:
+                head = r["d"]
+                break
+            rank -= r["n"]
+        else:
+            return None
+        if shift == 0:
+            return int(head)
+        shift -= 12
+
+
 def power_law(h: Histogram) -> tuple[float, float]:
     """Exponent and intercept of ln(count at or above x) over ln x, least squares over edges."""
     pts, above = [], sum(h.counts)

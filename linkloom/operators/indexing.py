@@ -12,7 +12,7 @@ from linkloom.operators import histogram as H
 from linkloom.operators.graph import scores
 from linkloom.operators.parsing import LINKW, link_words
 from linkloom.sources.graphs import graph
-from linkloom.sources.tables import table
+from linkloom.sources.tables import stored, table
 
 
 def code_of():
@@ -20,19 +20,47 @@ def code_of():
 
 
 
+def _codes(spark: SparkSession, sf: str, g: str) -> DataFrame:
+    """(id, code, code16): whole millions of the score, and the code of two bytes that the histogram of all scores gives; both rise with the score."""
+
+    def make() -> DataFrame:
+        s = scores(spark, sf, g)
+        h = H.fit(s, "score", buckets=64)
+        return s.select("id", code_of().alias("code"), (H.code(F.col("score"), *H.quantiser(h)) if h else F.lit(0)).alias("code16"))
+
+    return stored(spark, sf, f"codes_{g}", make)
+
+
 def doc_codes(spark: SparkSession, sf: str) -> DataFrame:
-    """(id, code) of documents: whole millions of the score."""
-    return scores(spark, sf, "doc").select("id", code_of().alias("code"))
+    """(id, code) of documents."""
+    return _codes(spark, sf, "doc").select("id", "code")
 
 
 def page_codes(spark: SparkSession, sf: str) -> DataFrame:
-    return scores(spark, sf, "slug").select("id", code_of().alias("code"))
+    return _codes(spark, sf, "slug").select("id", "code")
+
+
+def hits_of(docs: DataFrame) -> DataFrame:
+    """(id, term, hits): the places of each word of a document, as (pos, sent); positions run through the text from 1, sentences are numbered."""
+    d = docs.select(F.col("doc_id").alias("id"), F.transform(F.split("text", "[.?!\\n]+"), lambda s: T.words(s)).alias("s"))
+    flat = F.flatten(F.transform("s", lambda w, i: F.transform(w, lambda t: F.struct(i.alias("sent"), t.alias("term")))))
+    t = d.select("id", F.posexplode(flat).alias("p", "t")).select("id", "t.term", F.struct((F.col("p") + 1).alias("pos"), "t.sent").alias("h"))
+    return t.groupBy("id", "term").agg(F.sort_array(F.collect_list("h")).alias("hits"))
+
+
+def posting_table(spark: SparkSession, sf: str) -> DataFrame:
+    """(term, id, n, first, code, code16, hits): the text index with all places, filled with score codes by one join on the document, each list by falling code."""
+
+    def make() -> DataFrame:
+        t = hits_of(table(spark, sf, "documents")).join(_codes(spark, sf, "doc"), "id")
+        return t.select("term", "id", F.size("hits").cast("long").alias("n"), F.col("hits")[0]["pos"].alias("first"), "code", "code16", "hits")
+
+    return stored(spark, sf, "posting", make, ["term", F.desc("code16"), "id"])
 
 
 def postings(spark: SparkSession, sf: str) -> DataFrame:
-    """(term, id, n, first, code): text index with the code of each document filled in by one join on the document."""
-    t = T.tokens(table(spark, sf, "documents")).groupBy("id", "term").agg(F.count(F.lit(1)).alias("n"), F.min("pos").alias("first"))
-    return t.join(doc_codes(spark, sf), "id").select("term", "id", "n", "first", "code")
+    """(term, id, n, first, code) of the stored text index."""
+    return posting_table(spark, sf).select("term", "id", "n", "first", "code")
 
 
 DC = f"{O.vote('doc')}, dc as (select id, score // 1000000 code from s_doc)"
@@ -113,18 +141,8 @@ def fill_links(spark: SparkSession, sf: str) -> DataFrame:
 
 @query("sort_indexes", f"with {POST} select term, id, code, row_number() over (partition by term order by code desc, id) r from post")
 def sort_indexes(spark: SparkSession, sf: str) -> DataFrame:
-    """Each list by code falling, then id.  (A stored index is laid out so; here the place is a column.)"""
+    """Each list by code falling, then id.  The stored index is laid out by word and falling code of two bytes; here the place is a column."""
     return postings(spark, sf).select("term", "id", "code", F.row_number().over(Window.partitionBy("term").orderBy(F.desc("code"), "id")).alias("r"))
 
 
-@query("merge_word_indexes", f"with {POST}, g as (select id, pos, term || ' ' || lead(term) over (partition by id order by pos) term from tok), gp as (select term from g where term is not null group by term having count(distinct id) >= 20) select 'word' kind, term, count(*) df, sum(code)::bigint weight from post group by term union all select 'phrase', term, count(*), sum(code)::bigint from (select distinct term, id from g join gp using (term)) join dc using (id) group by term")
-def merge_indexes(spark: SparkSession, sf: str) -> DataFrame:
-    """Lists of words and of two-word phrases (in 20 documents at least) in one index."""
-    w = table(spark, sf, "documents").select(F.col("doc_id").alias("id"), T.words(F.col("text")).alias("w"))
-    two = F.transform(F.sequence(F.lit(1), F.size("w") - 1), lambda i: F.array_join(F.slice("w", i, 2), " "))
-    g = w.where("size(w) > 1").select("id", F.explode(F.array_distinct(two)).alias("term")).join(doc_codes(spark, sf), "id")
-    p = g.groupBy(F.lit("phrase").alias("kind"), "term").agg(F.count(F.lit(1)).alias("df"), F.sum("code").alias("weight")).where("df >= 20")
-    return postings(spark, sf).groupBy(F.lit("word").alias("kind"), "term").agg(F.count(F.lit(1)).alias("df"), F.sum("code").alias("weight")).unionByName(p)
-
-
 __all__ = ["postings", "doc_codes", "page_codes", "POST", "DC", "PC", "LINKW"]

@@ -116,10 +116,11 @@ def term_ids(spark: SparkSession, sf: str) -> DataFrame:
     return t.groupBy((F.col("id") % 2040).alias("part")).agg(F.count(F.lit(1)).alias("terms"), (F.count(F.lit(1)) - F.countDistinct("id")).alias("collisions"))
 
 
-@query("inverted_unsorted", f"with {O.TOK} select term, id, count(*) n, min(pos) first, max(pos) last from tok group by term, id")
+@query("inverted_unsorted", f"with {O.TOK} select term, id, count(*) n, min(pos) first, max(pos) last, string_agg(pos::varchar, ',' order by pos) positions from tok group by term, id")
 def inverted(spark: SparkSession, sf: str) -> DataFrame:
-    t = T.tokens(table(spark, sf, "documents"))
-    return t.groupBy("term", "id").agg(F.count(F.lit(1)).alias("n"), F.min("pos").alias("first"), F.max("pos").alias("last"))
+    """Lists of words with the places in each document."""
+    t = T.tokens(table(spark, sf, "documents")).groupBy("term", "id").agg(F.sort_array(F.collect_list("pos")).alias("p"))
+    return t.select("term", "id", F.size("p").cast("long").alias("n"), F.get("p", F.lit(0)).alias("first"), F.element_at("p", -1).alias("last"), F.array_join(F.col("p").cast("array<string>"), ",").alias("positions"))
 
 
 def link_words(pages: DataFrame) -> DataFrame:

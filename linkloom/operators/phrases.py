@@ -12,16 +12,17 @@ from linkloom.functions import oracle as O
 from linkloom.functions import text as T
 from linkloom.operators.graph import scores
 from linkloom.operators.indexing import DC, code_of
-from linkloom.sources.tables import cut, kept, table
+from linkloom.sources.tables import cut, stored, table
 
 
 @dataclass(frozen=True)
 class PhraseSpec:
-    """top: share (1/top) of documents that phrases come from; support: documents a phrase needs; weight: least sum of their score codes; both: extend on either side."""
+    """top: share (1/top) of documents that phrases come from; support: documents a phrase needs, and at least one in ``per`` of those it may come from; weight: least sum of their score codes; both: extend on either side."""
 
     top: int = 5
     longest: int = 4
     support: int = 5
+    per: int = 200
     weight: int = 0
     both: bool = True
 
@@ -54,6 +55,7 @@ def extract(docs: DataFrame, scored: DataFrame | None, spec: PhraseSpec = Phrase
     """(phrase, n_words, support, weight).  scored None: all documents count alike."""
     best = top_docs(scored, spec.top) if scored is not None else docs.select(F.col("doc_id").alias("id"), F.lit(1).cast("long").alias("code"))
     words = cut(_words(docs).join(best, "id").select("id", "code", "w"))
+    support = max(spec.support, words.count() // spec.per)
     found, last = None, None
     for n in range(2, spec.longest + 1):
         cand = words.select("id", "code", F.explode(F.array_distinct(grams(F.col("w"), n))).alias("phrase"))
@@ -66,7 +68,7 @@ def extract(docs: DataFrame, scored: DataFrame | None, spec: PhraseSpec = Phrase
             else:
                 a = a.where("h is not null")
             cand = a.select("id", "code", "phrase")
-        last = cand.groupBy("phrase").agg(F.count(F.lit(1)).alias("support"), F.sum("code").alias("weight")).where(f"support >= {spec.support} and weight >= {spec.weight}")
+        last = cand.groupBy("phrase").agg(F.count(F.lit(1)).alias("support"), F.sum("code").alias("weight")).where(f"support >= {support} and weight >= {spec.weight}")
         last = cut(last.select("phrase", F.lit(n).alias("n_words"), "support", "weight"))
         found = last if found is None else found.unionByName(last)
     return found
@@ -82,13 +84,13 @@ def phrases_sql(spec: PhraseSpec = PhraseSpec(), scored: bool = True, tail: str
             h = " || ' ' || ".join(f"w{i}" for i in range(1, n))
             t = " || ' ' || ".join(f"w{i}" for i in range(2, n + 1))
             where += f" and ({h} in (select phrase from p{n - 1})" + (f" or {t} in (select phrase from p{n - 1})" if spec.both else "") + ")"
-        out.append(f"p{n} as (select phrase, {n} n_words, count(*) support, sum(code)::bigint weight from (select distinct id, code, {ws} phrase from seq where {where}) group by phrase having count(*) >= {spec.support} and sum(code) >= {spec.weight})")
+        out.append(f"p{n} as (select phrase, {n} n_words, count(*) support, sum(code)::bigint weight from (select distinct id, code, {ws} phrase from seq where {where}) group by phrase having count(*) >= greatest({spec.support}, (select count(*) // {spec.per} from td)) and sum(code) >= {spec.weight})")
     out.append("ph as (" + " union all ".join(f"select * from p{n}" for n in range(2, spec.longest + 1)) + ")")
     return f"with {', '.join(out)} {tail}"
 
 
 def dictionary(spark: SparkSession, sf: str, spec: PhraseSpec = PhraseSpec()) -> DataFrame:
-    return kept(spark, sf, f"phrases_{spec}", lambda: extract(table(spark, sf, "documents"), scores(spark, sf, "doc"), spec))
+    return stored(spark, sf, f"phrases_{spec}", lambda: extract(table(spark, sf, "documents"), scores(spark, sf, "doc"), spec))
 
 
 @query("phrase_extract", phrases_sql())
@@ -130,13 +132,26 @@ def occ_sql(tail: str) -> str:
 
 @query("phrase_apply", occ_sql("select id, count(*) hits, count(distinct phrase) phrases, sum(pos)::bigint checksum from occ group by id"))
 def q_apply(spark: SparkSession, sf: str) -> DataFrame:
-    o = apply(table(spark, sf, "documents"), dictionary(spark, sf))
-    return o.groupBy("id").agg(F.count(F.lit(1)).alias("hits"), F.countDistinct("phrase").alias("phrases"), F.sum("pos").alias("checksum"))
+    o = posting_phrase(spark, sf).select("id", "n", F.aggregate("positions", F.lit(0).cast("long"), lambda a, x: a + x).alias("sum"))
+    return o.groupBy("id").agg(F.sum("n").alias("hits"), F.count(F.lit(1)).alias("phrases"), F.sum("sum").alias("checksum"))
 
 
-@query("phrase_inverted", occ_sql("select phrase, id, count(*) n, min(pos) first from occ group by phrase, id"))
+def posting_phrase(spark: SparkSession, sf: str) -> DataFrame:
+    """(term, id, n, first, code, code16, positions) of the dictionary's phrases, stored like the lists of words."""
+
+    def make() -> DataFrame:
+        from linkloom.operators.indexing import _codes
+
+        p = apply(table(spark, sf, "documents"), dictionary(spark, sf)).groupBy(F.col("phrase").alias("term"), "id").agg(F.sort_array(F.collect_list("pos")).alias("positions"))
+        p = p.join(_codes(spark, sf, "doc"), "id")
+        return p.select("term", "id", F.size("positions").cast("long").alias("n"), F.col("positions")[0].alias("first"), "code", "code16", "positions")
+
+    return stored(spark, sf, "posting_phrase", make, ["term", F.desc("code16"), "id"])
+
+
+@query("phrase_inverted", occ_sql("select phrase, id, count(*) n, min(pos) first, string_agg(pos::varchar, ',' order by pos) positions from occ group by phrase, id"))
 def q_inverted(spark: SparkSession, sf: str) -> DataFrame:
-    return apply(table(spark, sf, "documents"), dictionary(spark, sf)).groupBy("phrase", "id").agg(F.count(F.lit(1)).alias("n"), F.min("pos").alias("first"))
+    return posting_phrase(spark, sf).select(F.col("term").alias("phrase"), "id", "n", "first", F.array_join(F.col("positions").cast("array<string>"), ",").alias("positions"))
 
 
 STOPS = ("the", "of", "and", "in", "to", "a", "der", "die", "das", "und", "de", "la", "el", "le", "les", "et", "que", "y", "en", "con")
@@ -178,8 +193,9 @@ for _n, _s in ((2, 20), (3, 10), (4, 8)):
 @query("phrase_speedup", occ_sql(", pd as (select phrase, count(distinct id) phrase_rows from occ group by phrase order by phrase_rows desc, phrase limit 50), wd as (select term, count(distinct id) df from tok group by term) select phrase, any_value(phrase_rows) phrase_rows, sum(df)::bigint word_rows from (select phrase, phrase_rows, unnest(string_split(phrase, ' ')) term from pd) join wd using (term) group by phrase").replace("occ as (select id, pos, phrase from (", "occ as (select id, pos, phrase from (").replace(")) , pd", ")), pd"))
 def q_speedup(spark: SparkSession, sf: str) -> DataFrame:
     """Postings read for the 50 commonest phrases: by the phrase's own list, and by merging its words' lists."""
-    docs = table(spark, sf, "documents")
-    pd_ = apply(docs, dictionary(spark, sf)).groupBy("phrase").agg(F.countDistinct("id").alias("phrase_rows")).orderBy(F.desc("phrase_rows"), "phrase").limit(50)
-    df = _words(docs).select(F.explode(F.array_distinct("w")).alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("df"))
+    from linkloom.operators.indexing import postings
+
+    pd_ = posting_phrase(spark, sf).groupBy(F.col("term").alias("phrase")).agg(F.count(F.lit(1)).alias("phrase_rows")).orderBy(F.desc("phrase_rows"), "phrase").limit(50)
+    df = postings(spark, sf).groupBy("term").agg(F.count(F.lit(1)).alias("df"))
     w = pd_.select("phrase", "phrase_rows", F.explode(F.split("phrase", " ")).alias("term")).join(df, "term")
     return w.groupBy("phrase").agg(F.first("phrase_rows").alias("phrase_rows"), F.sum("df").alias("word_rows"))

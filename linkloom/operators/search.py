@@ -13,26 +13,21 @@ from linkloom.functions import text as T
 from linkloom.operators import querylang as Q
 from linkloom.operators.directory import FACET, facet_members
 from linkloom.operators.graph import CODED, coded_edges, scores
-from linkloom.operators.indexing import DC, POST, doc_codes, postings
+from linkloom.operators.indexing import DC, POST, doc_codes, posting_table, postings
 from linkloom.operators.keywords import EVID, _evidence_parts, evidence, keyword_table, kw_sql
 from linkloom.operators.parsing import LINKW, link_words, prominence
 from linkloom.operators.phrases import apply, dictionary, occ_sql
 from linkloom.operators.similar import COMBINE, _LINKED, _text_sql, q_linked, similar_textual
 from linkloom.sources.graphs import graph
-from linkloom.sources.tables import cut, kept, table
+from linkloom.sources.tables import cut, table
 
 A, B, C = "licensed", "under", "version"
 
 
 def hits(spark: SparkSession, sf: str) -> DataFrame:
-    """(id, pos, sent, term, e): positions run through the document, sentences are numbered."""
-
-    def make() -> DataFrame:
-        d = table(spark, sf, "documents").select(F.col("doc_id").alias("id"), F.transform(F.split("text", "[.?!\\n]+"), lambda s: T.words(s)).alias("s"))
-        flat = F.flatten(F.transform("s", lambda w, i: F.transform(w, lambda t: F.struct(i.alias("sent"), t.alias("term")))))
-        return d.select("id", F.posexplode(flat).alias("p", "t")).select("id", (F.col("p") + 1).alias("pos"), "t.sent", "t.term", F.lit(1).cast("long").alias("e"))
-
-    return kept(spark, sf, "hits", make)
+    """(id, pos, sent, term, e) from the stored lists: a filter on the word reads only the row groups that hold it."""
+    h = posting_table(spark, sf).select("id", "term", F.explode("hits").alias("h"))
+    return h.select("id", "h.pos", "h.sent", "term", F.lit(1).cast("long").alias("e"))
 
 
 #: The twin: global positions with sentence numbers.

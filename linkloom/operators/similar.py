@@ -14,18 +14,19 @@ from linkloom.operators.graph import scores
 from linkloom.operators.indexing import PC, page_codes
 from linkloom.operators.keywords import keyword_table, kw_sql
 from linkloom.sources.graphs import graph, trade_edges
-from linkloom.sources.tables import cut, kept, table
+from linkloom.sources.tables import cut, stored, table
 
 
 @dataclass(frozen=True)
 class SimilarSpec:
-    """per_term: pages of a keyword that are looked at; gap: places apart in a link list; linkers: pages linking to a target that are looked at; least: least evidence; keep: stored for a page."""
+    """per_term: partners that a keyword offers; gap: places apart in a link list; linkers: partners that a common target offers; least: least evidence; keep: stored for a page; look: partners of a page whose evidence is added up in full."""
 
     per_term: int = 20
     gap: int = 2
     linkers: int = 30
     least: int = 1
     keep: int = 10
+    look: int = 40
 
 
 SPEC = SimilarSpec()
@@ -62,23 +63,47 @@ _LINKED = f"{PC}, ll as (select src page, ord, {O.h32("href || '|' || (src % 31)
 
 @query("similar_linked", f"with {_LINKED}, {COMBINE} select src, dst, sim, r from res")
 def q_linked(spark: SparkSession, sf: str) -> DataFrame:
-    return kept(spark, sf, "similar_linked", lambda: combine(linked(link_lists(spark, sf), page_codes(spark, sf))))
+    return stored(spark, sf, "similar_linked", lambda: combine(linked(link_lists(spark, sf), page_codes(spark, sf))))
+
+
+def by_features(rows: DataFrame, rank: Window, per: int, spec: SimilarSpec = SPEC) -> DataFrame:
+    """(src, dst, sim, r) of pages by shared features; rows has (f, id, w), a pair's evidence of a feature is the lesser of its two weights.
+
+    Every page is a query with all its features.  A feature offers its ``per`` pages of highest evidence as partners, which for the pair's lesser weight are
+    the best that it has; sums over what is offered choose ``look`` partners of a page, and only these are added up over all common features.
+    Work is pages times features times ``per``, whatever a feature's number of pages.
+    """
+    top = rows.withColumn("k", F.row_number().over(rank)).where(F.col("k") <= per)
+    b = top.select("f", F.col("id").alias("dst"), F.col("w").alias("y"))
+    a = rows.select("f", F.col("id").alias("src"), F.col("w").alias("x"))
+    part = a.join(b, "f").where("src <> dst").groupBy("src", "dst").agg(F.sum(F.least("x", "y")).alias("p"))
+    first = part.withColumn("k", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("p"), "dst"))).where(F.col("k") <= spec.look).select("src", "dst")
+    own = rows.select(F.col("id").alias("dst"), F.struct("f", "w").alias("fw")).groupBy("dst").agg(F.map_from_entries(F.collect_list("fw")).alias("m"))
+    both = first.join(own, "dst").join(own.select(F.col("dst").alias("src"), F.col("m").alias("n")), "src")
+    shared = F.aggregate(F.map_entries("n"), F.lit(0).cast("long"), lambda s, e: s + F.coalesce(F.least(e["value"], F.element_at("m", e["key"])), F.lit(0)) * F.element_at("m", e["key"]).isNotNull().cast("long"))
+    return combine(both.select("src", "dst", shared.alias("e")).where(F.col("e") >= spec.least), spec.keep)
+
+
+def _features_sql(rows: str, rank: str, per: int, look: int = SPEC.look) -> str:
+    """CTEs up to res; rows: a query of (f, id, w)."""
+    return f"""ft as ({rows}), top as (select * from ft qualify row_number() over (partition by f order by {rank}) <= {per}),
+part as (select a.id src, b.id dst, sum(least(a.w, b.w)) p from ft a join top b using (f) where a.id <> b.id group by a.id, b.id),
+pick as (select src, dst from part qualify row_number() over (partition by src order by p desc, dst) <= {look}),
+ev as (select src, dst, least(a.w, b.w) e from pick join ft a on a.id = src join ft b on b.id = dst and b.f = a.f), {COMBINE}"""
 
 
 def textual(kw: DataFrame, spec: SimilarSpec = SPEC) -> DataFrame:
-    """(src, dst, e): pages that share a high-scored keyword.  At most per_term pages of a keyword are looked at, so work is linear in pages."""
-    top = kw.withColumn("k", F.row_number().over(Window.partitionBy("term").orderBy(F.desc("kscore"), "id"))).where(F.col("k") <= spec.per_term)
-    a, b = top.select("term", F.col("id").alias("src"), F.col("kscore").alias("x")), top.select("term", F.col("id").alias("dst"), F.col("kscore").alias("y"))
-    e = a.join(b, "term").where("src <> dst").select("src", "dst", F.least("x", "y").alias("e"))
-    return e.where(F.col("e") >= spec.least)
+    """Pages by shared keywords; the evidence of one is the lesser of the two keyword scores."""
+    rows = kw.select(F.col("term").alias("f"), "id", F.col("kscore").alias("w"))
+    return by_features(rows, Window.partitionBy("f").orderBy(F.desc("w"), "id"), spec.per_term, spec)
 
 
-def _text_sql(tail: str, cap: int = 20, cat: str = "id") -> str:
-    return kw_sql(f", top as (select id, term, kscore from kw qualify row_number() over (partition by term order by kscore desc, id) <= {cap}), ev as (select a.id src, b.id dst, least(a.kscore, b.kscore) e from top a join top b using (term) where a.id <> b.id and least(a.kscore, b.kscore) >= 1), {COMBINE} {tail}")
+def _text_sql(tail: str, cap: int = SPEC.per_term) -> str:
+    return kw_sql(f", {_features_sql('select term f, id, kscore w from kw', 'w desc, id', cap)} {tail}")
 
 
 def similar_textual(spark: SparkSession, sf: str) -> DataFrame:
-    return kept(spark, sf, "similar_textual", lambda: combine(textual(keyword_table(spark, sf))))
+    return stored(spark, sf, "similar_textual", lambda: textual(keyword_table(spark, sf)))
 
 
 @query("similar_textual", _text_sql("select src, dst, sim, r from res"))
@@ -86,30 +111,60 @@ def q_textual(spark: SparkSession, sf: str) -> DataFrame:
     return similar_textual(spark, sf)
 
 
-for _cap in (5, 10, 1_000_000):
-    query(f"similar_textual_cap_{_cap if _cap < 10**6 else 'none'}", _text_sql("select src, count(*) n, sum(sim)::bigint total from res group by src", _cap))(
-        lambda spark, sf, c=_cap: combine(textual(keyword_table(spark, sf), SimilarSpec(per_term=c))).groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.sum("sim").alias("total"))
+for _cap in (5, 10):
+    query(f"similar_textual_cap_{_cap}", _text_sql("select src, count(*) n, sum(sim)::bigint total from res group by src", _cap))(
+        lambda spark, sf, c=_cap: textual(keyword_table(spark, sf), SimilarSpec(per_term=c)).groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.sum("sim").alias("total"))
     )
 
 
-def colink(edges: DataFrame, spec: SimilarSpec = SPEC) -> DataFrame:
-    """(src, dst, e): pages that link to the same targets; of a target at most ``linkers`` are looked at (smallest ids)."""
-    top = edges.withColumn("k", F.row_number().over(Window.partitionBy("dst").orderBy("src"))).where(F.col("k") <= spec.linkers)
-    a, b = top.select(F.col("dst").alias("t"), "src"), top.select(F.col("dst").alias("t"), F.col("src").alias("dst"))
-    return a.join(b, "t").where("src <> dst").select("src", "dst", F.lit(1).cast("long").alias("e"))
+def textual_all(kw: DataFrame, keep: int = 10) -> DataFrame:
+    """The result without any bound on partners: quadratic in the pages of a keyword, to hold the other against."""
+    a, b = kw.select("term", F.col("id").alias("src"), F.col("kscore").alias("x")), kw.select("term", F.col("id").alias("dst"), F.col("kscore").alias("y"))
+    return combine(a.join(b, "term").where("src <> dst").select("src", "dst", F.least("x", "y").alias("e")), keep)
+
+
+_ALL = "ev as (select a.id src, b.id dst, least(a.kscore, b.kscore) e from kw a join kw b using (term) where a.id <> b.id)"
+
+
+@query("similar_textual_cap_none", kw_sql(f", {_ALL}, {COMBINE} select src, count(*) n, sum(sim)::bigint total from res group by src"))
+def q_textual_all(spark: SparkSession, sf: str) -> DataFrame:
+    return textual_all(keyword_table(spark, sf)).groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.sum("sim").alias("total"))
+
 
+@query("similar_textual_recall", kw_sql(f", {_features_sql('select term f, id, kscore w from kw', 'w desc, id', SPEC.per_term)}, eva as (select a.id src, b.id dst, least(a.kscore, b.kscore) e from kw a join kw b using (term) where a.id <> b.id), full_ as (select src, dst, sum(e)::bigint sim, row_number() over (partition by src order by sum(e) desc, dst) r from eva group by src, dst qualify r <= 10), lst as (select src, min(sim) least from res group by src having count(*) = 10), pages as (select count(distinct src) n from full_) select count(*) wanted, count(*) filter (where (src, dst) in (select src, dst from res)) found, count(*) filter (where (src, dst) in (select src, dst from res) or sim <= least) as_good, (select n from pages) pages, (select count(distinct src) from res) listed from full_ left join lst using (src)"))
+def textual_recall(spark: SparkSession, sf: str) -> DataFrame:
+    """Of the ten best partners without any bound, how many are listed, and how many are listed or no better than the least listed (ties); pages that have a list in either."""
+    full, got = textual_all(keyword_table(spark, sf)), similar_textual(spark, sf)
+    least = got.groupBy("src").agg(F.min("sim").alias("least"), F.count(F.lit(1)).alias("n")).where("n = 10").select("src", "least")
+    j = full.join(got.select("src", "dst", F.lit(1).alias("hit")), ["src", "dst"], "left").join(least, "src", "left")
+    out = j.agg(F.count(F.lit(1)).alias("wanted"), F.count("hit").alias("found"), F.count_if(F.col("hit").isNotNull() | (F.col("sim") <= F.col("least"))).alias("as_good"), F.countDistinct("src").alias("pages"))
+    return out.crossJoin(got.agg(F.countDistinct("src").alias("listed")))
 
-_CO = "top as (select src, dst from {e} qualify row_number() over (partition by dst order by src) <= 30), ev as (select a.src, b.src dst, 1 e from top a join top b on a.dst = b.dst and a.src <> b.src)"
 
+def colink(edges: DataFrame, rank: DataFrame, spec: SimilarSpec = SPEC) -> DataFrame:
+    """Pages that link to the same targets, by the number of these.  rank (id, code): a target offers its linkers of highest code."""
+    rows = edges.join(rank, F.col("src") == F.col("id")).select(F.col("dst").alias("f"), "id", F.lit(1).cast("long").alias("w"), "code")
+    return by_features(rows, Window.partitionBy("f").orderBy(F.desc("code"), "id"), spec.linkers, spec)
 
-@query("similar_colink", f"with {O.SLUG}, {_CO.format(e='e_slug')}, {COMBINE} select src, dst, sim, r from res")
+
+def fewest_links(edges: DataFrame) -> DataFrame:
+    """(id, code): a page that links to fewer targets tells more about each."""
+    return edges.groupBy(F.col("src").alias("id")).agg((-F.count(F.lit(1))).alias("code"))
+
+
+def _co(e: str, rank: str) -> str:
+    return _features_sql(f"select dst f, src id, 1::bigint w, code from {e} join {rank} rk on rk.id = src", "code desc, id", SPEC.linkers)
+
+
+@query("similar_colink", f"with {PC}, {_co('e_slug', 'pc')} select src, dst, sim, r from res")
 def q_colink(spark: SparkSession, sf: str) -> DataFrame:
-    return combine(colink(graph(spark, sf, "slug")[1]))
+    return colink(graph(spark, sf, "slug")[1], page_codes(spark, sf))
 
 
-@query("similar_colink_trade", f"with {O.TRADE}, {_CO.format(e='e_trade')}, {COMBINE} select src, dst, sim, r from res")
+@query("similar_colink_trade", f"with {O.TRADE}, few as (select src id, -count(*) code from e_trade group by src), {_co('e_trade', 'few')} select src, dst, sim, r from res")
 def q_colink_trade(spark: SparkSession, sf: str) -> DataFrame:
-    return combine(colink(trade_edges(spark, sf)))
+    e = stored(spark, sf, "e_trade", lambda: trade_edges(spark, sf))
+    return colink(e, fewest_links(e))
 
 
 def _sites(pairs: DataFrame, site: DataFrame) -> DataFrame:
@@ -130,11 +185,21 @@ def sites_linked(spark: SparkSession, sf: str) -> DataFrame:
     return combine(_sites(q_linked(spark, sf), graph(spark, sf, "slug")[0]))
 
 
-@query("similar_for_set", _text_sql(", s as (select dst, sum(sim)::bigint sim from res where src < 10 and dst >= 10 group by dst) select dst, sim from s order by sim desc, dst limit 20"))
+@query("similar_sites_colink", f"with {PC}, {_co('e_slug', 'pc')} {_SITE.format(n='n_slug')}")
+def sites_colink(spark: SparkSession, sf: str) -> DataFrame:
+    return combine(_sites(q_colink(spark, sf), graph(spark, sf, "slug")[0]))
+
+
+def similar_to_set(similar: DataFrame, ids: DataFrame, k: int = 20) -> DataFrame:
+    """The k pages outside a set (id) that are most similar to its pages together."""
+    own = similar.join(ids.select(F.col("id").alias("src")), "src", "left_semi").join(ids.select(F.col("id").alias("dst")), "dst", "left_anti")
+    return own.groupBy("dst").agg(F.sum("sim").alias("sim")).orderBy(F.desc("sim"), "dst").limit(k)
+
+
+@query("similar_for_set", _text_sql(", st as (select id from s_doc order by score desc, id limit 10), s as (select dst, sum(sim)::bigint sim from res where src in (from st) and dst not in (from st) group by dst) select dst, sim from s order by sim desc, dst limit 20"))
 def for_set(spark: SparkSession, sf: str) -> DataFrame:
-    """Pages similar to a set of pages."""
-    s = similar_textual(spark, sf).where("src < 10 and dst >= 10").groupBy("dst").agg(F.sum("sim").alias("sim"))
-    return s.orderBy(F.desc("sim"), "dst").limit(20)
+    """Pages similar to the ten best-scored ones."""
+    return similar_to_set(similar_textual(spark, sf), scores(spark, sf, "doc").orderBy(F.desc("score"), "id").limit(10).select("id"))
 
 
 # -- baselines and measures -------------------------------------------------------------------------------------------------------------
@@ -175,21 +240,21 @@ def knn(spark: SparkSession, sf: str) -> DataFrame:
     return s.withColumn("r", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("sim"), "dst"))).where("r <= 5")
 
 
-@query("similar_recall", kw_sql(", cp as (select min(doc_id) over (partition by md5(text)) src, doc_id dst from documents), pr as (select src, dst from cp where src <> dst), top as (select id, term, kscore from kw qualify row_number() over (partition by term order by kscore desc, id) <= 20), ev as (select a.id src, b.id dst, least(a.kscore, b.kscore) e from top a join top b using (term) where a.id <> b.id), " + COMBINE + ", ok as (select src, dst from pr where src in (select id from kw) and dst in (select id from kw)) select count(*) copies, count(*) filter (where (src, dst) in (select src, dst from res)) listed from ok"))
+@query("similar_recall", _text_sql(", cp as (select min(doc_id) over (partition by md5(text)) src, doc_id dst from documents), pr as (select src, dst from cp where src <> dst), ok as (select src, dst from pr where src in (select id from kw) and dst in (select id from kw)) select (select count(*) from pr) pairs, count(*) copies, count(*) filter (where (src, dst) in (select src, dst from res)) listed from ok"))
 def recall(spark: SparkSession, sf: str) -> DataFrame:
-    """Of exact copies that have keywords, how many stand in the list of the first."""
+    """Exact copies of a document, those of them that have keywords, and how many of these stand in the list of the first."""
     d = table(spark, sf, "documents").select(F.col("doc_id").alias("dst"), F.md5("text").alias("h")).withColumn("src", F.min("dst").over(Window.partitionBy("h"))).where("src <> dst").select("src", "dst")
     have = keyword_table(spark, sf).select("id").distinct()
     ok = d.join(have.withColumnRenamed("id", "src"), "src", "left_semi").join(have.withColumnRenamed("id", "dst"), "dst", "left_semi")
     hit = similar_textual(spark, sf).select("src", "dst", F.lit(1).alias("hit"))
-    return ok.join(hit, ["src", "dst"], "left").agg(F.count(F.lit(1)).alias("copies"), F.count("hit").alias("listed"))
+    return d.agg(F.count(F.lit(1)).alias("pairs")).crossJoin(ok.join(hit, ["src", "dst"], "left").agg(F.count(F.lit(1)).alias("copies"), F.count("hit").alias("listed")))
 
 
-@query("similar_evidence_linear", kw_sql(", t as (select term, count(*) n from kw group by term) select (select count(*) from documents) docs, sum(least(n, 20) * (least(n, 20) - 1))::bigint capped, sum(n * (n - 1))::bigint uncapped from t"))
+@query("similar_evidence_linear", kw_sql(", t as (select term, count(*) n from kw group by term) select (select count(*) from documents) docs, sum(n * least(n, 20))::bigint looked_at, sum(n * (n - 1))::bigint uncapped from t"))
 def evidence_linear(spark: SparkSession, sf: str) -> DataFrame:
-    """Evidence rows looked at with and without the cap, beside the number of documents."""
+    """Evidence rows looked at, and without the bound on what a keyword offers, beside the number of documents."""
     t = keyword_table(spark, sf).groupBy("term").agg(F.count(F.lit(1)).alias("n"))
-    a = t.agg(F.sum(F.expr("least(n, 20) * (least(n, 20) - 1)")).alias("capped"), F.sum(F.expr("n * (n - 1)")).alias("uncapped"))
+    a = t.agg(F.sum(F.expr("n * least(n, 20)")).alias("looked_at"), F.sum(F.expr("n * (n - 1)")).alias("uncapped"))
     return table(spark, sf, "documents").agg(F.count(F.lit(1)).alias("docs")).crossJoin(a)
 
 
@@ -204,9 +269,9 @@ def min_label(pairs: DataFrame, limit: int = 60) -> DataFrame:
         lab = cut(step.join(jump, F.col("c") == F.col("j"), "left").select("id", F.coalesce(F.least("c", "jc"), "c").alias("c")))
         now = lab.agg(F.sum("c")).first()[0]
         if now == before:
-            break
+            return lab.select("id", F.col("c").alias("cluster"))
         before = now
-    return lab.select("id", F.col("c").alias("cluster"))
+    raise RuntimeError(f"clusters are not settled after {limit} rounds")
 
 
 @query("similar_clusters")

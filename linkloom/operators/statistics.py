@@ -10,24 +10,27 @@ from linkloom.functions import oracle as O
 from linkloom.functions import text as T
 from linkloom.operators import histogram as H
 from linkloom.operators.graph import scores
+from linkloom.operators.indexing import POST, postings
 from linkloom.sources.graphs import graph
-from linkloom.sources.tables import table
+from linkloom.sources.tables import stored, table
 
 
 def cents(col: str):
     return F.round(F.col(col) * 100).cast("long")
 
 
+#: The skewed whole-number columns that histograms are tried on, each as (v).
+COLUMNS = {
+    "totalprice": lambda spark, sf: table(spark, sf, "orders").select(cents("o_totalprice").alias("v")),
+    "event_value": lambda spark, sf: table(spark, sf, "events").select(cents("value").alias("v")).where("v is not null"),
+    "score": lambda spark, sf: scores(spark, sf, "part").select(F.expr("score div 1000000").alias("v")),
+    "word_df": lambda spark, sf: postings(spark, sf).groupBy("term").agg(F.count(F.lit(1)).alias("v")).select("v"),
+    "indegree": lambda spark, sf: graph(spark, sf, "part")[1].groupBy("dst").agg(F.count(F.lit(1)).alias("v")).select("v"),
+}
+
+
 def columns(spark: SparkSession, sf: str) -> dict[str, DataFrame]:
-    """The skewed whole-number columns that histograms are tried on, each as (v)."""
-    terms = T.tokens(table(spark, sf, "documents")).select("id", "term").distinct().groupBy("term").agg(F.count(F.lit(1)).alias("v"))
-    return {
-        "totalprice": table(spark, sf, "orders").select(cents("o_totalprice").alias("v")),
-        "event_value": table(spark, sf, "events").select(cents("value").alias("v")).where("v is not null"),
-        "score": scores(spark, sf, "part").select(F.expr("score div 1000000").alias("v")),
-        "word_df": terms.select("v"),
-        "indegree": graph(spark, sf, "part")[1].groupBy("dst").agg(F.count(F.lit(1)).alias("v")).select("v"),
-    }
+    return {name: make(spark, sf) for name, make in COLUMNS.items()}
 
 
 _CENTS = "select 'totalprice' col, round(o_totalprice * 100)::bigint v from orders union all select 'event_value', round(value * 100)::bigint from events where value is not null"
@@ -37,7 +40,7 @@ _CENTS = "select 'totalprice' col, round(o_totalprice * 100)::bigint v from orde
 def basic(spark: SparkSession, sf: str) -> DataFrame:
     out = None
     for name in ("totalprice", "event_value"):
-        one = columns(spark, sf)[name].agg(F.lit(name).alias("col"), F.count(F.lit(1)).alias("n"), F.min("v").alias("lo"), F.max("v").alias("hi"), F.sum("v").alias("total"))
+        one = COLUMNS[name](spark, sf).agg(F.lit(name).alias("col"), F.count(F.lit(1)).alias("n"), F.min("v").alias("lo"), F.max("v").alias("hi"), F.sum("v").alias("total"))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -47,18 +50,29 @@ def powers(spark: SparkSession, sf: str) -> DataFrame:
     """One pass with fixed geometric buckets: where the adaptive histogram starts from."""
     out = None
     for name in ("totalprice", "event_value"):
-        one = columns(spark, sf)[name].where("v > 0").groupBy(F.lit(name).alias("col"), F.length(F.bin("v")).alias("bits")).agg(F.count(F.lit(1)).alias("n"), F.sum("v").alias("total"))
+        one = COLUMNS[name](spark, sf).where("v > 0").groupBy(F.lit(name).alias("col"), F.length(F.bin("v")).alias("bits")).agg(F.count(F.lit(1)).alias("n"), F.sum("v").alias("total"))
         out = one if out is None else out.unionByName(one)
     return out
 
 
+def value_counts(spark: SparkSession, sf: str) -> DataFrame:
+    """(col, v, w): how often each value of each column occurs.  Skewed columns repeat values, so what the passes read is far shorter than the columns."""
+
+    def make() -> DataFrame:
+        out = None
+        for name, df in columns(spark, sf).items():
+            one = df.where("v is not null").groupBy(F.lit(name).alias("col"), "v").agg(F.count(F.lit(1)).alias("w"))
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    return stored(spark, sf, "value_counts", make)
+
+
 @query("histogram_adaptive")
 def adaptive(spark: SparkSession, sf: str) -> DataFrame:
+    """All columns together: one job a pass."""
     rows = []
-    for name, df in columns(spark, sf).items():
-        df = df.persist()  # read once a pass
-        h = H.fit(df, "v")
-        df.unpersist()
+    for name, h in H.fit_all(value_counts(spark, sf)).items():
         rows += [(name, lo, hi, n, s) for lo, hi, n, s in zip(h.edges, h.edges[1:], h.counts, h.sums)]
     return spark.createDataFrame(rows, "col string, lo long, hi long, n long, total long")
 
@@ -73,28 +87,31 @@ def errors(df: DataFrame, h: H.Histogram, probes: int = 24) -> float:
 
 @query("histogram_count_ge")
 def count_ge(spark: SparkSession, sf: str) -> DataFrame:
-    """Estimated against exact numbers at or above a value."""
-    rows = []
-    for name, df in columns(spark, sf).items():
-        df = df.persist()
-        h = H.fit(df, "v")
+    """Estimated against exact numbers at or above a value; the exact ones of all columns in one job."""
+    counts, rows = value_counts(spark, sf), []
+    for name, h in H.fit_all(counts).items():
         total = sum(h.counts)
         for share in (0.01, 0.1, 0.2, 0.5, 0.9):
             x = int(h.value_at(total * share))
-            rows.append((name, x, float(h.count_ge(x)), df.where(F.col("v") >= x).count(), total))
-        df.unpersist()
-    return spark.createDataFrame(rows, "col string, x long, estimate double, exact long, total long")
+            rows.append((name, x, float(h.count_ge(x)), total))
+    probes = F.broadcast(spark.createDataFrame(rows, "col string, x long, estimate double, total long").distinct())
+    exact = counts.join(probes, "col").groupBy("col", "x", "estimate", "total").agg(F.sum(F.when(F.col("v") >= F.col("x"), F.col("w")).otherwise(0)).alias("exact"))
+    return exact.select("col", "x", "estimate", "exact", "total")
 
 
 @query("histogram_passes")
 def passes(spark: SparkSession, sf: str) -> DataFrame:
-    """Error after one to five passes."""
-    rows = []
-    for name, df in columns(spark, sf).items():
-        df = df.persist()
-        rows += [(name, p, errors(df, H.fit(df, "v", passes=p))) for p in range(1, 6)]
-        df.unpersist()
-    return spark.createDataFrame(rows, "col string, passes int, error double")
+    """Largest and mean error over values at even ranks, as shares of all rows, after one to five passes."""
+    counts, probes = value_counts(spark, sf), []
+    for p in range(1, 6):
+        for name, h in H.fit_all(counts, passes=p).items():
+            total = sum(h.counts)
+            for x in sorted({int(h.value_at(total * (i + 0.5) / 24)) for i in range(24)}):
+                probes.append((name, p, x, float(h.count_ge(x)), total))
+    at = F.broadcast(spark.createDataFrame(probes, "col string, passes int, x long, estimate double, total long"))
+    one = counts.join(at, "col").groupBy("col", "passes", "x", "estimate", "total").agg(F.sum(F.when(F.col("v") >= F.col("x"), F.col("w")).otherwise(0)).alias("exact"))
+    off = F.abs(F.col("estimate") - F.col("exact")) / F.greatest("total", F.lit(1))
+    return one.groupBy("col", "passes").agg(F.max(off).alias("error"), F.avg(off).alias("mean_error"))
 
 
 @query("histogram_baselines")
@@ -132,12 +149,22 @@ def powerlaw(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame(rows, "col string, slope double, intercept double")
 
 
-@query("word_statistics", f"with {O.TOK}, s as (select term, count(distinct id) df, count(*) occ from tok group by term) select term, df, occ, df < 5 rare, df > 100 frequent from s")
+#: Words in fewer than one in RARE documents (3 at least) or in more than one in FREQUENT are too rare or too frequent to tell documents apart.
+RARE, FREQUENT = 2000, 10
+LO_SQL, HI_SQL = f"greatest(3, (select count(*) // {RARE} from documents))", f"(select count(*) // {FREQUENT} from documents)"
+
+
+def df_bounds(docs: DataFrame) -> tuple[int, int]:
+    n = docs.count()
+    return max(3, n // RARE), n // FREQUENT
+
+
+@query("word_statistics", f"with {POST}, s as (select term, count(*) df, sum(n)::bigint occ, sum(code)::bigint wdf from post group by term) select term, df, occ, wdf, df < {LO_SQL} rare, df > {HI_SQL} frequent from s")
 def word_statistics(spark: SparkSession, sf: str) -> DataFrame:
-    """df and occurrences of each word in one shuffle: counted by document before words are exchanged."""
-    t = T.tokens(table(spark, sf, "documents")).groupBy("term", "id").agg(F.count(F.lit(1)).alias("n"))
-    s = t.groupBy("term").agg(F.count(F.lit(1)).alias("df"), F.sum("n").alias("occ"))
-    return s.select("term", "df", "occ", (F.col("df") < 5).alias("rare"), (F.col("df") > 100).alias("frequent"))
+    """Documents, occurrences and weighted documents (score codes added up) of each word, from the stored lists; rare and frequent by the collection's size."""
+    s = postings(spark, sf).groupBy("term").agg(F.count(F.lit(1)).alias("df"), F.sum("n").alias("occ"), F.sum("code").alias("wdf"))
+    lo, hi = df_bounds(table(spark, sf, "documents"))
+    return s.select("term", "df", "occ", "wdf", (F.col("df") < lo).alias("rare"), (F.col("df") > hi).alias("frequent"))
 
 
 @query("dataset_report", f"with {O.LINKS}, {O.TOK}, t as (select regexp_extract(url, '^(https?://[^/?#]+)', 1) || href target from links) "

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linkloom.functions import text as T
-from linkloom.sources.tables import kept, table
+from linkloom.sources.tables import stored, table
 
 
 def _targets(found: DataFrame, of: DataFrame, name) -> DataFrame:
@@ -40,12 +40,19 @@ def hub_edges(spark: SparkSession, sf: str) -> DataFrame:
     return _targets(T.links(pages), pages, F.col("href"))
 
 
-def doc_edges(spark: SparkSession, sf: str) -> DataFrame:
+def doc_links(spark: SparkSession, sf: str) -> DataFrame:
+    """(src, dst, term): the links of documents with the word that each is made of, which stands for the link's text."""
     docs = table(spark, sf, "documents")
     first = F.transform(F.split("text", "[.?!\\n]+"), lambda s: F.element_at(F.slice(F.concat(T.words(s), F.array(F.lit(""))), 1, 1), 1))
     lead = F.array_distinct(F.slice(F.filter(first, lambda x: x != ""), 1, 6))
-    found = docs.select(F.col("doc_id").alias("src"), F.explode(lead).alias("w"))
-    return _targets(found, docs, F.concat("w", F.lit("|"), (F.col("src") % 31).cast("string")))
+    found = docs.select(F.col("doc_id").alias("src"), F.explode(lead).alias("term"))
+    n = docs.agg(F.count(F.lit(1)).alias("n"))  # one row
+    at = (T.hash32(F.concat("term", F.lit("|"), (F.col("src") % 31).cast("string"))) % F.col("n")).alias("dst")
+    return found.crossJoin(F.broadcast(n)).select("src", at, "term").where("src <> dst")
+
+
+def doc_edges(spark: SparkSession, sf: str) -> DataFrame:
+    return doc_links(spark, sf).select("src", "dst").distinct()
 
 
 def part_edges(spark: SparkSession, sf: str) -> DataFrame:
@@ -65,4 +72,4 @@ EDGES = {"slug": slug_edges, "hub": hub_edges, "part": part_edges, "doc": doc_ed
 
 
 def graph(spark: SparkSession, sf: str, name: str) -> tuple[DataFrame, DataFrame]:
-    return NODES[name](spark, sf), kept(spark, sf, f"e_{name}", lambda: EDGES[name](spark, sf))
+    return NODES[name](spark, sf), stored(spark, sf, f"e_{name}", lambda: EDGES[name](spark, sf))
