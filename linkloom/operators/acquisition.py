@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import bz2
+import itertools
 from collections.abc import Iterator
 
 import pandas as pd
@@ -150,25 +151,28 @@ def compress_pages(spark: SparkSession, sf: str) -> DataFrame:
 # -- crawl orders -----------------------------------------------------------------------------------------------------------------------
 
 
-def bfs(edges: DataFrame, seeds: DataFrame, depth: int) -> DataFrame:
-    """(id, depth) of all nodes reached in at most so many steps, by levels; only new nodes are expanded."""
+def bfs(edges: DataFrame, seeds: DataFrame, depth: int | None = None) -> DataFrame:
+    """(id, depth) of all nodes reached, in at most ``depth`` steps if given, by levels; only new nodes are expanded."""
     seen = front = cut(seeds.select("id").distinct().withColumn("depth", F.lit(0)))
-    for k in range(1, depth + 1):
+    for k in itertools.count(1) if depth is None else range(1, depth + 1):
         new = edges.join(front, F.col("src") == F.col("id")).select(F.col("dst").alias("id")).distinct().join(seen, "id", "left_anti")
         front = cut(new.withColumn("depth", F.lit(k)))
         if front.isEmpty():
             break
         seen = seen.unionByName(front)
+        if k % 8 == 0:
+            seen = cut(seen)
     return seen
 
 
-BFS = "bfs(id, depth) as (select id, 0 from n_slug where id % 10 = 0 union select dst, depth + 1 from bfs join e_slug on src = id where depth < 6)"
+BFS = "bfs(id, depth) as (select id, 0 from n_slug where id % 10 = 0 union select dst, depth + 1 from bfs join e_slug on src = id where depth < 60)"
 
 
 @query("crawl_bfs", f"with recursive {O.SLUG}, {BFS} select id, min(depth) depth from bfs group by id")
 def crawl_bfs(spark: SparkSession, sf: str) -> DataFrame:
     nodes, edges = graph(spark, sf, "slug")
-    return bfs(edges, nodes.where("id % 10 = 0"), 6)
+    """From every tenth page, until nothing new is found."""
+    return bfs(edges, nodes.where("id % 10 = 0"))
 
 
 def quality_focused(nodes: DataFrame, edges: DataFrame, seeds: DataFrame, budget: int, refill: float | int = 1 / 3, spec: V.VoteSpec = V.VoteSpec(rounds=4)) -> DataFrame:
@@ -236,21 +240,28 @@ def trap_exposure(spark: SparkSession, sf: str) -> DataFrame:
     return curve(b, ["depth", "id"], F.col("site").rlike(TRAPS).cast("long")).select("step", F.col("got").alias("traps"))
 
 
-@query("rebuild_all", f"with {O.LINKS}, {O.tok('documents')} select 'urls' kind, count(*) n from pages union all select 'hosts', count(distinct {O.HOST}) from pages union all select 'links', count(*) from links union all select 'fetch_errors', count(*) from events where event_type = 'error' union all select 'words', count(distinct term) from tok")
+_SUM = "sum(('0x' || substr(md5({0}), 1, 8))::bigint)::bigint"
+_DERIVED = {
+    "urls": ("select url x from pages", lambda p, d: p.select(F.col("url").alias("x"))),
+    "hosts": (f"select distinct {O.HOST} x from pages", lambda p, d: p.select(T.host(F.col("url")).alias("x")).distinct()),
+    "links": ("select src || '|' || ord || '|' || href || '|' || anchor x from links", lambda p, d: T.links(p).select(F.concat_ws("|", "src", "ord", "href", "anchor").alias("x"))),
+    "visible": (f"select page_id || '|' || {O.visible()} x from pages", lambda p, d: p.select(F.concat_ws("|", "page_id", T.visible(F.col("html"))).alias("x"))),
+    "sites": (f"select page_id || '|' || {O.CHOST} x from pages", lambda p, d: p.select(F.concat_ws("|", "page_id", T.canonical_host(T.host(F.col("url")))).alias("x"))),
+    "postings": ("select term || '|' || id || '|' || string_agg(pos::varchar, ',' order by pos) x from tok group by term, id", lambda p, d: T.tokens(d).groupBy("term", "id").agg(F.sort_array(F.collect_list("pos")).alias("p")).select(F.concat_ws("|", "term", "id", F.array_join(F.col("p").cast("array<string>"), ",")).alias("x"))),
+    "link_words": (f"select term || '|' || src || '|' || href x from (select src, href, unnest({O.WORDS.format('anchor')}) term from links)", lambda p, d: T.links(p).select("src", "href", F.explode(T.words(F.col("anchor"))).alias("term")).select(F.concat_ws("|", "term", "src", "href").alias("x"))),
+}
+
+
+@query("rebuild_all", f"with {O.LINKS}, {O.tok('documents')} " + " union all ".join(f"select '{k}' kind, count(*) n, {_SUM.format('x')} checksum from ({q})" for k, (q, _) in _DERIVED.items()) + f" union all select 'fetch_errors', count(*), {_SUM.format('event_id::varchar')} from events where event_type = 'error'")
 def rebuild_all(spark: SparkSession, sf: str) -> DataFrame:
-    """Everything derived comes again from the essential tables (raw pages, raw texts, fetch errors), nothing is fetched."""
+    """Every derived table comes again from the essential ones (raw pages, raw texts, fetch errors) and nothing is fetched: rows and checksums, which are to equal those of the first build."""
     path = new_folder(spark, "essential")
     table(spark, sf, "pages").write.parquet(f"{path}/raw_page")
     table(spark, sf, "documents").select("doc_id", "text").write.parquet(f"{path}/raw_text")
     table(spark, sf, "events").where("event_type = 'error'").write.parquet(f"{path}/log_fetch_error")
     pages, texts, errors = (spark.read.parquet(f"{path}/{t}") for t in ("raw_page", "raw_text", "log_fetch_error"))
-    n = F.count(F.lit(1)).alias("n")
-    words = texts.select(F.explode(T.words(F.col("text"))).alias("term"))
-    parts = [
-        pages.agg(F.lit("urls").alias("kind"), n), pages.agg(F.lit("hosts").alias("kind"), F.countDistinct(T.host(F.col("url"))).alias("n")),
-        T.links(pages).agg(F.lit("links").alias("kind"), n), errors.agg(F.lit("fetch_errors").alias("kind"), n), words.agg(F.lit("words").alias("kind"), F.countDistinct("term").alias("n")),
-    ]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
+    out = None
+    for kind, rows in [*((k, make(pages, texts)) for k, (_, make) in _DERIVED.items()), ("fetch_errors", errors.select(F.col("event_id").cast("string").alias("x")))]:
+        one = rows.agg(F.lit(kind).alias("kind"), F.count(F.lit(1)).alias("n"), F.sum(T.hash32(F.col("x"))).alias("checksum"))
+        out = one if out is None else out.unionByName(one)
     return out

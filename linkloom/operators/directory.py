@@ -24,16 +24,16 @@ def geo_edges(spark: SparkSession, sf: str) -> DataFrame:
 GEO = "ge as (select 'World' parent, r_name child from region union all select r_name, 'n:' || n_name from nation join region on n_regionkey = r_regionkey)"
 
 
-def subtree(edges: DataFrame, root: str, limit: int = 20) -> DataFrame:
-    """(node, depth, path) of a root and all below it, by levels."""
+def subtree(edges: DataFrame, root: str, limit: int = 1000) -> DataFrame:
+    """(node, depth, path) of a root and all below it, by levels.  More than ``limit`` levels are an error: the edges make a cycle."""
     spark = edges.sparkSession
     out = front = spark.createDataFrame([(root, 0, root)], "node string, depth int, path string")
     for k in range(1, limit + 1):
-        front = cut(edges.join(F.broadcast(front), F.col("parent") == F.col("node")).select(F.col("child").alias("node"), F.lit(k).alias("depth"), F.concat("path", F.lit(" > "), "child").alias("path")))
+        front = cut(edges.join(front, F.col("parent") == F.col("node")).select(F.col("child").alias("node"), F.lit(k).alias("depth"), F.concat("path", F.lit(" > "), "child").alias("path")))
         if front.isEmpty():
-            break
+            return out
         out = out.unionByName(front)
-    return out
+    raise ValueError(f"more than {limit} levels below {root}")
 
 
 _SUB = "t(node, depth, path) as (select 'World', 0, 'World' union all select child, depth + 1, path || ' > ' || child from t join ge on parent = node)"
@@ -120,25 +120,31 @@ def mentions_sub(spark: SparkSession, sf: str) -> DataFrame:
     return g.select("child", F.size("p").cast("long").alias("n"), F.array_join("p", ",").alias("parents"))
 
 
-def mark_inclusion(edges: DataFrame, limit: int = 1000) -> DataFrame:
+def mark_inclusion(edges: DataFrame, limit: int = 100_000) -> DataFrame:
     """(parent, child, share, is_inclusion, round): which edges can stand for set inclusion, so that marked edges make no cycle.
 
-    A category all of whose edges from above are decided has its edges downward marked.  When only cyclic cores are left, the weakest edge
-    (least share, then names) into each core category that has the fewest open edges from above is rejected, and marking goes on.  All that is
-    taken in a round is decided together; an edge is marked only when its parent is free, so marked edges follow the order in which categories become free.
+    A category all of whose edges from above are decided has its edges downward marked.  When only cyclic cores are left, a category that comes before
+    all its open neighbours (by fewest open edges from above, the weakest of these, its name) loses that weakest edge, and marking goes on: many categories
+    in one round, but no two neighbours.  An edge is marked only when its parent is free, so marked edges follow the order in which categories become free.
+    Every round decides an edge at least; more than ``limit`` rounds are an error, never an unfinished result.
     """
     open_, done, k = cut(edges.select("parent", "child", "share")), None, 0
-    while not open_.isEmpty() and k < limit:
+    while not open_.isEmpty():
         k += 1
+        if k > limit:
+            raise RuntimeError(f"edges are open after {limit} rounds")
         held = open_.select(F.col("child").alias("parent")).distinct()
         free = open_.join(held, "parent", "left_anti")
         if not free.isEmpty():
             now = free.withColumn("is_inclusion", F.lit(True))
         else:
-            w = Window.partitionBy("child")
-            x = open_.withColumns({"ins": F.count(F.lit(1)).over(w)})
-            least = x.agg(F.min("ins").alias("least"))
-            now = x.crossJoin(F.broadcast(least)).where("ins = least").orderBy("share", "child", "parent").limit(1).select("parent", "child", "share", F.lit(False).alias("is_inclusion"))
+            own = open_.groupBy("child").agg(F.count(F.lit(1)).alias("ins"), F.min(F.struct("share", "parent")).alias("weak"))
+            key = own.select(F.col("child").alias("node"), F.struct("ins", F.col("weak.share").alias("share"), F.col("child").alias("name")).alias("key"), F.col("weak.parent").alias("weakest"))
+            both = open_.select(F.col("parent").alias("x"), F.col("child").alias("y"))
+            near = both.unionByName(both.select(F.col("y").alias("x"), F.col("x").alias("y")))
+            least = near.join(key.select(F.col("node").alias("y"), "key"), "y").groupBy(F.col("x").alias("node")).agg(F.min("key").alias("near"))
+            cutoff = key.join(least, "node", "left").where("near is null or key < near").select(F.col("weakest").alias("parent"), F.col("node").alias("child"))
+            now = open_.join(cutoff, ["parent", "child"], "left_semi").withColumn("is_inclusion", F.lit(False))
         now = cut(now.withColumn("round", F.lit(k)))
         done = now if done is None else done.unionByName(now)
         open_ = cut(open_.join(now, ["parent", "child"], "left_anti"))
@@ -148,23 +154,29 @@ def mark_inclusion(edges: DataFrame, limit: int = 1000) -> DataFrame:
 
 
 def mark_on_driver(edges: DataFrame) -> DataFrame:
-    """The same result for a category graph of a checked size: the graph is the directory's, not the corpus's, and each round is tiny."""
-    rows = {(r.parent, r.child): r.share for r in edges.select("parent", "child", "share").collect()}
-    open_, out, k = dict(rows), [], 0
+    """The same rounds for a category graph of a checked size: the graph is the directory's, not the corpus's, and each round is tiny."""
+    open_ = {(r.parent, r.child): r.share for r in edges.select("parent", "child", "share").collect()}
+    out, k = [], 0
     while open_:
         k += 1
-        ins: dict[str, int] = {}
-        for _, c in open_:
-            ins[c] = ins.get(c, 0) + 1
-        now = [(e, True) for e in open_ if e[0] not in ins]
+        into: dict[str, list] = {}
+        for (p, c), share in open_.items():
+            into.setdefault(c, []).append((share, p))
+        now = [(e, True) for e in open_ if e[0] not in into]
         if not now:
-            least = min(ins.values())
-            now = [(min((e for e in open_ if ins[e[1]] == least), key=lambda e: (open_[e], e[1], e[0])), False)]
+            key = {c: (len(x), min(x)[0], c) for c, x in into.items()}
+            near: dict[str, tuple] = {}
+            for p, c in open_:
+                for x, y in ((p, c), (c, p)):
+                    if y in key and (x not in near or key[y] < near[x]):
+                        near[x] = key[y]
+            now = [((min(into[c])[1], c), False) for c in key if key[c] < near[c]]
         for e, ok in now:
             out.append((*e, open_.pop(e), ok, k))
     return edges.sparkSession.createDataFrame(out, "parent string, child string, share long, is_inclusion boolean, round int")
 
 
+#: Category graphs of up to so many edges are marked on the driver; beyond, by joins, with the same result.
 MARK_ON_DRIVER = 200_000
 
 
@@ -198,7 +210,7 @@ def by_size(spark: SparkSession, sf: str) -> DataFrame:
     return e.select("parent", "child", (F.col("np") > F.col("nc")).alias("is_inclusion"))
 
 
-def closure(edges: DataFrame, limit: int = 60) -> DataFrame:
+def closure(edges: DataFrame, limit: int = 10_000) -> DataFrame:
     """(top, node): everything reachable over edges (parent, child), itself included."""
     nodes = edges.select(F.col("parent").alias("top")).union(edges.select("child")).distinct()
     out = front = cut(nodes.select("top", F.col("top").alias("node")))
@@ -206,9 +218,9 @@ def closure(edges: DataFrame, limit: int = 60) -> DataFrame:
         step = front.join(edges, F.col("node") == F.col("parent")).select("top", F.col("child").alias("node")).distinct()
         front = cut(step.join(out, ["top", "node"], "left_anti"))
         if front.isEmpty():
-            break
+            return out
         out = cut(out.unionByName(front))
-    return out
+    raise RuntimeError(f"more than {limit} levels")
 
 
 @query("directory_closure", f"with recursive {FACET}, ie as (select parent, child from fe join fn p on p.cat = parent join fn c on c.cat = child where p.n > c.n), t(top, node) as (select cat, cat from fn union select top, child from t join ie on parent = node) select top cat, count(distinct id) members, count(distinct node) categories from t join fm on cat = node group by top")

@@ -82,7 +82,7 @@ def all_evidence(spark: SparkSession, sf: str) -> DataFrame:
         both = own.unionByName(link_evidence(spark, sf).select("term", "id", F.lit(0).cast("long").alias("n"), "k")).groupBy("term", "id").agg(F.sum("n").alias("n"), F.sum("k").alias("k"))
         return both.join(doc_codes(spark, sf), "id").select("term", "id", "n", "code", "k")
 
-    return stored(spark, sf, "evidence", make)
+    return stored(spark, sf, "evidence", make, ["term", F.desc("code"), "id"])
 
 
 def all_scored(spark: SparkSession, sf: str) -> DataFrame:
@@ -120,6 +120,11 @@ we as (select term, id, sum(n)::bigint n, sum(k)::bigint k from (select term, id
 wpost as (select term, id, n, k, code from we join dc using (id))"""
 
 
+def evidence_sql() -> str:
+    """CTEs up to wpost, the text and link evidence."""
+    return occ_sql(WPOST)
+
+
 def kw_sql(tail: str, spec: KeywordSpec = KeywordSpec()) -> str:
     return occ_sql(f"{WPOST}, {cand_sql(spec)}, {choose_sql(spec)} {tail}")
 

@@ -75,8 +75,8 @@ def theta(s, d):
 
 
 for _k, _h in (("left", "left"), ("right", "right"), ("full", "full")):
-    op(f"join_{_k}", f"select d.doc_id a, l.doc_id b from (select doc_id from documents where doc_id % 3 = 0) d {_h} join (select doc_id from labels where doc_id % 2 = 0) l on d.doc_id = l.doc_id")(
-        lambda s, d, h=_h: (lambda x, y: x.join(y, F.col("a") == F.col("b"), h))(t(s, d, "documents").where("doc_id % 3 = 0").select(F.col("doc_id").alias("a")), t(s, d, "labels").where("doc_id % 2 = 0").select(F.col("doc_id").alias("b")))
+    op(f"join_{_k}", f"select d.doc_id a, l.doc_id b from documents d {_h} join labels l on d.doc_id = l.doc_id")(
+        lambda s, d, h=_h: (lambda x, y: x.join(y, F.col("a") == F.col("b"), h))(t(s, d, "documents").select(F.col("doc_id").alias("a")), t(s, d, "labels").select(F.col("doc_id").alias("b")))
     )
 op("join_semi", "select doc_id from documents where doc_id in (select doc_id from labels)")(lambda s, d: t(s, d, "documents").join(t(s, d, "labels"), "doc_id", "left_semi").select("doc_id"))
 op("join_anti", "select doc_id from documents where doc_id not in (select doc_id from labels)")(lambda s, d: t(s, d, "documents").join(t(s, d, "labels"), "doc_id", "left_anti").select("doc_id"))
@@ -109,11 +109,11 @@ def asof(s, d):
     return j.select("event_id", F.col("last.o").alias("last"))
 
 
-@op("join_self_colink", f"with {O.TRADE} select a.src a, b.src b, count(*) n from e_trade a join e_trade b on a.dst = b.dst and a.src < b.src where a.src < 40 and b.src < 40 group by a.src, b.src")
+@op("join_self_colink", f"with {O.TRADE} select a.src a, b.src b, count(*) n from e_trade a join e_trade b on a.dst = b.dst and a.src < b.src group by a.src, b.src")
 def self_join(s, d):
     from linkloom.sources.graphs import trade_edges
 
-    e = trade_edges(s, d).where("src < 40")
+    e = trade_edges(s, d)
     a, b = e.select(F.col("src").alias("a"), "dst"), e.select(F.col("src").alias("b"), "dst")
     return a.join(b, "dst").where("a < b").groupBy("a", "b").agg(one().alias("n"))
 

@@ -10,14 +10,12 @@ from pyspark.sql import functions as F
 from linkloom.catalog import query
 from linkloom.functions import oracle as O
 from linkloom.functions import text as T
+from linkloom.operators import leaves as L
 from linkloom.operators import querylang as Q
-from linkloom.operators.directory import FACET, facet_members
-from linkloom.operators.graph import CODED, coded_edges, scores
-from linkloom.operators.indexing import DC, POST, doc_codes, posting_table, postings
-from linkloom.operators.keywords import EVID, _evidence_parts, evidence, keyword_table, kw_sql
-from linkloom.operators.parsing import LINKW, link_words, prominence
-from linkloom.operators.phrases import apply, dictionary, occ_sql
-from linkloom.operators.similar import COMBINE, _LINKED, _text_sql, q_linked, similar_textual
+from linkloom.operators.indexing import POST, doc_codes, posting_table, postings
+from linkloom.operators.keywords import all_evidence, evidence_sql, keyword_table, kw_sql
+from linkloom.operators.phrases import posting_phrase
+from linkloom.operators.similar import _LINKED, COMBINE, _text_sql, q_linked, similar_textual
 from linkloom.sources.graphs import graph
 from linkloom.sources.tables import cut, table
 
@@ -35,32 +33,9 @@ HITS = f"""hits as (select id, row_number() over (partition by id order by sent,
 BASE = f"{O.STOK}, {HITS}, a as (select * from hits where term = '{A}'), b as (select * from hits where term = '{B}'), c as (select * from hits where term = '{C}'), site as (select doc_id id, source site from documents)"
 
 
-def leaf(spark: SparkSession, sf: str, kind: str, arg: str) -> DataFrame:
-    """Hits of a word, a phrase or a word beginning; the other kinds of leaves have no positions and stand below."""
-    h = hits(spark, sf)
-    if kind == "word":
-        return h.where(F.col("term") == arg).drop("term")
-    if kind == "prefix":
-        return h.where(F.col("term").startswith(arg)).drop("term")
-    if kind == "phrase":
-        ws = arg.split()
-        out = h.where(F.col("term") == ws[0]).drop("term")
-        for i, w in enumerate(ws[1:], 1):
-            out = out.join(h.where(F.col("term") == w).select("id", (F.col("pos") - i).alias("pos")), ["id", "pos"], "left_semi")
-        return out
-    if kind == "site":
-        d = table(spark, sf, "documents").where(F.col("source") == arg)
-        return d.select(F.col("doc_id").alias("id"), F.lit(0).alias("pos"), F.lit(0).alias("sent"), F.lit(0).cast("long").alias("e"))
-    raise ValueError(f"no positional leaf {kind}")
-
-
-def sites(spark: SparkSession, sf: str) -> DataFrame:
-    return table(spark, sf, "documents").select(F.col("doc_id").alias("id"), F.col("source").alias("site"))
-
-
-def run(spark: SparkSession, sf: str, text: str) -> DataFrame:
-    """(id, evidence) of a query text."""
-    h = Q.plan(Q.parse(text), partial(leaf, spark, sf), sites(spark, sf))
+def run(spark: SparkSession, sf: str, text: str, of: str = "documents") -> DataFrame:
+    """(id, evidence) of a query text over a collection."""
+    h = Q.plan(Q.parse(text), partial(L.leaf, spark, sf, of), L.sites(spark, sf, of))
     return h.groupBy("id").agg(F.sum("e").alias("evidence"))
 
 
@@ -88,65 +63,63 @@ for _n, (_q, _s) in CONN.items():
 NESTED = f'(({A} NEAR/6 {C}) OR "released under") ANDNOT ({B} ADJ cc) BOOST site:src3'
 
 
-@query("query_nested", f"with {BASE}, n1 as (select id, 2 e from a join c using (id) where abs(c.pos - a.pos) between 1 and 6), r as (select x.id, 1 e from hits x join hits y on x.id = y.id and y.pos = x.pos + 1 where x.term = 'released' and y.term = 'under'), no as (select x.id from hits x join hits y on x.id = y.id and y.pos = x.pos + 1 where x.term = '{B}' and y.term = 'cc') select id, sum(e)::bigint evidence from (select * from n1 union all select * from r) where id not in (select id from no) group by id")
+@query("query_nested", f"with {BASE}, n1 as (select id, 2 e from a join c using (id) where abs(c.pos - a.pos) between 1 and 6), r as (select x.id, 1 e from hits x join hits y on x.id = y.id and y.pos = x.pos + 1 where x.term = 'released' and y.term = 'under'), no as (select x.id from hits x join hits y on x.id = y.id and y.pos = x.pos + 1 where x.term = '{B}' and y.term = 'cc'), kept as (select * from (select * from n1 union all select * from r) where id not in (select id from no)) select id, sum(e)::bigint evidence from (select * from kept union all select doc_id, 1 from documents where source = 'src3' and doc_id in (select id from kept)) group by id")
 def nested(spark: SparkSession, sf: str) -> DataFrame:
     return run(spark, sf, NESTED)
 
 
-# -- leaves -----------------------------------------------------------------------------------------------------------------------------
-
-SITE0 = "(select min(%s) from pages)" % O.CHOST
-
-
-def _simple(name: str, sql: str, make) -> None:
-    query(f"leaf_{name}", sql)(make)
-
-
-_pages = lambda spark, sf: table(spark, sf, "pages").select(F.col("page_id").alias("id"), "url", T.host(F.col("url")).alias("host"))
-_simple("word_anywhere", f"with {EVID} select target, coalesce(t, 0) + coalesce(k, 0) score from tx full join lk using (target, term) where term = 'the'", lambda s, d: evidence(*_evidence_parts(s, d)).where("term = 'the'").select("target", "score"))
-_simple("word_text", f"with {POST} select id, n, code from post where term = '{A}'", lambda s, d: postings(s, d).where(F.col("term") == A).select("id", "n", "code"))
-_simple("word_link", f"with {LINKW} select target, count(*) n from lw where term = 'the' group by target", lambda s, d: link_words(table(s, d, "pages")).where("term = 'the'").groupBy("target").agg(F.count(F.lit(1)).alias("n")))
-_TOP_PHRASE = "(select phrase from ph order by support desc, phrase limit 1)"
-_simple("phrase", occ_sql(f"select id, count(*) n from occ where phrase = {_TOP_PHRASE} group by id"), lambda s, d: apply(table(s, d, "documents"), dictionary(s, d).orderBy(F.desc("support"), "phrase").limit(1)).groupBy("id").agg(F.count(F.lit(1)).alias("n")))
-_TITLE = O.WORDS.format("regexp_extract(html, '<title>([^<]*)', 1)")
-_simple("prominent", f"select page_id, true hit from pages where list_contains({_TITLE}, 'the')", lambda s, d: table(s, d, "pages").where(F.array_contains(T.words(F.regexp_extract("html", "<title>([^<]*)", 1)), "the")).select("page_id", F.lit(True).alias("hit")))
-_simple("prefix", f"with {O.TOK} select term, count(distinct id) df from tok where starts_with(term, 'licen') group by term", lambda s, d: hits(s, d).where("startswith(term, 'licen')").groupBy("term").agg(F.countDistinct("id").alias("df")))
-_simple("exact_url", "select page_id id, url from pages where url = (select min(url) from pages)", lambda s, d: (lambda p: p.join(F.broadcast(p.agg(F.min("url").alias("url"))), "url").select("id", "url"))(_pages(s, d)))
-_simple("url_part", "select page_id id, url from pages where contains(url, '/en/')", lambda s, d: _pages(s, d).where("contains(url, '/en/')").select("id", "url"))
-_simple("host", f"select page_id id from pages where {O.HOST} = (select min({O.HOST}) from pages)", lambda s, d: (lambda p: p.join(F.broadcast(p.agg(F.min("host").alias("host"))), "host").select("id"))(_pages(s, d)))
-_simple("site", f"select page_id id from pages where {O.CHOST} = {SITE0}", lambda s, d: (lambda p: p.join(F.broadcast(p.agg(F.min("site").alias("site"))), "site").select("id"))(_pages(s, d).withColumn("site", T.canonical_host(F.col("host")))))
-_simple("domain_suffix", f"select page_id id from pages where {O.HOST} like '%.org'", lambda s, d: _pages(s, d).where("host like '%.org'").select("id"))
-_HUB = "hub as (select dst from e_slug group by dst order by count(*) desc, dst limit 1)"
-
-
-def _hub(s: SparkSession, d: str) -> DataFrame:
-    return F.broadcast(graph(s, d, "slug")[1].groupBy("dst").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "dst").limit(1).select(F.col("dst").alias("hub")))
-
-
-_simple("linking_to", f"with {CODED}, {_HUB} select src, code_s from ce join hub using (dst)", lambda s, d: coded_edges(s, d).join(_hub(s, d), F.col("dst") == F.col("hub")).select("src", "code_s"))
-_simple("linked_from", f"with {CODED}, {_HUB} select ce.dst, code_d from ce join hub on ce.src = hub.dst", lambda s, d: coded_edges(s, d).join(_hub(s, d), F.col("src") == F.col("hub")).select("dst", "code_d"))
-_simple("foreign_to_site", f"with {CODED}, top as (select site from n_slug group by site order by count(*) desc, site limit 1) select distinct src, code_s from ce join top on site_d = site where site_s <> site_d", lambda s, d: coded_edges(s, d).join(F.broadcast(graph(s, d, "slug")[0].groupBy("site").count().orderBy(F.desc("count"), "site").limit(1)), F.col("site_d") == F.col("site")).where("site_s <> site_d").select("src", "code_s").distinct())
-_simple("similar_to", _text_sql("select dst, sim from res where src = (select min(src) from res)"), lambda s, d: (lambda t: t.join(F.broadcast(t.agg(F.min("src").alias("src"))), "src").select("dst", "sim"))(similar_textual(s, d)))
-_simple("having_keyword", kw_sql(", w as (select term from kw group by term order by count(*) desc, term limit 1) select id, kscore from kw join w using (term)"), lambda s, d: (lambda k: k.join(F.broadcast(k.groupBy("term").count().orderBy(F.desc("count"), "term").limit(1)), "term").select("id", "kscore"))(keyword_table(s, d)))
-_simple("listed_in", f"with {FACET} select id from fm where cat = (select min(cat) from fm)", lambda s, d: (lambda m: m.join(F.broadcast(m.agg(F.min("cat").alias("cat"))), "cat").select("id"))(facet_members(s, d)))
-_simple("score_at_least", f"with {DC} select id, code from dc where code >= 60", lambda s, d: doc_codes(s, d).where("code >= 60"))
-
-
-def suggest(words: DataFrame, wrong: str, most: int = 2) -> DataFrame:
-    """(term, n, d): known words within ``most`` edits, nearest first, then most frequent.  Length cuts candidates before distances are taken."""
-    c = words.where(F.length("term").between(len(wrong) - most, len(wrong) + most)).withColumn("d", F.levenshtein("term", F.lit(wrong)))
-    return c.where(F.col("d") <= most).orderBy("d", F.desc("n"), "term")
-
+# -- basic query types, alone and combined; arguments are read from the text of the query ----------------------------------------------------
+
+_one = lambda df: df.first()[0]
+_hosts = lambda s, d: table(s, d, "pages").select(T.host(F.col("url")).alias("h"))
+_hub = lambda s, d: _one(graph(s, d, "slug")[1].groupBy("dst").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "dst").select("dst"))
+_HUB = "(select dst from e_slug group by dst order by count(*) desc, dst limit 1)"
+_TOPSITE = "(select site from n_slug group by site order by count(*) desc, site limit 1)"
+_FUZZY = "(select term from (select term, count(*) n from ptok group by term) where levenshtein(term, 'tthe') <= 2 order by levenshtein(term, 'tthe'), n desc, term limit 1)"
+#: Name: text of the query (or a function that makes it), the CTEs besides those of pages, and the rows (id, e) it stands for.
+LEAVES = {
+    "word_anywhere": ("any:the", "", "select id, 1 e from (select id, term from ptok union all select * from plink union all select * from ptitle) where term = 'the'"),
+    "word_text": ("the", "", "select id, 1 e from ptok where term = 'the'"),
+    "word_link": ("anchor:the", "", "select id, 1 e from plink where term = 'the'"),
+    "phrase": ('"of the"', "", "select a.id, 1 e from ptok a join ptok b on a.id = b.id and b.pos = a.pos + 1 where a.term = 'of' and b.term = 'the'"),
+    "prominent": ("title:the", "", "select id, 1 e from ptitle where term = 'the'"),
+    "prefix": ("prefix:tion", "", "select id, 1 e from ptok where starts_with(term, 'tion')"),
+    "corrected_word": ("fuzzy:tthe", "", f"select id, 1 e from ptok where term = {_FUZZY}"),
+    "exact_url": (lambda s, d: f'url:"{_one(table(s, d, "pages").agg(F.min("url")))}"', "", "select page_id id, 1 e from pages where url = (select min(url) from pages)"),
+    "url_part": ("urlpart:/en/", "", "select page_id id, 1 e from pages where contains(url, '/en/')"),
+    "host": (lambda s, d: f'host:"{_one(_hosts(s, d).agg(F.min("h")))}"', "", f"select page_id id, 1 e from pages where {O.HOST} = (select min({O.HOST}) from pages)"),
+    "site": (lambda s, d: f'site:"{_one(_hosts(s, d).agg(F.min(T.canonical_host(F.col("h")))))}"', "", f"select page_id id, 1 e from pages where {O.CHOST} = (select min({O.CHOST}) from pages)"),
+    "domain_suffix": ("domain:org", "", f"select page_id id, 1 e from pages where {O.HOST} like '%.org'"),
+    "linking_to": (lambda s, d: f"linksto:{_hub(s, d)}", "", f"select src id, 1 e from e_slug where dst = {_HUB}"),
+    "linked_from": (lambda s, d: f"linkedfrom:{_hub(s, d)}", "", f"select dst id, 1 e from e_slug where src = {_HUB}"),
+    "foreign_to_site": (lambda s, d: f'foreign:"{_one(graph(s, d, "slug")[0].groupBy("site").count().orderBy(F.desc("count"), "site").select("site"))}"', "", f"select distinct src id, 1 e from e_slug join n_slug a on a.id = src join n_slug b on b.id = dst where b.site = {_TOPSITE} and a.site <> b.site"),
+    "similar_to": (lambda s, d: f"similar:{_one(L.similar_linked(s, d).agg(F.min('src')))}", L.LINKED, "select dst id, 1 e from res where src = (select min(src) from res)"),
+    "having_keyword": (lambda s, d: f'keyword:"{_one(L.page_keywords(s, d).groupBy("term").count().orderBy(F.desc("count"), "term").select("term"))}"', L.PAGE_KW, "select id, 1 e from kw where term = (select term from kw group by term order by count(*) desc, term limit 1)"),
+    "listed_in": ("category:en", "", "select page_id id, 1 e from pages where regexp_extract(url, '^https?://[^/?#]+/([^/?#]+)/', 1) = 'en'"),
+    "score_at_least": ("score:60", "", "select id, 1 e from pc where code >= 60"),
+}
+_IN_X, _IN_L = "where id in (select id from x)", "where id in (select id from lf)"
+COMBINED = {
+    "AND": f"select * from x {_IN_L} union all select * from lf {_IN_X}", "OR": "select * from x union all select * from lf", "ANDNOT": "select * from x where id not in (select id from lf)",
+    "XOR": "select * from x where id not in (select id from lf) union all select * from lf where id not in (select id from x)", "BOOST": f"select * from x union all select * from lf {_IN_X}",
+    "DEMOTE": f"select * from x union all select id, -e from lf {_IN_X}",
+}
+
+
+def _text_of(text, spark: SparkSession, sf: str) -> str:
+    return text if isinstance(text, str) else text(spark, sf)
+
+
+for _i, (_n, (_t, _c, _s)) in enumerate(LEAVES.items()):
+    _ctes = f"with {L.PAGES}{', ' if _c else ''}{_c}, lf as ({_s})"
+    query(f"leaf_{_n}", f"{_ctes} select id, sum(e)::bigint evidence from lf group by id")(lambda spark, sf, t=_t: run(spark, sf, _text_of(t, spark, sf), "pages"))
+    _op = list(COMBINED)[_i % len(COMBINED)]
+    query(f"combine_{_n}", f"{_ctes}, x as (select id, 1 e from ptok where term = 'and') select id, sum(e)::bigint evidence from ({COMBINED[_op]}) group by id")(
+        lambda spark, sf, t=_t, op=_op: run(spark, sf, f"and {op} {_text_of(t, spark, sf)}", "pages")
+    )
 
 _SPELL = f"with {O.TOK}, w as (select term, count(*) n from tok group by term) select term, n, levenshtein(term, 'lisenced') d from w where levenshtein(term, 'lisenced') <= 2"
-
-
-def _words(s: SparkSession, d: str) -> DataFrame:
-    return hits(s, d).groupBy("term").agg(F.count(F.lit(1)).alias("n"))
-
-
-query("query_spelling", _SPELL)(lambda s, d: suggest(_words(s, d), "lisenced"))
-_simple("corrected_word", f"with {O.TOK}, w as (select term, count(*) n from tok group by term), best as (select term from w where levenshtein(term, 'lisenced') <= 2 order by levenshtein(term, 'lisenced'), n desc, term limit 1) select distinct id from tok join best using (term)", lambda s, d: hits(s, d).join(F.broadcast(suggest(_words(s, d), "lisenced").limit(1).select("term")), "term").select("id").distinct())
+query("query_spelling", _SPELL)(lambda s, d: L.suggest(L.known_words(s, d, "documents"), "lisenced"))
 
 
 # -- ranking ----------------------------------------------------------------------------------------------------------------------------
@@ -154,16 +127,24 @@ _simple("corrected_word", f"with {O.TOK}, w as (select term, count(*) n from tok
 RANK = "n * 4 + code"
 
 
-@query("query_one_word", f"with {POST} select id, {RANK} rank from post where term = '{A}' order by rank desc, id limit 10")
-def one_word(spark: SparkSession, sf: str, k: int = 10) -> DataFrame:
-    return postings(spark, sf).where(F.col("term") == A).select("id", F.expr(RANK).alias("rank")).orderBy(F.desc("rank"), "id").limit(k)
+EVIDENCE_RANK = "n * 4 + k + code"
+_ONE = evidence_sql()
+
+
+@query("query_one_word", f"{_ONE} select id, {EVIDENCE_RANK} rank from wpost where term = '{A}' order by rank desc, id limit 10")
+def one_word(spark: SparkSession, sf: str, word: str = A, k: int = 10) -> DataFrame:
+    """The k best documents for a word, by its occurrences in the text, the codes of documents whose links say it, and the document's own code."""
+    return all_evidence(spark, sf).where(F.col("term") == word).select("id", F.expr(EVIDENCE_RANK).alias("rank")).orderBy(F.desc("rank"), "id").limit(k)
 
 
 @query("query_multi_word", f"with {POST} select id, x.n * 4 + y.n * 4 + x.code rank from post x join post y using (id) where x.term = '{A}' and y.term = '{C}' order by rank desc, id limit 10")
-def multi_word(spark: SparkSession, sf: str) -> DataFrame:
+def multi_word(spark: SparkSession, sf: str, words: tuple[str, ...] = (A, C), k: int = 10) -> DataFrame:
+    """The k best documents that have all words."""
     p = postings(spark, sf)
-    j = p.where(F.col("term") == A).join(p.where(F.col("term") == C).select("id", F.col("n").alias("m")), "id")
-    return j.select("id", F.expr("n * 4 + m * 4 + code").alias("rank")).orderBy(F.desc("rank"), "id").limit(10)
+    j = p.where(F.col("term") == words[0]).select("id", "n", "code")
+    for w in words[1:]:
+        j = j.join(p.where(F.col("term") == w).select("id", F.col("n").alias("m")), "id").select("id", (F.col("n") + F.col("m")).alias("n"), "code")
+    return j.select("id", F.expr("n * 4 + code").alias("rank")).orderBy(F.desc("rank"), "id").limit(k)
 
 
 @query("query_union", f"with {POST} select id, sum(n * 4)::bigint + max(code) rank from post where term in ('{A}', '{C}') group by id order by rank desc, id limit 10")
@@ -204,40 +185,57 @@ def with_bands(post: DataFrame, edges: list[int]) -> DataFrame:
     return post.withColumn("band", band)
 
 
+def first_by_code(spark: SparkSession, sf: str, words: list[str], k: int, bands: int = 8) -> tuple[DataFrame, int, int]:
+    """First k documents by code that have all words, bands read, and postings read, from the stored lists.
+
+    A band is a range of codes; the lists are laid out by word and falling code, so reading a band touches only its row groups.
+    """
+    edges = band_edges(doc_codes(spark, sf), bands)
+    p, got, read = posting_table(spark, sf).select("term", "id", "code"), None, 0
+    for b in range(len(edges) + 1):
+        own = F.lit(True) if b == len(edges) else F.col("code") >= edges[b]
+        own = own if b == 0 else own & (F.col("code") < edges[b - 1])
+        part = cut(p.where(F.col("term").isin(*words) & own))
+        both = part.groupBy("id", "code").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == len(set(words))).select("id", "code")
+        read += part.count()
+        got = cut(both if got is None else got.unionByName(both))
+        if got.count() >= k:
+            break
+    return got.orderBy(F.desc("code"), "id").limit(k), b + 1, read
+
+
 @query("query_early_termination", f"with {POST} select id, x.code from post x join post y using (id) where x.term = 'the' and y.term = 'of' order by x.code desc, id limit 10")
 def early(spark: SparkSession, sf: str) -> DataFrame:
-    edges = band_edges(doc_codes(spark, sf))
-    p = with_bands(postings(spark, sf).where(F.col("term").isin("the", "of")), edges).persist()
-    out, _, _ = banded([p.where("term = 'the'"), p.where("term = 'of'")], 10, len(edges) + 1)
-    return out
+    return first_by_code(spark, sf, ["the", "of"], 10)[0]
 
 
 @query("query_early_termination_cost")
 def early_cost(spark: SparkSession, sf: str) -> DataFrame:
     """Bands and postings read for the first k, beside the whole lists."""
-    edges = band_edges(doc_codes(spark, sf))
-    p = with_bands(postings(spark, sf).where(F.col("term").isin("the", "of")), edges).persist()
-    total, rows = p.count(), []
-    for k in (1, 10, 50):
-        _, bands, read = banded([p.where("term = 'the'"), p.where("term = 'of'")], k, len(edges) + 1)
-        rows.append((k, bands, read, total))
+    total = postings(spark, sf).where(F.col("term").isin("the", "of")).count()
+    rows = [(k, *first_by_code(spark, sf, ["the", "of"], k)[1:], total) for k in (1, 10, 50)]
     return spark.createDataFrame(rows, "k int, bands int, read long, total long")
 
 
+#: A list of at most so many ids is sent to where the other lies.
+LOOKED_UP = 1_000_000
+
+
 def intersect(long_: DataFrame, short: DataFrame, mode: str = "seq") -> tuple[DataFrame, int]:
     """Ids in both lists, and the postings or probes it takes: merged in order, or the short one looked up in the long one."""
     if mode == "seq":
         return long_.select("id").join(short.select("id").hint("merge"), "id"), long_.count() + short.count()
     n, m = short.count(), long_.count()
-    return long_.select("id").join(F.broadcast(short.select("id")), "id", "left_semi"), n * max(1, m.bit_length())
+    few = F.broadcast(short.select("id")) if n <= LOOKED_UP else short.select("id")
+    return long_.select("id").join(few, "id", "left_semi"), n * max(1, m.bit_length())
 
 
 @query("query_zigzag")
 def zigzag(spark: SparkSession, sf: str) -> DataFrame:
     p = postings(spark, sf)
-    long_ = p.where("term = 'the'").persist()
+    long_ = p.where("term = 'the'")
     rare = p.groupBy("term").count().where("count between 4 and 6").orderBy("term").limit(1).select("term")
-    short, rows = p.join(F.broadcast(rare), "term", "left_semi").persist(), []
+    short, rows = cut(p.join(F.broadcast(rare), "term", "left_semi")), []
     for mode in ("seq", "zigzag"):
         df, cost = intersect(long_, short, mode)
         rows.append((mode, df.count(), cost))
@@ -247,7 +245,7 @@ def zigzag(spark: SparkSession, sf: str) -> DataFrame:
 @query("query_cluster_by_site", f"with {POST}, r as (select id, {RANK} rank, source site from post join documents on doc_id = id where term = '{B}') select site, id, rank, row_number() over w r, count(*) over (partition by site) n from r window w as (partition by site order by rank desc, id) qualify row_number() over w <= 2")
 def by_site(spark: SparkSession, sf: str) -> DataFrame:
     """The two best of each site and how many there are."""
-    r = postings(spark, sf).where(F.col("term") == B).join(sites(spark, sf), "id").select("id", "site", F.expr(RANK).alias("rank"))
+    r = postings(spark, sf).where(F.col("term") == B).join(L.sites(spark, sf), "id").select("id", "site", F.expr(RANK).alias("rank"))
     w = Window.partitionBy("site")
     return r.withColumns({"r": F.row_number().over(w.orderBy(F.desc("rank"), "id")), "n": F.count(F.lit(1)).over(w)}).where("r <= 2")
 
@@ -260,7 +258,7 @@ def snippets(spark: SparkSession, sf: str) -> DataFrame:
     return d.select("id", F.concat(F.array_join(F.slice("w", lo, F.col("p") - lo), " "), F.lit(" ["), F.element_at("w", F.col("p")), F.lit("] "), F.array_join(F.slice("w", F.col("p") + 1, F.lit(4)), " ")).alias("snippet"))
 
 
-@query("query_url_info", f"with {POST}, top as (select id, {RANK} rank from post where term = '{A}' order by rank desc, id limit 10) select id, rank, lang, source, n_chars from top join documents on doc_id = id")
+@query("query_url_info", f"{_ONE}, top as (select id, {EVIDENCE_RANK} rank from wpost where term = '{A}' order by rank desc, id limit 10) select id, rank, lang, source, n_chars from top join documents on doc_id = id")
 def url_info(spark: SparkSession, sf: str) -> DataFrame:
     """Records of the k best, fetched together: k ids are broadcast."""
     d = table(spark, sf, "documents").select(F.col("doc_id").alias("id"), "lang", "source", "n_chars")
@@ -270,18 +268,15 @@ def url_info(spark: SparkSession, sf: str) -> DataFrame:
 @query("query_phrase_accelerated", f"with {BASE} select a.id, count(*) evidence from a join b on a.id = b.id and b.pos = a.pos + 1 group by a.id")
 def phrase_accelerated(spark: SparkSession, sf: str) -> DataFrame:
     """Adjacent words that make a phrase of the dictionary are answered from its own list."""
-    known = frozenset(r[0] for r in dictionary(spark, sf).where(F.col("phrase").isin(f"{A} {B}")).select("phrase").collect())
-    tree = Q.with_phrases(Q.parse(f"{A} ADJ {B}"), known)
-    if isinstance(tree, Q.Leaf):
-        return apply(table(spark, sf, "documents"), dictionary(spark, sf).where(F.col("phrase") == tree.arg)).groupBy("id").agg(F.count(F.lit(1)).alias("evidence"))
-    h = Q.plan(tree, partial(leaf, spark, sf))
+    known = frozenset(r[0] for r in posting_phrase(spark, sf).where(F.col("term") == f"{A} {B}").select("term").limit(1).collect())
+    h = Q.plan(Q.with_phrases(Q.parse(f"{A} ADJ {B}"), known), partial(L.leaf, spark, sf, "documents"))
     return h.groupBy("id").agg(F.count(F.lit(1)).alias("evidence"))
 
 
 @query("query_named_clusters", kw_sql(f", r as (select distinct id from tok where term = '{B}'), k as (select term, count(*) n, sum(kscore)::bigint w from kw join r using (id) group by term) select id, arg_max(term, (n, w, term)) cluster from kw join r using (id) join k using (term) group by id"))
 def named(spark: SparkSession, sf: str) -> DataFrame:
     """Each result under the keyword that most of the results share."""
-    r = hits(spark, sf).where(F.col("term") == B).select("id").distinct()
+    r = postings(spark, sf).where(F.col("term") == B).select("id")
     k = keyword_table(spark, sf).join(r, "id").select("id", "term", "kscore")
     g = k.groupBy("term").agg(F.count(F.lit(1)).alias("n"), F.sum("kscore").alias("w"))
     return k.join(g, "term").groupBy("id").agg(F.max(F.struct("n", "w", "term")).alias("m")).select("id", F.col("m.term").alias("cluster"))
@@ -312,24 +307,21 @@ def keyword_of(spark: SparkSession, sf: str) -> DataFrame:
 
 @query("query_cached")
 def cached(spark: SparkSession, sf: str) -> DataFrame:
-    """Seconds of a one-word query on an index read anew, and on one kept in memory."""
+    """Seconds of a one-word query on the stored index, and on its lists kept in memory."""
     import time
 
-    from linkloom.sources.tables import new_folder
-
-    path = new_folder(spark, "index")
-    postings(spark, sf).write.parquet(path)
     rows = []
     for policy in ("none", "persist"):
-        p = spark.read.parquet(path)
+        p = postings(spark, sf)
         if policy == "persist":
             p = p.persist()
             p.count()
         t = time.time()
-        n = p.where(F.col("term") == A).orderBy(F.desc("code"), "id").limit(10).count()
+        n = len(p.where(F.col("term") == A).orderBy(F.desc("code"), "id").limit(10).collect())
         rows.append((policy, n, time.time() - t))
-        p.unpersist()
+        if policy == "persist":
+            p.unpersist()
     return spark.createDataFrame(rows, "policy string, results long, seconds double")
 
 
-__all__ = ["run", "hits", "prominence", "scores"]
+__all__ = ["run", "hits"]

@@ -6,10 +6,11 @@ import time
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linkloom.functions import text as T
+from linkloom.operators import histogram as H
 from linkloom.operators import keywords as KW
 from linkloom.operators import phrases as P
 from linkloom.operators import similar as S
@@ -19,7 +20,7 @@ from linkloom.operators.graph import assign_sites
 from linkloom.operators.parsing import link_words
 from linkloom.operators.statistics import columns
 from linkloom.sources import graphs as G
-from linkloom.sources.tables import table
+from linkloom.sources.tables import mark_of, table
 
 Tables = dict[str, DataFrame]
 
@@ -69,13 +70,19 @@ def _merge(s: SparkSession, d: str, t: Tables) -> Tables:
     return {"posting_all": t["posting"].unionByName(t["posting_phrase"])}
 
 
+def coded(score: DataFrame, key: str = "id") -> DataFrame:
+    """(key, code, code16): whole millions, and the code of two bytes that the histogram of all scores gives."""
+    h = H.fit(score, "score", buckets=64)
+    return score.select(F.col("id").alias(key), F.expr("score div 1000000").alias("code"), (H.code(F.col("score"), *H.quantiser(h)) if h else F.lit(0)).alias("code16"))
+
+
 def _fill_words(s: SparkSession, d: str, t: Tables) -> Tables:
-    return {"posting_coded": t["posting_all"].join(t["score"].select("id", F.expr("score div 1000000").alias("code")), "id")}
+    return {"posting_coded": t["posting_all"].join(coded(t["score"]), "id")}
 
 
 def _fill_links(s: SparkSession, d: str, t: Tables) -> Tables:
-    c = t["score_page"].select(F.col("id").alias("src"), F.expr("score div 1000000").alias("code"))
-    return {"posting_link_coded": t["posting_link"].join(c, "src").groupBy("term", "target").agg(F.count(F.lit(1)).alias("n"), F.sum("code").alias("weight"))}
+    c = coded(t["score_page"], "src")
+    return {"posting_link_coded": t["posting_link"].join(c, "src").groupBy("term", "target").agg(F.count(F.lit(1)).alias("n"), F.sum("code").alias("weight"), F.max("code16").alias("code16"))}
 
 
 def _word_stats(s: SparkSession, d: str, t: Tables) -> Tables:
@@ -83,7 +90,12 @@ def _word_stats(s: SparkSession, d: str, t: Tables) -> Tables:
 
 
 def _keywords(s: SparkSession, d: str, t: Tables) -> Tables:
-    return {"keyword": KW.choose(KW.candidates(t["posting_coded"].select("term", "id", "n", "code")))}
+    docs = table(s, d, "documents")
+    k = KW.doc_links(s, d).join(coded(t["score"]).select(F.col("id").alias("src"), "code"), "src").groupBy("term", F.col("dst").alias("id")).agg(F.sum("code").alias("k"))
+    zero = F.lit(0).cast("long")
+    both = t["posting_coded"].select("term", "id", "n", zero.alias("k")).unionByName(k.select("term", "id", zero.alias("n"), "k")).groupBy("term", "id").agg(F.sum("n").alias("n"), F.sum("k").alias("k"))
+    rated = KW.cut(KW.scored(both.join(coded(t["score"]).select("id", "code"), "id"), KW.df_bounds(docs)))
+    return {"keyword": KW.choose(KW.candidates(rated, docs.count()))}
 
 
 def _directory(s: SparkSession, d: str, t: Tables) -> Tables:
@@ -92,20 +104,23 @@ def _directory(s: SparkSession, d: str, t: Tables) -> Tables:
 
 def _sort_words(s: SparkSession, d: str, t: Tables) -> Tables:
     p = t["posting_coded"]
-    return {"index": p.repartitionByRange(max(1, s.sparkContext.defaultParallelism), "term").sortWithinPartitions("term", F.desc("code"), "id")}
+    return {"index": p.repartitionByRange("term", F.desc("code16"), "id").sortWithinPartitions("term", F.desc("code16"), "id")}
 
 
 def _similar(s: SparkSession, d: str, t: Tables) -> Tables:
-    return {"similar": S.combine(S.textual(t["keyword"]))}
+    return {"similar": S.textual(t["keyword"])}
 
 
 def _fill_other(s: SparkSession, d: str, t: Tables) -> Tables:
-    c = t["score"].select(F.col("id").alias("dst"), F.expr("score div 1000000").alias("code"))
-    return {"similar_coded": t["similar"].join(c, "dst")}
+    c = coded(t["score"])
+    k = t["keyword"].join(c, "id")
+    e = t["edge_page"].join(coded(t["score_page"], "src").drop("code"), "src")
+    return {"similar_coded": t["similar"].join(c.withColumnRenamed("id", "dst"), "dst"), "keyword_coded": k, "backlink_coded": e}
 
 
 def _sort_other(s: SparkSession, d: str, t: Tables) -> Tables:
-    return {"link_index": t["posting_link_coded"].withColumn("r", F.row_number().over(Window.partitionBy("term").orderBy(F.desc("weight"), "target")))}
+    order = {"posting_link_coded": ("term", F.desc("weight"), "target"), "keyword_coded": ("term", F.desc("code16"), "id"), "backlink_coded": ("dst", F.desc("code16"), "src")}
+    return {f"{x.removesuffix('_coded')}_index": t[x].repartitionByRange(*by).sortWithinPartitions(*by) for x, by in order.items()}
 
 
 def _compact(s: SparkSession, d: str, t: Tables) -> Tables:
@@ -131,33 +146,65 @@ def _bytes(spark: SparkSession, path: str) -> int:
     return p.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(p).getLength()
 
 
+#: What a stage's tasks used, by the names of Spark's own metrics of stages.
+USED = {"cpu_s": ("executorCpuTime", 1e-9), "busy_s": ("executorRunTime", 1e-3), "read_mb": ("inputBytes", 1e-6), "written_mb": ("outputBytes", 1e-6), "shuffle_out_mb": ("shuffleWriteBytes", 1e-6), "shuffle_in_mb": ("shuffleReadBytes", 1e-6), "spilled_mb": ("diskBytesSpilled", 1e-6)}
+MANIFEST = "stage string, version long, seconds double, rows long, cloned long, sources array<string>, " + ", ".join(f"{x} double" for x in USED)
+RESOURCES = ["stage", "seconds", "docs_per_second", *USED, "cpu_pct", "bytes", "cloned", "kept_bytes"]
+
+
+def used(spark: SparkSession, since: int = -1) -> tuple[dict[str, float], int]:
+    """Sums over the stages of the application with numbers above ``since``, by the names of USED, and the greatest number; from Spark's status store."""
+    sc = spark.sparkContext
+    sc._jsc.sc().listenerBus().waitUntilEmpty(60_000)
+    none = sc._jvm.java.util.ArrayList
+    stages = sc._jsc.sc().statusStore().stageList(none(), False, False, sc._gateway.new_array(sc._jvm.double, 0), none())
+    out, last = dict.fromkeys(USED, 0.0), since
+    for i in range(stages.size()):
+        x = stages.apply(i)
+        if x.stageId() > since:
+            last = max(last, x.stageId())
+            for name, (metric, unit) in USED.items():
+                out[name] += getattr(x, metric)() * unit
+    return out, last
+
+
 def run(spark: SparkSession, sf_dir: str, out: str, stages: tuple[Stage, ...] = STAGES, until: str | None = None) -> DataFrame:
-    """Build into ``out``; stages whose manifest is there are not run again.  (stage, seconds, rows, bytes, kept_bytes, resumed) of each stage.
+    """Build into ``out``; stages whose manifest is there are not run again.  A row a stage: seconds, what its tasks used, rows, bytes, what its checkpoint cloned, bytes kept.
 
-    A stage's manifest is written after its tables, so a stage that was cut off is run anew from the tables before it.
+    A stage's manifest is written after its tables, so a stage that was cut off is run anew from the tables before it.  It holds the version (the marks of the
+    source tables), and how many bytes of earlier tables the stage's own repeat in another form, which stay as the checkpoint to go back to.
     """
     tables: Tables = {}
     rows, kept = [], 0
+    version = abs(hash(mark_of(spark, sf_dir))) % (1 << 62)
+    docs = table(spark, sf_dir, "documents").count() + table(spark, sf_dir, "pages").count()
     for st in stages:
         place = f"{out}/{st.name}"
-        done = _exists(spark, f"{place}/_manifest")
-        begun = time.time()
+        done, last, begun = _exists(spark, f"{place}/_manifest"), used(spark)[1], time.time()
         if not done:
             for name, df in st.make(spark, sf_dir, tables).items():
                 df.write.mode("overwrite").parquet(f"{place}/{name}")
+        seconds = time.time() - begun
+        spent = used(spark, last)[0]
         names = [x for x in _children(spark, place) if not x.startswith("_")]
-        for name in names:
-            tables[name] = spark.read.parquet(f"{place}/{name}")
-        if not done:
-            n = sum(tables[x].count() for x in names)
-            spark.createDataFrame([(st.name, time.time() - begun, n)], "stage string, seconds double, rows long").coalesce(1).write.mode("overwrite").json(f"{place}/_manifest")
-        m = spark.read.schema("stage string, seconds double, rows long").json(f"{place}/_manifest").first()
+        new = {name: spark.read.parquet(f"{place}/{name}") for name in names}
         size = sum(_bytes(spark, f"{place}/{x}") for x in names)
+        if not done:
+            n = sum(x.count() for x in new.values())
+            cloned = size if set(names) & CLONES else 0
+            row = (st.name, version, seconds, n, cloned, sorted(tables), *(spent[x] for x in USED))
+            spark.createDataFrame([row], MANIFEST).coalesce(1).write.mode("overwrite").json(f"{place}/_manifest")
+        tables |= new
+        m = spark.read.schema(MANIFEST).json(f"{place}/_manifest").first()
         kept += size
-        rows.append((st.name, m.seconds, m.rows, size, kept, done))
+        rows.append((st.name, m.seconds, m.rows, size, kept, done, m.cloned, *(m[x] for x in USED), 100 * m.cpu_s / m.busy_s if m.busy_s else 0.0, docs / m.seconds if m.seconds else 0.0))
         if st.name == until:
             break
-    return spark.createDataFrame(rows, "stage string, seconds double, rows long, bytes long, kept_bytes long, resumed boolean")
+    return spark.createDataFrame(rows, "stage string, seconds double, rows long, bytes long, kept_bytes long, resumed boolean, cloned long, " + ", ".join(f"{x} double" for x in USED) + ", cpu_pct double, docs_per_second double")
+
+
+#: Tables that hold an earlier one again: merged, filled with codes, sorted or compacted.
+CLONES = {"posting_all", "posting_coded", "posting_link_coded", "index", "similar_coded", "keyword_coded", "backlink_coded", "posting_link_index", "keyword_index", "backlink_index", "keyword_compact"}
 
 
 def _children(spark: SparkSession, path: str) -> list[str]:

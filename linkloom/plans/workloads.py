@@ -3,27 +3,30 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
+from functools import partial
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from linkloom import catalog
 from linkloom.catalog import query
-from linkloom.operators import search
+from linkloom.operators import leaves
 from linkloom.operators.indexing import postings
-from linkloom.operators.phrases import dictionary
+from linkloom.operators.phrases import dictionary, posting_phrase
 from linkloom.plans import pipeline
-from linkloom.sources.tables import new_folder, table
+from linkloom.sources.tables import new_folder
 
 RESULT = "item string, rows long, seconds double"
 
 
-def timed(spark: SparkSession, items: dict[str, DataFrame] | list[tuple[str, DataFrame]]) -> DataFrame:
+def timed(spark: SparkSession, items: dict[str, Callable[[], DataFrame]]) -> DataFrame:
+    """Each item made and all its rows and columns produced, though kept nowhere; rows are counted on the way."""
     rows = []
-    for name, df in dict(items).items():
-        begun = time.time()
-        n = df.count()
-        rows.append((name, n, time.time() - begun))
+    for name, make in items.items():
+        seen, begun = Observation(), time.time()
+        make().observe(seen, F.count(F.lit(1)).alias("n")).write.format("noop").mode("overwrite").save()
+        rows.append((name, seen.get["n"], time.time() - begun))
     return spark.createDataFrame(rows, RESULT)
 
 
@@ -40,7 +43,7 @@ PARTS = {
 }
 
 for _w, _qs in PARTS.items():
-    query(_w)(lambda spark, sf, qs=_qs: timed(spark, {q: catalog.QUERIES[q](spark, sf) for q in qs}))
+    query(_w)(lambda spark, sf, qs=_qs: timed(spark, {q: partial(catalog.QUERIES[q], spark, sf) for q in qs}))
 
 
 @query("wl_pipeline")
@@ -49,65 +52,70 @@ def wl_pipeline(spark: SparkSession, sf: str) -> DataFrame:
     return pipeline.run(spark, sf, new_folder(spark, "build"))
 
 
-def _sample_words(p: DataFrame, n: int) -> list[str]:
-    """n words, spread over how frequent words are."""
-    from pyspark.sql import Window
+@query("wl_stage_resources")
+def wl_stage_resources(spark: SparkSession, sf: str) -> DataFrame:
+    """The whole build again: seconds, CPU, disk and network of each stage, bytes kept as the stage before's checkpoint and in all, documents a second."""
+    return pipeline.run(spark, sf, new_folder(spark, "build")).select(*pipeline.RESOURCES)
 
+
+def sample_words(p: DataFrame, n: int) -> list[str]:
+    """n words, spread over how frequent words are."""
     t = p.groupBy("term").agg(F.count(F.lit(1)).alias("df")).withColumn("b", F.length(F.bin("df")))
     r = t.withColumn("r", F.row_number().over(Window.partitionBy("b").orderBy(F.xxhash64("term")))).orderBy("r", "b").limit(n)
     return [x.term for x in r.collect()]
 
 
-def _latencies(spark: SparkSession, p: DataFrame, queries: list[list[str]]) -> list[tuple]:
+def sample_pairs(p: DataFrame, words: list[str], n: int) -> list[list[str]]:
+    """n pairs of a sample's words that some document has both of, in the words' order."""
+    own = p.where(F.col("term").isin(*words)).select("id", "term")
+    pairs = own.join(own.withColumnRenamed("term", "other"), "id").where("term < other").select("term", "other").distinct()
+    return [[r.term, r.other] for r in pairs.orderBy(F.xxhash64("term", "other")).limit(n).collect()]
+
+
+def _latencies(p: DataFrame, queries: list[list[str]], how: str) -> list[tuple]:
     rows = []
     for ws in queries:
         begun = time.time()
         df = p.where(F.col("term") == ws[0])
         for w in ws[1:]:
             df = df.join(p.where(F.col("term") == w).select("id"), "id", "left_semi")
-        n = df.orderBy(F.desc("code"), "id").limit(10).count()
-        rows.append((" ".join(ws), n, time.time() - begun))
+        n = len(df.orderBy(F.desc("code"), "id").limit(10).collect())
+        rows.append((f"{how} {' '.join(ws)}", n, time.time() - begun))
     return rows
 
 
-def _stored(spark: SparkSession, sf: str) -> DataFrame:
-    path = new_folder(spark, "index")
-    postings(spark, sf).repartitionByRange(8, "term").sortWithinPartitions("term", F.desc("code"), "id").write.parquet(path)
-    return spark.read.parquet(path)
+def _cold_and_warm(spark: SparkSession, p: DataFrame, queries: list[list[str]]) -> DataFrame:
+    """Seconds of queries on the stored index, read from disk and kept in memory."""
+    cold = _latencies(p, queries, "cold")
+    kept = p.persist()
+    kept.count()
+    warm = _latencies(kept, queries, "warm")
+    kept.unpersist()
+    return spark.createDataFrame(cold + warm, RESULT)
 
 
 @query("wl_query_one")
 def wl_query_one(spark: SparkSession, sf: str) -> DataFrame:
-    """Seconds of one-word queries on a stored index, cold and kept in memory."""
-    p = _stored(spark, sf)
-    ws = [[w] for w in _sample_words(p, 12)]
-    cold = _latencies(spark, p, ws)
-    p = p.persist()
-    p.count()
-    warm = _latencies(spark, p, ws)
-    p.unpersist()
-    return spark.createDataFrame([("cold " + a, n, s) for a, n, s in cold] + [("warm " + a, n, s) for a, n, s in warm], RESULT)
+    """50 one-word queries."""
+    p = postings(spark, sf)
+    return _cold_and_warm(spark, p, [[w] for w in sample_words(p, 50)])
 
 
 @query("wl_query_multi")
 def wl_query_multi(spark: SparkSession, sf: str) -> DataFrame:
-    p = _stored(spark, sf)
-    ws = _sample_words(p, 12)
-    return spark.createDataFrame(_latencies(spark, p, [list(x) for x in zip(ws[::2], ws[1::2])]), RESULT)
+    """50 pairs of words that meet in some document."""
+    p = postings(spark, sf)
+    return _cold_and_warm(spark, p, sample_pairs(p, sample_words(p, 50), 50))
 
 
 @query("wl_query_phrase")
 def wl_query_phrase(spark: SparkSession, sf: str) -> DataFrame:
-    """The commonest phrases: by positions of their words, and by their own list."""
-    rows = []
-    docs, known = table(spark, sf, "documents"), dictionary(spark, sf)
-    index = search.apply(docs, known).persist()
-    index.count()
-    for r in known.orderBy(F.desc("support"), "phrase").limit(5).collect():
+    """The 50 commonest phrases: by places of their words, and by their own list."""
+    rows, own = [], posting_phrase(spark, sf)
+    for r in dictionary(spark, sf).orderBy(F.desc("support"), "phrase").limit(50).collect():
         begun = time.time()
-        n = search.leaf(spark, sf, "phrase", r.phrase).select("id").distinct().count()
+        n = leaves.by_words(spark, sf, "documents", r.phrase.split()).select("id").distinct().count()
         mid = time.time()
-        m = index.where(F.col("phrase") == r.phrase).select("id").distinct().count()
+        m = own.where(F.col("term") == r.phrase).count()
         rows += [(f"words {r.phrase}", n, mid - begun), (f"list {r.phrase}", m, time.time() - mid)]
-    index.unpersist()
     return spark.createDataFrame(rows, RESULT)

@@ -58,11 +58,11 @@ def binary(s: SparkSession, d: str) -> DataFrame:
     return s.read.format("binaryFile").load(path).where("length > 0").agg(F.count(F.lit(1)).alias("files"), F.sum("length").alias("bytes"))
 
 
-@query("op_sink_bucketed", f"with {O.TOK} select term, count(distinct id) df from tok where id % 4 = 0 group by term")
+@query("op_sink_bucketed", f"with {O.TOK} select term, count(distinct id) df from tok group by term")
 def bucketed(s: SparkSession, d: str) -> DataFrame:
     """Postings bucketed and sorted by word; counting by word then needs no shuffle."""
     name = f"linkloom_postings_{uuid.uuid4().hex[:12]}"
-    p = T.tokens(table(s, d, "documents").where("doc_id % 4 = 0")).select("term", "id").distinct()
+    p = T.tokens(table(s, d, "documents")).select("term", "id").distinct()
     p.write.bucketBy(8, "term").sortBy("term").option("path", new_folder(s, "bucketed")).saveAsTable(name)
     return s.table(name).groupBy("term").agg(F.count(F.lit(1)).alias("df"))
 
