@@ -56,7 +56,9 @@ def cut(df: DataFrame) -> DataFrame:
 
 
 def written(df: DataFrame) -> DataFrame:
-    """df as a compressed columnar table in the shared folder, read back: for rows with long texts, where a checkpoint is several times as large."""
+    """df as a compressed columnar table in the shared folder, read back: for rows with long texts, where a checkpoint is several
+    times as large, and for loops that join a result with itself, where a checkpoint carries along the optimiser's guess of its size, squared each round.
+    """
     path = new_folder(df.sparkSession, "table")
     df.write.option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

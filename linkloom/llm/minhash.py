@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from linkloom.llm import textkern as K
-from linkloom.llm.common import broadcast_up_to, cut, narrow, table, unused
+from linkloom.llm.common import broadcast_up_to, cut, narrow, table, unused, written
 
 RADIUS = 14
 WIDTHS = (26, 26, 26, 25, 25)
@@ -283,7 +283,7 @@ def components(edges: DataFrame, limit: int = 50) -> DataFrame:
         low = large.groupBy(F.col("b").alias("u")).agg(F.min("a").alias("m"))
         small = large.select(F.col("b").alias("u"), F.col("a").alias("v")).join(low, "u")
         small = small.select(F.col("m").alias("a"), F.explode(F.array("u", "v")).alias("b")).where("a <> b").distinct()
-        edges = cut(small)
+        edges = written(small)
         now = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").bitwiseAND(F.lit((1 << 40) - 1)))).first())
         if now == before:
             return edges.select(F.col("b").alias("node"), F.col("a").alias("root")).distinct()

@@ -267,6 +267,17 @@ def test_components_of_hubs_and_paths(spark):
         minhash.components(df, limit=1)
 
 
+def test_components_of_many_rounds_stay_fast(spark):
+    """A long path with numbers in bad order takes many rounds; each costs as much as the first, whatever the optimiser takes sizes for."""
+    import time
+
+    order = list(range(4000))
+    random.Random(5).shuffle(order)
+    df = spark.createDataFrame([(min(p), max(p)) for p in zip(order, order[1:])], "a long, b long")
+    begun = time.time()
+    assert {r.root for r in minhash.components(df).collect()} == {0} and time.time() - begun < 100
+
+
 # -- 6 folding --------------------------------------------------------------------------------------------------------------------------
 
 
