@@ -14,7 +14,7 @@ from linkloom.operators.graph import scores
 from linkloom.operators.indexing import PC, page_codes
 from linkloom.operators.keywords import keyword_table, kw_sql
 from linkloom.sources.graphs import graph, trade_edges
-from linkloom.sources.tables import cut, stored, table
+from linkloom.sources.tables import cut, stored, table, written
 
 
 @dataclass(frozen=True)
@@ -266,7 +266,7 @@ def min_label(pairs: DataFrame, limit: int = 60) -> DataFrame:
         near = both.join(lab, F.col("b") == F.col("id")).groupBy("a").agg(F.min("c").alias("m"))
         step = lab.join(near, F.col("id") == F.col("a")).select("id", F.least("c", "m").alias("c"))
         jump = step.select(F.col("id").alias("j"), F.col("c").alias("jc"))
-        lab = cut(step.join(jump, F.col("c") == F.col("j"), "left").select("id", F.coalesce(F.least("c", "jc"), "c").alias("c")))
+        lab = written(step.join(jump, F.col("c") == F.col("j"), "left").select("id", F.coalesce(F.least("c", "jc"), "c").alias("c")))
         now = lab.agg(F.sum("c")).first()[0]
         if now == before:
             return lab.select("id", F.col("c").alias("cluster"))

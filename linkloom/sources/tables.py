@@ -57,6 +57,15 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def written(df: DataFrame) -> DataFrame:
+    """df as a table in the shared folder, read back.  For loops whose rounds join a result with itself: a checkpoint carries the optimiser's guess of its size
+    along, which squares each round until the number itself takes minutes to multiply; a table has its true size.
+    """
+    path = new_folder(df.sparkSession, "written")
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def mark_of(spark: SparkSession, path: str) -> tuple:
     """Names, lengths and times of what lies in a source folder: a stored table is built anew when they change."""
     fs, p = _fs(spark, path)
