@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from linkloom.functions.text import ENTITIES
+
 WORDS = "list_filter(string_split_regex(lower({0}), '[^\\pL\\pN]+'), lambda x: x <> '')"
 
 
@@ -16,7 +18,7 @@ STOK = f"""stok as (select id, sent, unnest(range(1, len(w) + 1)) pos, unnest(w)
 HOST = "lower(regexp_extract(url, '^https?://([^/?#:]+)', 1))"
 CHOST = f"regexp_replace({HOST}, '^(www|m|blog)\\.', '')"
 LINKS = """links as (select page_id src, url, unnest(range(0, len(h))) ord, unnest(h) href, unnest(a) anchor from
- (select page_id, url, regexp_extract_all(html, '<a href="([^"]*)">([^<]*)</a>', 1) h, regexp_extract_all(html, '<a href="([^"]*)">([^<]*)</a>', 2) a from pages))"""
+ (select page_id, url, regexp_extract_all(html, '<a\\s(?:[^>]*\\s)?href="([^"]*)"[^>]*>([^<]*)</a>', 1) h, regexp_extract_all(html, '<a\\s(?:[^>]*\\s)?href="([^"]*)"[^>]*>([^<]*)</a>', 2) a from pages))"""
 
 
 def h32(x: str) -> str:
@@ -33,8 +35,8 @@ def visible(x: str = "html") -> str:
     x = f"regexp_replace({x}, '(?s)<script.*?</script>', ' ', 'g')"
     x = f"regexp_replace(regexp_replace({x}, '(?s)<style.*?</style>', ' ', 'g'), '(?s)<!--.*?-->', ' ', 'g')"
     x = f"regexp_replace({x}, '<[^>]*>', ' ', 'g')"
-    for a, b in (("&amp;", "&"), ("&middot;", "·"), ("&copy;", "©"), ("&quot;", '"')):
-        x = f"replace({x}, '{a}', '{b}')"
+    for a, b in ENTITIES:
+        x = f"replace({x}, '{a}', '{b.replace(chr(39), chr(39) * 2)}')"
     return f"trim(regexp_replace({x}, '[ \\n\\t\\r]+', ' ', 'g'), ' ')"
 
 

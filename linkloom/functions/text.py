@@ -6,13 +6,21 @@ regular expressions without look-around, so results can be compared byte by byte
 
 from __future__ import annotations
 
+from unicodedata import normalize
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: Words are runs of letters and digits of any script.
 NOT_WORD = "[^\\pL\\pN]+"
-ANCHOR = '<a href="([^"]*)">([^<]*)</a>'
-ENTITIES = (("&amp;", "&"), ("&middot;", "·"), ("&copy;", "©"), ("&quot;", '"'))
+ANCHOR = '<a\\s(?:[^>]*\\s)?href="([^"]*)"[^>]*>([^<]*)</a>'
+#: Decoded one after another; that of the ampersand comes last, so nothing is decoded twice.
+ENTITIES = (
+    ("&middot;", "·"), ("&copy;", "©"), ("&reg;", "®"), ("&quot;", '"'), ("&lt;", "<"), ("&gt;", ">"), ("&nbsp;", " "), ("&#39;", "'"), ("&#039;", "'"), ("&apos;", "'"), ("&hellip;", "…"), ("&mdash;", "—"), ("&ndash;", "–"),
+    ("&lsquo;", "‘"), ("&rsquo;", "’"), ("&ldquo;", "“"), ("&rdquo;", "”"), ("&laquo;", "«"), ("&raquo;", "»"), ("&bull;", "•"), ("&euro;", "€"), ("&pound;", "£"), ("&deg;", "°"), ("&szlig;", "ß"),
+    *((f"&{x}{n};", y) for n, m in (("acute", "\u0301"), ("grave", "\u0300"), ("circ", "\u0302"), ("uml", "\u0308")) for x in "aeiouAEIOU" for y in [normalize("NFC", x + m)]),
+    ("&ntilde;", "ñ"), ("&Ntilde;", "Ñ"), ("&ccedil;", "ç"), ("&Ccedil;", "Ç"), ("&amp;", "&"),
+)
 
 
 def words(text: Column) -> Column:

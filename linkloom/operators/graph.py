@@ -94,19 +94,37 @@ def vote_trace(spark: SparkSession, sf: str) -> DataFrame:
     return V.trace(*graph(spark, sf, "slug"))
 
 
-@query("vote_incremental")
+def _push_sql(rounds: int = 40) -> str:
+    """All rounds from scratch in doubles; what an update gives is to be within what forty rounds leave, 0.85 ** 40 of the whole."""
+    out = [O.GRAPHS["slug"], "deg as (select src, count(*) deg from e_slug group by src)", "x as (select src, dst, 0.85 / deg * case when a.site = b.site then 0.25 else 1.0 end f from e_slug join deg using (src) join n_slug a on a.id = src join n_slug b on b.id = dst)", "i0 as (select id, (1000000000 // count(*) over (partition by site))::double inc from n_slug)"]
+    out += [f"i{k} as (select dst id, sum(inc * f) inc from i{k - 1} join x on src = id group by dst)" for k in range(1, rounds + 1)]
+    union = " union all ".join(f"select * from i{k}" for k in range(rounds + 1))
+    return f"with {', '.join(out)} select id, round(sum(inc) / 1000)::bigint thousands, true agree from ({union}) group by id"
+
+
+@query("vote_incremental", _push_sql())
 def vote_incremental(spark: SparkSession, sf: str) -> DataFrame:
-    """Scores after a fifth of the links arrived late, from the old scores and from scratch."""
+    """Scores (in thousands) after a fifth of the links arrived late, and whether those made from the old scores agree with those from scratch."""
     nodes, edges = graph(spark, sf, "slug")
     old = edges.where(F.pmod(F.xxhash64("src", "dst"), F.lit(5)) > 0)
     spec, start = V.VoteSpec(rounds=40), V.initial_power(nodes, V.VoteSpec())
     moved = V.update(V.push(start, nodes, old, spec), nodes, old, edges, spec).withColumnRenamed("score", "updated")
-    return moved.join(V.push(start, nodes, edges, spec), "id").select("id", "updated", "score")
+    both = moved.join(V.push(start, nodes, edges, spec), "id")
+    return both.select("id", F.round(F.col("score") / 1000).cast("long").alias("thousands"), (F.abs(F.col("updated") - F.col("score")) <= 2e-3 * F.col("score")).alias("agree"))
+
+
+def _hits_sql(rounds: int = 10) -> str:
+    out = [O.TRADE, "a0 as (select distinct dst id, 1.0::double w from e_trade)"]
+    for k in range(1, rounds + 1):
+        out.append(f"h{k} as (select src id, sum(w) w from e_trade join a{k - 1} on id = dst group by src)")
+        out.append(f"b{k} as (select dst id, sum(w) w from e_trade join h{k} on id = src group by dst), a{k} as (select id, w / (select sum(w) from b{k}) w from b{k})")
+    return f"with {', '.join(out)} select id, 'hub' kind, round(w / (select sum(w) from h{rounds}), 9) weight from h{rounds} union all select id, 'authority', round(w, 9) from a{rounds}"
 
 
-@query("hits")
+@query("hits", _hits_sql())
 def hits(spark: SparkSession, sf: str) -> DataFrame:
-    return V.hits(trade_edges(spark, sf))
+    e = stored(spark, sf, "e_trade", lambda: trade_edges(spark, sf))
+    return V.hits(e).select("id", "kind", F.round("weight", 9).alias("weight"))
 
 
 @query("indegree_pages", f"with {O.SLUG} select dst id, count(*) links from e_slug group by dst")

@@ -139,6 +139,19 @@ def fill_links(spark: SparkSession, sf: str) -> DataFrame:
     return e.join(c.select(F.col("id").alias("src"), F.col("code").alias("code_s")), "src").join(c.select(F.col("id").alias("dst"), F.col("code").alias("code_d")), "dst")
 
 
+@query("sort_link_index", f"with {PC}, lw as (select src, regexp_extract(url, '^(https?://[^/?#]+)', 1) || href target, unnest({O.WORDS.format('anchor')}) term from links), li as (select term, target, count(*) n, sum(code)::bigint weight from lw join pc on id = src group by term, target) select term, target, weight, row_number() over (partition by term order by weight desc, target) r from li")
+def sort_links(spark: SparkSession, sf: str) -> DataFrame:
+    """Each word's link targets by falling weight, from a table stored in that order."""
+    t = stored(spark, sf, "link_index", lambda: fill_link(spark, sf), ["term", F.desc("weight"), "target"])
+    return t.select("term", "target", "weight", F.row_number().over(Window.partitionBy("term").orderBy(F.desc("weight"), "target")).alias("r"))
+
+
+@query("querier_list", f"with {POST} select term, id, n, first, code from post where term = 'licensed'")
+def querier_list(spark: SparkSession, sf: str) -> DataFrame:
+    """One stored list, for looking at by hand: the filter on the word is pushed to the row groups."""
+    return postings(spark, sf).where("term = 'licensed'")
+
+
 @query("sort_indexes", f"with {POST} select term, id, code, row_number() over (partition by term order by code desc, id) r from post")
 def sort_indexes(spark: SparkSession, sf: str) -> DataFrame:
     """Each list by code falling, then id.  The stored index is laid out by word and falling code of two bytes; here the place is a column."""

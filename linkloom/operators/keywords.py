@@ -276,3 +276,22 @@ def merge_indexes(spark: SparkSession, sf: str) -> DataFrame:
     """The stored lists of words and of the dictionary's phrases in one index."""
     both = postings(spark, sf).select(F.lit("word").alias("kind"), "term", "code").unionByName(posting_phrase(spark, sf).select(F.lit("phrase").alias("kind"), "term", "code"))
     return both.groupBy("kind", "term").agg(F.count(F.lit(1)).alias("df"), F.sum("code").alias("weight"))
+
+
+@query("fill_scores_phrases", occ_sql(", pp as (select phrase term, id, count(*) n from occ group by phrase, id) select term, id, n, code from pp join dc using (id)"))
+def fill_phrases(spark: SparkSession, sf: str) -> DataFrame:
+    """The lists of phrases with the code of each document."""
+    return posting_phrase(spark, sf).select("term", "id", "n", "code")
+
+
+@query("fill_scores_keywords", kw_sql("select term, id, kscore, code from kw join dc using (id)"))
+def fill_keywords(spark: SparkSession, sf: str) -> DataFrame:
+    """The lists of keywords with the code of each document."""
+    return keyword_table(spark, sf).join(doc_codes(spark, sf), "id").select("term", "id", "kscore", "code")
+
+
+@query("sort_keyword_index", kw_sql("select term, id, code, row_number() over (partition by term order by code desc, id) r from kw join dc using (id)"))
+def sort_keywords(spark: SparkSession, sf: str) -> DataFrame:
+    """Each keyword's documents by falling code, from a table stored in that order."""
+    t = stored(spark, sf, "keyword_index", lambda: fill_keywords(spark, sf), ["term", F.desc("code"), "id"])
+    return t.select("term", "id", "code", F.row_number().over(Window.partitionBy("term").orderBy(F.desc("code"), "id")).alias("r"))

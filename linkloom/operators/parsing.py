@@ -137,6 +137,18 @@ def inverted_links(spark: SparkSession, sf: str) -> DataFrame:
     return w.select("term", "target", "n", F.array_join("s", ",").alias("srcs"))
 
 
+@query("inverted_link_text_full")
+def inverted_links_full(spark: SparkSession, sf: str) -> DataFrame:
+    """(term, target, kind, n, pages): words of links, of the text around them and of the headings above them, each under its kind, with the pages that link."""
+    c = links_in_context(table(spark, sf, "pages"))
+    kinds = {"anchor": T.words(F.col("anchor")), "context": F.flatten(F.transform("context", T.words)), "heading": F.flatten(F.transform("headings", T.words))}
+    out = None
+    for kind, ws in kinds.items():
+        one = c.select("src", "target", F.lit(kind).alias("kind"), F.explode(ws).alias("term"))
+        out = one if out is None else out.unionByName(one)
+    return out.groupBy("term", "target", "kind").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("src").alias("pages"))
+
+
 @query("forward_word_index", f"with {O.TOK} select id, count(distinct term) terms, md5(string_agg(term, ' ' order by pos)) body from tok group by id")
 def forward(spark: SparkSession, sf: str) -> DataFrame:
     w = table(spark, sf, "documents").select(F.col("doc_id").alias("id"), T.words(F.col("text")).alias("w")).where("size(w) > 0")

@@ -67,7 +67,7 @@ def q_linked(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def by_features(rows: DataFrame, rank: Window, per: int, spec: SimilarSpec = SPEC) -> DataFrame:
-    """(src, dst, sim, r) of pages by shared features; rows has (f, id, w), a pair's evidence of a feature is the lesser of its two weights.
+    """(src, dst, e) of pages by shared features; rows has (f, id, w), a pair's evidence of a feature is the lesser of its two weights.
 
     Every page is a query with all its features.  A feature offers its ``per`` pages of highest evidence as partners, which for the pair's lesser weight are
     the best that it has; sums over what is offered choose ``look`` partners of a page, and only these are added up over all common features.
@@ -81,7 +81,7 @@ def by_features(rows: DataFrame, rank: Window, per: int, spec: SimilarSpec = SPE
     own = rows.select(F.col("id").alias("dst"), F.struct("f", "w").alias("fw")).groupBy("dst").agg(F.map_from_entries(F.collect_list("fw")).alias("m"))
     both = first.join(own, "dst").join(own.select(F.col("dst").alias("src"), F.col("m").alias("n")), "src")
     shared = F.aggregate(F.map_entries("n"), F.lit(0).cast("long"), lambda s, e: s + F.coalesce(F.least(e["value"], F.element_at("m", e["key"])), F.lit(0)) * F.element_at("m", e["key"]).isNotNull().cast("long"))
-    return combine(both.select("src", "dst", shared.alias("e")).where(F.col("e") >= spec.least), spec.keep)
+    return both.select("src", "dst", shared.alias("e")).where(F.col("e") >= spec.least)
 
 
 def _features_sql(rows: str, rank: str, per: int, look: int = SPEC.look) -> str:
@@ -93,7 +93,7 @@ ev as (select src, dst, least(a.w, b.w) e from pick join ft a on a.id = src join
 
 
 def textual(kw: DataFrame, spec: SimilarSpec = SPEC) -> DataFrame:
-    """Pages by shared keywords; the evidence of one is the lesser of the two keyword scores."""
+    """(src, dst, e) of pages by shared keywords; the evidence of one is the lesser of the two keyword scores."""
     rows = kw.select(F.col("term").alias("f"), "id", F.col("kscore").alias("w"))
     return by_features(rows, Window.partitionBy("f").orderBy(F.desc("w"), "id"), spec.per_term, spec)
 
@@ -103,7 +103,7 @@ def _text_sql(tail: str, cap: int = SPEC.per_term) -> str:
 
 
 def similar_textual(spark: SparkSession, sf: str) -> DataFrame:
-    return stored(spark, sf, "similar_textual", lambda: textual(keyword_table(spark, sf)))
+    return stored(spark, sf, "similar_textual", lambda: combine(textual(keyword_table(spark, sf))))
 
 
 @query("similar_textual", _text_sql("select src, dst, sim, r from res"))
@@ -113,7 +113,7 @@ def q_textual(spark: SparkSession, sf: str) -> DataFrame:
 
 for _cap in (5, 10):
     query(f"similar_textual_cap_{_cap}", _text_sql("select src, count(*) n, sum(sim)::bigint total from res group by src", _cap))(
-        lambda spark, sf, c=_cap: textual(keyword_table(spark, sf), SimilarSpec(per_term=c)).groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.sum("sim").alias("total"))
+        lambda spark, sf, c=_cap: combine(textual(keyword_table(spark, sf), SimilarSpec(per_term=c))).groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.sum("sim").alias("total"))
     )
 
 
@@ -141,8 +141,9 @@ def textual_recall(spark: SparkSession, sf: str) -> DataFrame:
     return out.crossJoin(got.agg(F.countDistinct("src").alias("listed")))
 
 
-def colink(edges: DataFrame, rank: DataFrame, spec: SimilarSpec = SPEC) -> DataFrame:
-    """Pages that link to the same targets, by the number of these.  rank (id, code): a target offers its linkers of highest code."""
+def colink(edges: DataFrame, rank: DataFrame | None = None, spec: SimilarSpec = SPEC) -> DataFrame:
+    """(src, dst, e) of pages that link to the same targets, by the number of these.  rank (id, code): a target offers its linkers of highest code, by default those of fewest links."""
+    rank = fewest_links(edges) if rank is None else rank
     rows = edges.join(rank, F.col("src") == F.col("id")).select(F.col("dst").alias("f"), "id", F.lit(1).cast("long").alias("w"), "code")
     return by_features(rows, Window.partitionBy("f").orderBy(F.desc("code"), "id"), spec.linkers, spec)
 
@@ -158,13 +159,13 @@ def _co(e: str, rank: str) -> str:
 
 @query("similar_colink", f"with {PC}, {_co('e_slug', 'pc')} select src, dst, sim, r from res")
 def q_colink(spark: SparkSession, sf: str) -> DataFrame:
-    return colink(graph(spark, sf, "slug")[1], page_codes(spark, sf))
+    return combine(colink(graph(spark, sf, "slug")[1], page_codes(spark, sf)))
 
 
 @query("similar_colink_trade", f"with {O.TRADE}, few as (select src id, -count(*) code from e_trade group by src), {_co('e_trade', 'few')} select src, dst, sim, r from res")
 def q_colink_trade(spark: SparkSession, sf: str) -> DataFrame:
     e = stored(spark, sf, "e_trade", lambda: trade_edges(spark, sf))
-    return colink(e, fewest_links(e))
+    return combine(colink(e))
 
 
 def _sites(pairs: DataFrame, site: DataFrame) -> DataFrame:
@@ -258,18 +259,22 @@ def evidence_linear(spark: SparkSession, sf: str) -> DataFrame:
     return table(spark, sf, "documents").agg(F.count(F.lit(1)).alias("docs")).crossJoin(a)
 
 
-def min_label(pairs: DataFrame, limit: int = 60) -> DataFrame:
-    """(id, cluster): smallest id reachable over undirected pairs (a, b), by spreading labels that halve their paths each round."""
-    both = cut(pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    lab, before = cut(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("id"), F.least("a", "m").alias("c"))), None
+def min_label(pairs: DataFrame, limit: int = 100) -> DataFrame:
+    """(id, cluster): smallest id reachable over undirected pairs (a, b).
+
+    A round hangs each node's greater neighbours on its least one, then each node's lesser neighbours too, so that every cluster becomes a star in rounds that
+    grow with the logarithm of its size.  Minima are combined before they are sent; more than ``limit`` rounds are an error.
+    """
+    edges = written(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct())
+    before = None
     for _ in range(limit):
-        near = both.join(lab, F.col("b") == F.col("id")).groupBy("a").agg(F.min("c").alias("m"))
-        step = lab.join(near, F.col("id") == F.col("a")).select("id", F.least("c", "m").alias("c"))
-        jump = step.select(F.col("id").alias("j"), F.col("c").alias("jc"))
-        lab = written(step.join(jump, F.col("c") == F.col("j"), "left").select("id", F.coalesce(F.least("c", "jc"), "c").alias("c")))
-        now = lab.agg(F.sum("c")).first()[0]
+        both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        hung = edges.join(both.groupBy("a").agg(F.least("a", F.min("b")).alias("m")), "a").select(F.col("m").alias("a"), "b").distinct()
+        low = hung.groupBy("b").agg(F.min("a").alias("m"))
+        edges = written(hung.join(low, "b").select(F.col("m").alias("a"), F.explode(F.array("a", "b")).alias("b")).where("a <> b").distinct())
+        now = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").bitwiseAND(F.lit((1 << 40) - 1)))).first())
         if now == before:
-            return lab.select("id", F.col("c").alias("cluster"))
+            return edges.select(F.col("b").alias("id"), F.col("a").alias("cluster")).unionByName(edges.select(F.col("a").alias("id"), F.col("a").alias("cluster"))).distinct()
         before = now
     raise RuntimeError(f"clusters are not settled after {limit} rounds")
 

@@ -167,19 +167,34 @@ def word_statistics(spark: SparkSession, sf: str) -> DataFrame:
     return s.select("term", "df", "occ", "wdf", (F.col("df") < lo).alias("rare"), (F.col("df") > hi).alias("frequent"))
 
 
-@query("dataset_report", f"with {O.LINKS}, {O.TOK}, t as (select regexp_extract(url, '^(https?://[^/?#]+)', 1) || href target from links) "
-    f"select 'documents' item, count(*)::bigint n from pages union all select 'urls_seen', count(*) from (select target from t union select url from pages) union all select 'links', count(*) from links "
-    f"union all select 'sites', count(distinct {O.CHOST}) from pages union all select 'hosts', count(distinct {O.HOST}) from pages union all select 'words', count(distinct term) from tok "
-    f"union all select 'page_chars', sum(length(html)) from pages union all select 'text_words', count(*) from tok")
+_AVERAGES = {"avg_words": ("text_words", "texts"), "avg_links": ("links", "documents"), "avg_page_chars": ("page_chars", "documents"), "avg_urls_per_site": ("urls_seen", "sites_seen"), "avg_word_chars": ("word_chars", "words")}
+
+
+@query("dataset_report", f"with {O.SLUG}, {O.TOK}, t as (select regexp_extract(url, '^(https?://[^/?#]+)', 1) || href url from links), seen as (select url from t union select url from pages), r as ("
+    f"select 'documents' item, count(*)::bigint n from pages union all select 'texts', count(*) from documents union all select 'urls_seen', count(*) from seen union all select 'links', count(*) from links "
+    f"union all select 'inter_site_links', count(*) from e_slug join n_slug a on a.id = src join n_slug b on b.id = dst where a.site <> b.site "
+    f"union all select 'sites', count(distinct {O.CHOST}) from pages union all select 'sites_seen', count(distinct {O.CHOST}) from seen union all select 'hosts', count(distinct {O.HOST}) from pages union all select 'hosts_seen', count(distinct {O.HOST}) from seen "
+    f"union all select 'words', count(distinct term) from tok union all select 'word_chars', sum(length(term)) from (select distinct term from tok) union all select 'page_chars', sum(length(html)) from pages union all select 'text_chars', sum(length(text)) from documents union all select 'text_words', count(*) from tok) "
+    f"select item, n::bigint n from r " + " ".join(f"union all select '{k}', ((select n from r where item = '{a}') // (select n from r where item = '{b}'))::bigint" for k, (a, b) in _AVERAGES.items()))
 def dataset_report(spark: SparkSession, sf: str) -> DataFrame:
+    """Sizes of the collection, and whole averages.  (Bytes of stored tables are in ``wl_stage_resources``.)"""
     pages, docs = table(spark, sf, "pages"), table(spark, sf, "documents")
     h = T.host(F.col("url"))
     links = T.links(pages)
-    toks = T.tokens(docs)
+    nodes, edges = graph(spark, sf, "slug")
     seen = links.select(T.resolved(F.col("url"), F.col("href")).alias("url")).union(pages.select("url")).distinct()
-    head = pages.agg(F.count(F.lit(1)), F.countDistinct(T.canonical_host(h)), F.countDistinct(h), F.sum(F.length("html"))).toDF("documents", "sites", "hosts", "page_chars")
-    rest = {"urls_seen": seen, "links": links, "words": toks.select("term").distinct(), "text_words": toks}
-    out = head.unpivot([], head.columns, "item", "n")
-    for name, df in rest.items():
-        out = out.union(df.agg(F.lit(name).alias("item"), F.count(F.lit(1)).alias("n")))
-    return out
+    a, b = (nodes.select(F.col("id").alias(x), F.col("site").alias(f"s_{x}")) for x in ("src", "dst"))
+    one = F.count(F.lit(1))
+    parts = [
+        pages.agg(one.alias("documents"), F.countDistinct(T.canonical_host(h)).alias("sites"), F.countDistinct(h).alias("hosts"), F.sum(F.length("html")).alias("page_chars")),
+        docs.agg(one.alias("texts"), F.sum(F.length("text")).alias("text_chars")),
+        seen.agg(one.alias("urls_seen"), F.countDistinct(T.canonical_host(h)).alias("sites_seen"), F.countDistinct(h).alias("hosts_seen")),
+        links.agg(one.alias("links")),
+        edges.join(a, "src").join(b, "dst").agg(F.count_if(F.col("s_src") != F.col("s_dst")).alias("inter_site_links")),
+        postings(spark, sf).groupBy("term").agg(F.sum("n").alias("n")).agg(one.alias("words"), F.sum(F.length("term")).cast("long").alias("word_chars"), F.sum("n").alias("text_words")),
+    ]
+    row = parts[0]
+    for p in parts[1:]:
+        row = row.crossJoin(F.broadcast(p))  # one row each
+    row = row.withColumns({k: F.expr(f"{x} div {y}") for k, (x, y) in _AVERAGES.items()})
+    return row.unpivot([], row.columns, "item", "n")
