@@ -44,7 +44,7 @@ _select("math_float_rounded", "customer", {"c_custkey": same("c_custkey"), "l":
 _select("math_bits", "supplier", {"s_suppkey": same("s_suppkey"), "a": same("s_suppkey & 5"), "o": same("s_suppkey | 5"), "x": ("s_suppkey ^ 5", "xor(s_suppkey, 5)"), "c": ("bit_count(s_suppkey)", "bit_count(s_suppkey)"), "b": ("bin(s_suppkey)", "bin(s_suppkey)"), "l": ("shiftleft(s_suppkey, 3)", "s_suppkey << 3")})
 _select("math_buckets", "orders", {"o_orderkey": same("o_orderkey"), "b": ("least(greatest(cast(floor(o_totalprice / 1000) as int), 0), 400)", "least(greatest(floor(o_totalprice / 1000)::int, 0), 400)"), "w": ("width_bucket(o_totalprice, 0, 1000000, 100)", "least(greatest(floor(o_totalprice / 10000)::bigint + 1, 0), 101)")})
 _W = O.WORDS.format("text")
-_SW = f"filter(split(lower(text), '{T.NOT_WORD}'), x -> x != '')"
+_SW = f"filter(split(lower(text), r'{T.NOT_WORD}'), x -> x != '')"
 _select("arr_setops", "documents", {"doc_id": same("doc_id"), "d": (f"size(array_distinct({_SW}))", f"len(list_distinct({_W}))"), "i": (f"size(array_intersect({_SW}, array('the', 'of', 'que')))", f"len(list_intersect(list_distinct({_W}), ['the', 'of', 'que']))"), "c": (f"array_contains({_SW}, 'the')", f"list_contains({_W}, 'the')"), "o": (f"arrays_overlap({_SW}, array('der', 'que'))", f"list_has_any({_W}, ['der', 'que'])")})
 _select("arr_hof", "documents", {"doc_id": same("doc_id"), "n": (f"aggregate({_SW}, 0L, (a, x) -> a + length(x))", f"coalesce(list_sum(list_transform({_W}, lambda x: length(x))), 0)::bigint"), "l": (f"size(filter({_SW}, x -> length(x) > 8))", f"len(list_filter({_W}, lambda x: length(x) > 8))"), "e": (f"exists({_SW}, x -> x = 'the')", f"list_contains({_W}, 'the')")})
 _select("arr_slice", "documents", {"doc_id": same("doc_id"), "f": (f"array_join(slice({_SW}, 1, 3), ' ')", f"array_to_string(({_W})[1:3], ' ')"), "m": (f"array_max(transform({_SW}, x -> length(x)))", f"list_max(list_transform({_W}, lambda x: length(x)))"), "p": (f"array_position({_SW}, 'the')", f"coalesce(list_position({_W}, 'the'), 0)")})
