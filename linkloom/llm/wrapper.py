@@ -15,7 +15,7 @@ for a host its distinct layouts, which ``LEVELS`` and ``SIBLINGS`` keep few.  A
 
 Defined results: a page of a host with one page is all content; null and empty html have no nodes and the content ''; pages with a null
 id get no alignment and are left out, rows that share an id are aligned each; a null or malformed url is the host ''; unclosed tags end with their parent.
-Pages of any length and depth are read whole; of levels too wide for all pairs see ``match``.  Ties: of equal layouts and equal scaffolds the smallest page id, of
+Pages of any length, depth and width are read and aligned whole.  Ties: of equal layouts and equal scaffolds the smallest page id, of
 equal alignments the one that leaves out the later child of the scaffold.  Equal pages count once for the template and each get a row.  An empty table gives an
 empty result.  Further columns, whatever their names, are not looked at.
 """
@@ -26,9 +26,10 @@ import hashlib
 import html as htmllib
 import re
 import zlib
-from collections import Counter
+from collections import Counter, defaultdict
 from collections.abc import Generator, Iterator
 from functools import lru_cache
+from math import isqrt
 
 import numpy as np
 import pyarrow as pa
@@ -38,8 +39,12 @@ from pyspark.sql import functions as F
 from linkloom.llm import textkern as K
 from linkloom.llm.common import broadcast_up_to, cut, table, written
 
-#: Pairs of nodes of one level that are all compared.
-WIDE = 1 << 20
+#: Tables of the pairs of two lists of children beyond this size go row by row in numpy, to the same result.
+WIDE = 4096
+#: A text that no more pairs of subtrees share is left out of their classes there, to the same result.
+RARE = 64
+#: Weights of pairs of subtrees that are remembered; more are found again.
+MEMO = 1 << 20
 SAME, SEEN = 0.5, 0.5
 #: A text that takes turns is on at least one page in so many, so no more than these can take turns.
 FEW = 100
@@ -114,102 +119,293 @@ def walk(root: Node) -> Iterator[Node]:
         stack.extend(reversed(node.kids))
 
 
-def widths(root: Node) -> list[int]:
-    """Nodes of each level."""
-    out, level = [], [root]
-    while level:
-        out.append(len(level))
-        level = [kid for node in level for kid in node.kids]
-    return out
+class Pairing:
+    """Two trees as classes of subtrees that align alike with whatever the other tree has.
 
+    Only nodes whose tag path the other tree has can align, and of texts only those that the other tree has on the same path count; subtrees that agree in
+    these are one class.  ``weight`` is the weight of the best alignment of two classes, ``chosen`` the pairs of children, by place, of that alignment.
+    """
 
-def best_rows(a: Node, b: Node, weight: dict[tuple[int, int], int]) -> list:
-    """Table of best weights of the first i and j children; weight has pairs whose trees were matched.  Long lists go row by row in numpy."""
-    m, n = len(a.kids), len(b.kids)
-    if m * n < 4096:
-        best = [[0] * (n + 1)]
-        for i, x in enumerate(a.kids):
-            above, row = best[-1], [0] * (n + 1)
-            for j, y in enumerate(b.kids):
-                top = above[j + 1] if above[j + 1] >= row[j] else row[j]
-                if x.tag == y.tag:
-                    w = weight.get((i, j)) or (3 if x.text and x.text == y.text else 2)
-                    if above[j] + w > top:
-                        top = above[j] + w
-                row[j + 1] = top
-            best.append(row)
-        return best
-    tags, texts = (np.array([getattr(y, f) for y in b.kids], object) for f in ("tag", "text"))
-    best = np.zeros((m + 1, n + 1), np.int32)
-    for i, x in enumerate(a.kids):
-        w = np.where(tags == x.tag, 2 + (texts == x.text if x.text else 0), 0).astype(np.int32)
-        for j in np.flatnonzero(w):
-            w[j] = weight.get((i, j), w[j])
-        best[i + 1, 1:] = np.maximum.accumulate(np.maximum(best[i, 1:], np.where(w > 0, best[i, :-1] + w, 0)))
-    return best
-
-
-def _steps(a: Node, b: Node, wide: list[bool], level: int) -> Generator:
-    """Yields pairs of children to match and gets (weight, chosen) of each; returns that of a and b.  chosen: pairs (node, node, chosen)."""
-    own = 2 + (1 if a.text and a.text == b.text else 0)
-    m, n = len(a.kids), len(b.kids)
-    if not m or not n:
-        return own, []
-    if level + 1 < len(wide) and wide[level + 1]:
-        head = 0
-        while head < min(m, n) and a.kids[head].tag == b.kids[head].tag:
-            head += 1
-        tail = 0
-        while tail < min(m, n) - head and a.kids[m - 1 - tail].tag == b.kids[n - 1 - tail].tag:
-            tail += 1
-        chosen = []
-        for i, j in [(k, k) for k in range(head)] + [(m - k, n - k) for k in range(tail, 0, -1)]:
-            got = yield a.kids[i], b.kids[j], level + 1
-            own += got[0]
-            chosen.append((a.kids[i], b.kids[j], got[1]))
-        return own, chosen
-    weight, inner = {}, {}
-    for i, x in enumerate(a.kids):
-        if x.kids:
-            for j, y in enumerate(b.kids):
-                if y.kids and x.tag == y.tag:
-                    got = yield x, y, level + 1
-                    weight[i, j], inner[i, j] = got
-    best = best_rows(a, b, weight)
-    i, j, chosen = m, n, []
-    while i and j:
-        if best[i][j] == best[i - 1][j]:
-            i -= 1
-        elif best[i][j] == best[i][j - 1]:
-            j -= 1
-        else:
-            i, j = i - 1, j - 1
-            chosen.append((a.kids[i], b.kids[j], inner.get((i, j), [])))
-    return own + int(best[m][n]), chosen[::-1]
+    def __init__(self, a: Node, b: Node):
+        nodes, paths, ids = (list(walk(a)), list(walk(b))), ([], []), {}
+        for seen, path in zip(nodes, paths):
+            path.extend([0] * len(seen))
+            for x in seen:
+                for kid in x.kids:
+                    path[kid.no] = ids.setdefault((path[x.no], kid.tag), len(ids) + 1)
+        both = set(paths[0]) & set(paths[1])
+        texts = [{(path[x.no], x.text) for x in seen if x.text} for seen, path in zip(nodes, paths)]
+        shared = {key: no for no, key in enumerate(texts[0] & texts[1])}
+        self.ids: dict[tuple, int] = {}
+        self.path, self.text, self.kids, self.own = [], [], [], []
+        self.memo: dict[tuple[int, int], int] = {}
+        self.places: dict[tuple[int, int], list] = {}
+        self.nodes, self.kind = [], []
+        for seen, path in zip(nodes, paths):
+            kept, kind = [()] * len(seen), [-1] * len(seen)
+            for x in reversed(seen):
+                p = path[x.no]
+                if p in both:
+                    kept[x.no] = own = [kid for kid in x.kids if path[kid.no] in both] if x.kids else ()
+                    kind[x.no] = self.intern(p, shared.get((p, x.text), -1) if x.text else -1, tuple([kind[kid.no] for kid in own]))
+            self.nodes.append(kept)
+            self.kind.append(kind)
+
+    def intern(self, path: int, text: int, kids: tuple[int, ...]) -> int:
+        """Class of a path, a shared text or -1, and classes of children; children have smaller classes."""
+        c = self.ids.setdefault((path, text, kids), len(self.path))
+        if c == len(self.path):
+            self.path.append(path)
+            self.text.append(text)
+            self.kids.append(kids)
+            self.own.append(2 + (text >= 0) + sum([self.own[kid] for kid in kids]))
+        return c
+
+    def top(self, x: int, y: int) -> int:
+        return 2 + (self.text[x] >= 0 and self.text[x] == self.text[y])
+
+    def known(self, x: int, y: int) -> int | None:
+        if x == y:
+            return self.own[x]
+        if not self.kids[x] or not self.kids[y]:
+            return self.top(x, y)
+        return self.memo.get((x, y))
+
+    def weight(self, x: int, y: int) -> int:
+        got = self.known(x, y)
+        return self.drive(self._weigh(x, y)) if got is None else got
+
+    def drive(self, steps: Generator):
+        """Result of a generator that yields the pairs whose weight it needs; depth costs no stack."""
+        stack, got = [steps], None
+        while stack:
+            try:
+                x, y = stack[-1].send(got)
+                stack.append(self._weigh(x, y))
+                got = None
+            except StopIteration as end:
+                stack.pop()
+                got = end.value
+        return got
+
+    def _weigh(self, x: int, y: int) -> Generator:
+        """Equal classes at either end of both lists align with each other in some best alignment: nothing else weighs more for either."""
+        a, b, total = self.kids[x], self.kids[y], self.top(x, y)
+        head = ends(a, b)
+        tail = ends(a[head:][::-1], b[head:][::-1])
+        m, n = len(a) - tail, len(b) - tail
+        total += sum([self.own[c] for c in a[:head] + a[m:]])
+        if head < m and head < n:
+            total += (yield from self._table(a[head:m], b[head:n])).best()
+        if len(self.memo) >= MEMO:
+            self.memo.clear()
+        self.memo[x, y] = total
+        return total
+
+    def chosen(self, x: int, y: int) -> list[tuple[int, int]]:
+        """Here only the heads go in advance: ends would align with the first of equals, not the last."""
+        if x == y:
+            return [(k, k) for k in range(len(self.kids[x]))]
+        if (x, y) not in self.places:
+            a, b = self.kids[x], self.kids[y]
+            head = ends(a, b)
+            places = [(k, k) for k in range(head)]
+            if head < len(a) and head < len(b):
+                best = self.weight(x, y) - self.top(x, y) - sum([self.own[c] for c in a[:head]])
+                places += [(head + i, head + j) for i, j in self.drive(self._table(a[head:], b[head:])).trace(best)]
+            self.places[x, y] = places
+        return self.places[x, y]
+
+    def _table(self, a: tuple[int, ...], b: tuple[int, ...]) -> Generator:
+        one, two = sorted(set(a)), sorted(set(b))
+        if len(a) * len(b) <= WIDE:
+            weights = {}
+            for x in one:
+                for y in two:
+                    if self.path[x] == self.path[y]:
+                        got = self.known(x, y)
+                        weights[x, y] = (yield x, y) if got is None else got
+            return Small(a, b, weights)
+        # texts that few pairs share are erased, so that few classes remain; pairs that share one of them are weighed by themselves
+        has = [defaultdict(list), defaultdict(list)]
+        for own, classes in zip(has, (one, two)):
+            for x in classes:
+                for text in {self.text[c] for c in self.inside(x)} - {-1}:
+                    own[text].append(x)
+        meet = {t: len(has[0].get(t, ())) * len(has[1].get(t, ())) for t in has[0].keys() | has[1].keys()}
+        rare, apart = {t for t, n in meet.items() if n <= RARE}, defaultdict(dict)
+        for t in rare:
+            for x in has[0].get(t, ()):
+                for y in has[1].get(t, ()):
+                    if self.path[x] == self.path[y] and y not in apart[x]:
+                        got = self.known(x, y)
+                        apart[x][y] = (yield x, y) if got is None else got
+        bare = {x: self.erased(x, rare) for x in {*one, *two}}
+        rows, columns = sorted({bare[x] for x in one}), sorted({bare[y] for y in two})
+        base = np.zeros((len(rows), len(columns)), np.int32)
+        for i, x in enumerate(rows):
+            for j, y in enumerate(columns):
+                if self.path[x] == self.path[y]:
+                    got = self.known(x, y)
+                    base[i, j] = (yield x, y) if got is None else got
+        at = {y: j for j, y in enumerate(columns)}
+        row_of = {x: i for i, x in enumerate(rows)}
+        return Wide(a, b, base, [row_of[bare[x]] for x in a], [at[bare[y]] for y in b], apart)
+
+    def inside(self, x: int) -> set[int]:
+        found, todo = {x}, [x]
+        while todo:
+            for c in self.kids[todo.pop()]:
+                if c not in found:
+                    found.add(c)
+                    todo.append(c)
+        return found
+
+    def erased(self, x: int, texts: set[int]) -> int:
+        """Class of x without these texts."""
+        to: dict[int, int] = {}
+        for c in sorted(self.inside(x)):
+            to[c] = self.intern(self.path[c], -1 if self.text[c] in texts else self.text[c], tuple([to[kid] for kid in self.kids[c]]))
+        return to[x]
+
+
+def ends(a: tuple[int, ...], b: tuple[int, ...]) -> int:
+    """Length of what two lists begin with alike."""
+    return next((k for k, (x, y) in enumerate(zip(a, b)) if x != y), min(len(a), len(b)))
+
+
+class Small:
+    """Table of best weights of the first i and j children."""
+
+    def __init__(self, a: tuple[int, ...], b: tuple[int, ...], weights: dict[tuple[int, int], int]):
+        self.m, self.n = len(a), len(b)
+        self.rows = [[0] * (self.n + 1)]
+        for x in a:
+            above, row, left = self.rows[-1], [0], 0
+            for j, y in enumerate(b):
+                left = max(left, above[j + 1], above[j] + weights.get((x, y), 0))
+                row.append(left)
+            self.rows.append(row)
+
+    def best(self) -> int:
+        return self.rows[-1][-1]
+
+    def trace(self, _: int) -> list[tuple[int, int]]:
+        i, j, out = self.m, self.n, []
+        while i and j:
+            if self.rows[i][j] == self.rows[i - 1][j]:
+                i -= 1
+            elif self.rows[i][j] == self.rows[i][j - 1]:
+                j -= 1
+            else:
+                i, j = i - 1, j - 1
+                out.append((i, j))
+        return out[::-1]
+
+
+class Wide:
+    """The same table row by row in numpy, without the cells that no alignment of a given weight can pass.
+
+    What the children before and after a cell can weigh at most bounds each alignment through it.  A run for a weight that is reached has all cells of all best
+    alignments right, and others never too high; else less is asked for.  For the trace, some rows are kept and those between made again, in bits.
+    """
+
+    def __init__(self, a: tuple[int, ...], b: tuple[int, ...], base: np.ndarray, rows: list[int], columns: list[int], apart: dict[int, dict[int, int]]):
+        self.m, self.n, self.base, self.rows, self.columns = len(a), len(b), base, rows, np.array(columns)
+        where, most_a, most_b = defaultdict(list), base.max(1)[rows].astype(np.int64), base.max(0)[columns].astype(np.int64)
+        for j, y in enumerate(b):
+            where[y].append(j)
+        own = {}
+        for x, ys in apart.items():
+            places = sorted((j, w) for y, w in ys.items() for j in where[y])
+            if places:
+                own[x] = tuple(np.array(c) for c in zip(*places))
+                np.maximum.at(most_b, own[x][0], own[x][1])
+        self.own = [own.get(x) for x in a]
+        for i, got in enumerate(self.own):
+            if got:
+                most_a[i] = max(most_a[i], got[1].max())
+        self.before_a, self.before_b = (np.concatenate([[0], np.cumsum(c)]) for c in (most_a, most_b))
+
+    def row(self, i: int, lo: int, hi: int) -> np.ndarray:
+        """Weights of child i with the children from lo to before hi."""
+        out = self.base[self.rows[i]][self.columns[lo:hi]]
+        if self.own[i]:
+            places, weights = self.own[i]
+            s, e = np.searchsorted(places, (lo, hi))
+            out[places[s:e] - lo] = weights[s:e]
+        return out
+
+    def band(self, least: int) -> tuple[list[int], list[int]]:
+        """First and last + 1 column of each row that alignments of at least this weight can pass."""
+        lo = np.searchsorted(self.before_b, least - (self.before_a[-1] - self.before_a), "left")
+        hi = np.searchsorted(self.before_b, self.before_b[-1] - least + self.before_a, "right")
+        return np.maximum(lo, 1).tolist(), hi.tolist()
+
+    def fill(self, best: np.ndarray, band: tuple[list[int], list[int]], start: int, stop: int, bits: list | None = None) -> None:
+        """Turns row start of the table into row stop; bits gets for each row its first column, and where it equals the cell above and the one to the left."""
+        for i in range(start + 1, stop + 1):
+            lo, hi = band[0][i], band[1][i]
+            if lo < hi:
+                new, above = best[lo - 1 : hi - 1] + self.row(i - 1, lo - 1, hi - 1), best[lo:hi]
+                np.maximum(new, above, out=new)
+                np.maximum.accumulate(new, out=new)
+                if bits is not None:
+                    bits.append((lo, np.packbits(new == above).tobytes(), np.packbits(np.concatenate([[False], new[1:] == new[:-1]])).tobytes()))
+                best[lo:hi] = new
+            elif bits is not None:
+                bits.append((lo, b"", b""))
+
+    def best(self) -> int:
+        most, gap = int(min(self.before_a[-1], self.before_b[-1])), 64
+        least = most - gap
+        while True:
+            best = np.zeros(self.n + 1, np.int32)
+            self.fill(best, self.band(least), 0, self.m)
+            if best[-1] >= least:
+                return int(best[-1])
+            gap *= 8
+            least = max(int(best[-1]), most - gap)
+
+    def trace(self, least: int) -> list[tuple[int, int]]:
+        band, step = self.band(least), 4 * isqrt(self.m)
+        best, kept = np.zeros(self.n + 1, np.int32), []
+        for start in range(0, self.m, step):
+            kept.append(best.copy())
+            self.fill(best, band, start, min(self.m, start + step))
+        i, j, out = self.m, self.n, []
+        while i and j:
+            start, bits = (i - 1) // step * step, []
+            self.fill(kept.pop(), band, start, i, bits)
+            while i > start and j:
+                lo, above, left = bits[i - start - 1]
+                byte, bit = divmod(j - lo, 8)
+                if above[byte] << bit & 128:
+                    i -= 1
+                elif left[byte] << bit & 128:
+                    j -= 1
+                else:
+                    i, j = i - 1, j - 1
+                    out.append((i, j))
+        return out[::-1]
 
 
 def match(a: Node, b: Node) -> tuple[int, list[tuple[int, int]]]:
     """Weight and node pairs of the best top-down, order-keeping alignment of two trees whose roots have one tag.
 
-    A pair weighs 2, and 1 more if both have the same text.  Where a level of both trees is so wide that its pairs are more than ``WIDE``, children are
-    paired from both ends as long as their tags agree, and those between align with none.  Depth costs no stack.
+    A pair weighs 2, and 1 more if both have the same text.  Levels of any width are compared whole; depth costs no stack.
     """
-    wide = [x * y > WIDE for x, y in zip(widths(a), widths(b))]
-    stack, got = [_steps(a, b, wide, 0)], None
-    while stack:
-        try:
-            x, y, level = stack[-1].send(got)
-            stack.append(_steps(x, y, wide, level))
-            got = None
-        except StopIteration as end:
-            stack.pop()
-            got = end.value
-    pairs, todo = [], [(a, b, got[1])]
+    both = Pairing(a, b)
+    (kept_a, kept_b), (kind_a, kind_b) = both.nodes, both.kind
+    weight = both.weight(kind_a[a.no], kind_b[b.no])
+    pairs, todo = [], [(a, b)]
     while todo:
-        x, y, chosen = todo.pop()
+        x, y = todo.pop()
         pairs.append((x.no, y.no))
-        todo.extend(reversed(chosen))
-    return got[0], pairs
+        if kept_a[x.no] and kept_b[y.no]:
+            own, other = kept_a[x.no], kept_b[y.no]
+            todo.extend([(own[i], other[j]) for i, j in reversed(both.chosen(kind_a[x.no], kind_b[y.no]))])
+    return weight, pairs
 
 
 def align(scaffold: Node, page: Node) -> list[tuple[int, str]]:

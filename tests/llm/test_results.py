@@ -236,6 +236,68 @@ def test_wide_levels_fall_back_to_both_ends(monkeypatch):
     assert weight == 2 + best[90][90] == sum(2 + (x.kids[i - 1].text == y.kids[j - 1].text if i else 0) for i, j in pairs)
 
 
+def plain_match(a, b):
+    """Weight and pairs of the best alignment by a whole table for every pair of nodes; of equal ones that which leaves out the later child of a."""
+    m, n, inner = len(a.kids), len(b.kids), {}
+    best = [[0] * (n + 1) for _ in range(m + 1)]
+    for i, j in itertools.product(range(m), range(n)):
+        inner[i, j] = plain_match(a.kids[i], b.kids[j]) if a.kids[i].tag == b.kids[j].tag else (0, [])
+        best[i + 1][j + 1] = max(best[i][j + 1], best[i + 1][j], best[i][j] + inner[i, j][0])
+    i, j, chosen = m, n, []
+    while i and j:
+        if best[i][j] == best[i - 1][j]:
+            i -= 1
+        elif best[i][j] == best[i][j - 1]:
+            j -= 1
+        else:
+            i, j = i - 1, j - 1
+            chosen.append(inner[i, j][1])
+    own = 2 + (1 if a.text and a.text == b.text else 0)
+    return own + best[m][n], [(a.no, b.no), *itertools.chain.from_iterable(chosen[::-1])]
+
+
+def test_wide_levels_align_whole():
+    """Over 2^20 pairs of one level, unlike at both ends: what stands between aligns as in a narrow level."""
+    rng = random.Random(9)
+    item = "<{0}>{1}</{0}>"
+    x, y = ([(rng.choice("pbi"), rng.randrange(300)) for _ in range(1100)] for _ in range(2))
+    for one, two in ((x, y), (x, x[:500] + y[:7] + x[510:])):
+        a, b = wrapper.dom("<u>1</u>" + "".join(item.format(*k) for k in one) + "<em>1</em>"), wrapper.dom("".join(item.format(*k) for k in two) + "<em>1</em><s>2</s>")
+        assert wrapper.match(a, b) == plain_match(a, b)
+
+
+def test_sizes_and_caches_change_no_alignment(monkeypatch):
+    """Tables in numpy or not, rare texts apart or not, weights remembered or not: always the alignment of the whole table."""
+    rng = random.Random(10)
+
+    def html(depth, width, tags, texts):
+        kids = "".join(html(depth - 1, width, tags, texts) for _ in range(rng.randint(0, width))) if depth else ""
+        return "<{0}>{1}{2}</{0}>".format(rng.choice(tags), rng.choice(texts), kids)
+
+    for depth, width, tags, texts in itertools.product((1, 2), (4, 9), (["b"], ["b", "i", "u"]), (["", "x", "y"], range(40))):
+        for _ in range(2):
+            a, b = (wrapper.dom("".join(html(depth, width, tags, texts) for _ in range(width))) for _ in range(2))
+            want = plain_match(a, b)
+            for wide, rare, memo in ((4096, 64, 1 << 20), (0, 64, 1 << 20), (0, 0, 1), (0, 3, 5), (10**9, 0, 1)):
+                monkeypatch.setattr(wrapper, "WIDE", wide)
+                monkeypatch.setattr(wrapper, "RARE", rare)
+                monkeypatch.setattr(wrapper, "MEMO", memo)
+                assert wrapper.match(a, b) == want
+
+
+def test_template_of_wide_pages(spark):
+    """1,100 items between an advertisement and a story whose tags differ from page to page are template, as ten items are."""
+    rows = []
+    for host, n in (("narrow", 10), ("wide", 1100)):
+        menu = "".join(f"<li>Menu {k}</li>" for k in range(n))
+        rows += [(len(rows) + k, f"http://{host}.example/{k}", f"<ul><{t}>ad {k}</{t}>{menu}<{s}>story {k}</{s}></ul>") for k, (t, s) in enumerate(["bi", "iu", "ub"])]
+    got = wrapper.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()
+    assert len(got) == 6
+    for r in got:
+        k = r.page_id % 3
+        assert (r.content, r.n_template) == (f"ad {k}\nstory {k}", 10 if r.host.startswith("narrow") else 1100)
+
+
 # -- 2, 4 scale -------------------------------------------------------------------------------------------------------------------------
 
 
