@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from linkloom.catalog import query
+from linkloom.functions import nearest as N
 from linkloom.functions import oracle as O
 from linkloom.functions import text as T
 from linkloom.operators.graph import scores
@@ -31,6 +32,9 @@ class SimilarSpec:
 
 SPEC = SimilarSpec()
 
+#: Queries for nearest vectors that a task holds at once, as doubles.
+QUERY_BYTES = 32 << 20
+
 
 def combine(evidence: DataFrame, keep: int = 10) -> DataFrame:
     """(src, dst, sim, r): evidence of a pair added up, the best of each page kept."""
@@ -232,13 +236,26 @@ def minhash_baseline(spark: SparkSession, sf: str) -> DataFrame:
 
 @query("embedding_knn", "with n as (select vec_id, embedding e, sqrt(list_dot_product(embedding::double[], embedding::double[])) l from embeddings), s as (select a.vec_id src, b.vec_id dst, round(list_dot_product(a.e::double[], b.e::double[]) / (a.l * b.l), 6) sim from n a join n b on a.vec_id <> b.vec_id) select src, dst, sim, row_number() over (partition by src order by sim desc, dst) r from s qualify r <= 5")
 def knn(spark: SparkSession, sf: str) -> DataFrame:
-    """Exact nearest vectors by cosine: the brute-force shape that lists of similar pages are held against."""
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p * q), F.lit(0.0), lambda s, t: s + t)
-    v = table(spark, sf, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
-    v = v.withColumn("l", F.sqrt(dot(F.col("e"), F.col("e"))))
-    a, b = v.toDF("src", "ea", "la"), v.toDF("dst", "eb", "lb")
-    s = a.crossJoin(b).where("src <> dst").select("src", "dst", F.round(dot(F.col("ea"), F.col("eb")) / (F.col("la") * F.col("lb")), 6).alias("sim"))
-    return s.withColumn("r", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("sim"), "dst"))).where("r <= 5")
+    """Exact nearest vectors by cosine, all against all: what lists of similar pages are held against."""
+    v = table(spark, sf, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").alias("e"))
+    return nearest(v, 5)
+
+
+def nearest(v: DataFrame, k: int) -> DataFrame:
+    """(src, dst, sim, r): of each vector of v (id, e) its k nearest of another id; work is that of all pairs.
+
+    Queries are cut into parts of at most QUERY_BYTES, and every part meets all vectors in rising order of id, so a task holds its queries and a batch of partners,
+    and what is sent is the table once for each part.  A null vector, one with a null, or two of unlike lengths have similarity null, which comes last, and a vector
+    of length zero NaN, which comes first, as in SQL; rows of null id belong to no pair; of rows that share an id each is a query and a partner.
+    """
+    v = v.where("id is not null").select(F.col("id").cast("long").alias("id"), "e")
+    n, d = v.agg(F.count(F.lit(1)), F.max(F.size("e"))).first()
+    parts = max(1, -(-n * max(d or 0, 1) * 8 // QUERY_BYTES), min(v.sparkSession.sparkContext.defaultParallelism, -(-n // 1024)))
+    queries = v.select(F.pmod(F.xxhash64("id", "e"), F.lit(parts)).cast("int").alias("part"), F.lit(False).alias("partner"), "id", "e")
+    partners = v.select(F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"), F.lit(True).alias("partner"), "id", "e")
+    rows = queries.unionByName(partners).repartitionById(parts, "part").sortWithinPartitions("part", "partner", "id")
+    s = rows.mapInArrow(lambda batches: N.best(batches, k), "src long, dst long, sim double")
+    return s.withColumn("r", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("sim"), "dst"))).where(F.col("r") <= k)
 
 
 @query("similar_recall", _text_sql(", cp as (select min(doc_id) over (partition by md5(text)) src, doc_id dst from documents), pr as (select src, dst from cp where src <> dst), ok as (select src, dst from pr where src in (select id from kw) and dst in (select id from kw)) select (select count(*) from pr) pairs, count(*) copies, count(*) filter (where (src, dst) in (select src, dst from res)) listed from ok"))
